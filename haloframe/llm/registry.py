@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from haloframe.llm import quality_rules
+from haloframe.llm import mixing, quality_rules, url_filter
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
+    "op2_url_filter": url_filter.op2_url_filter,
+    "op7_mixing_sources": mixing.op7_mixing_sources,
 }
 
-SQL = {**quality_rules.SQL}
+SQL = {**quality_rules.SQL, **url_filter.SQL, **mixing.SQL}
