@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from haloframe.llm import mixing, packing, quality_rules, url_filter
+from haloframe.llm import mixing, packing, quality_rules, substring_dedup, url_filter
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
     "op2_url_filter": url_filter.op2_url_filter,
     "op4_packing": packing.op4_packing,
     "op7_mixing_sources": mixing.op7_mixing_sources,
+    "op10_substring_dedup": substring_dedup.op10_substring_dedup,
 }
 
 SQL = {**quality_rules.SQL, **url_filter.SQL, **mixing.SQL}
