@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from haloframe.llm import mixing, packing, quality_rules, substring_dedup, url_filter
+from haloframe.llm import mixing, packing, quality_rules, substring_dedup, suffix_dedup, url_filter
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
     "op2_url_filter": url_filter.op2_url_filter,
     "op4_packing": packing.op4_packing,
     "op7_mixing_sources": mixing.op7_mixing_sources,
+    "op9_suffix_array_dedup": suffix_dedup.op9_suffix_array_dedup,
     "op10_substring_dedup": substring_dedup.op10_substring_dedup,
 }
 

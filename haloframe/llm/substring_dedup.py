@@ -60,10 +60,12 @@ def _schema(keep_text: bool) -> pa.Schema:
     return pa.schema([("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string())] + [("kept_text", pa.binary())] * keep_text)
 
 
-def repeated_starts(examined: DataFrame, length: int) -> DataFrame:
-    """(doc_id_, th_, starts): word numbers at which a repeated window starts, per document."""
-    runs = examined.where(F.col("body").isNotNull()).select(*KEYS, F.explode("runs").alias("r")).select(*KEYS, "r.*")
-    distinct = materialize(runs.groupBy("run_hash").agg(F.count(F.lit(1)).alias("n"), F.first("windows").alias("windows")), "runs")
+def flag_windows(distinct: DataFrame) -> DataFrame:
+    """(run_hash_, js): the windows of each distinct run that occur twice or more in all.
+
+    ``distinct`` has run_hash, n (how often the run occurs) and windows (their 64-bit hashes, back to back). Equal
+    windows meet in a pre-aggregated count, never as rows of one task.
+    """
 
     def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -78,8 +80,14 @@ def repeated_starts(examined: DataFrame, length: int) -> DataFrame:
     windows = distinct.select("run_hash", "n", "windows").mapInArrow(expand, "w bigint, run_hash bigint, j int, weight int")
     counts = windows.groupBy("w").agg(F.sum("weight").alias("total")).where("total > 1").select(F.col("w").alias("w_"))
     flagged = windows.join(counts, F.col("w") == F.col("w_"), "left_semi")
-    per_run = flagged.groupBy("run_hash").agg(F.collect_list("j").alias("js")).withColumnRenamed("run_hash", "run_hash_")
-    hit = runs.select(*KEYS, "run_hash", "first").join(per_run, F.col("run_hash") == F.col("run_hash_"))
+    return flagged.groupBy("run_hash").agg(F.collect_list("j").alias("js")).withColumnRenamed("run_hash", "run_hash_")
+
+
+def repeated_starts(examined: DataFrame) -> DataFrame:
+    """(doc_id_, th_, starts): word numbers at which a repeated window starts, per document."""
+    runs = examined.where(F.col("body").isNotNull()).select(*KEYS, F.explode("runs").alias("r")).select(*KEYS, "r.*")
+    distinct = materialize(runs.groupBy("run_hash").agg(F.count(F.lit(1)).alias("n"), F.first("windows").alias("windows")), "runs")
+    hit = runs.select(*KEYS, "run_hash", "first").join(flag_windows(distinct), F.col("run_hash") == F.col("run_hash_"))
     starts = F.flatten(F.collect_list(F.transform("js", lambda j: j + F.col("first"))))
     return hit.groupBy(*KEYS).agg(starts.alias("starts")).select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_"), "starts")
 
@@ -101,7 +109,7 @@ def dedup_substrings(docs: DataFrame, windows: Windows = WINDOW, keep_text: bool
 
     kind = pa.struct([("run_hash", pa.int64()), ("first", pa.int32()), ("windows", pa.binary())])
     examined = examine(docs, suspects, windows, plain, schema, detail, kind)
-    starts = repeated_starts(examined, length)
+    starts = repeated_starts(examined)
     open_ = with_keys(examined.where(F.col("body").isNotNull()).select(*KEYS, "body"), starts, "left").select("doc_id", "body", "starts")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
