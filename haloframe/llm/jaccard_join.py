@@ -27,7 +27,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from haloframe.llm.anchored import keyed, with_keys
 from haloframe.llm.components import connected_components
+from haloframe.llm.native import BLANK, fresh
 from haloframe.llm.rolling import LOWER_VALUES, BYTE_VALUES, Spans, Words, chunks, mix64
 from haloframe.llm.scratch import materialize
 
@@ -125,8 +127,6 @@ def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
                 cols = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(node, pa.int64()), pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(flat, pa.int64()))]
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    from haloframe.llm.anchored import keyed
-
     return materialize(keyed(docs).mapInArrow(emit, "doc_id bigint, th bigint, n bigint, node bigint, keys array<bigint>"), "sets")
 
 
@@ -277,7 +277,10 @@ def _large_groups(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataF
 
 
 def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_shingles: int = GROUP_SHINGLES) -> DataFrame:
-    """(doc_id, th, n_shingles, component_id) per row of ``docs`` (doc_id, text); th identifies the text."""
+    """(doc_id, th, n_shingles, component_id, class_id) per row of ``docs`` (doc_id, text).
+
+    th identifies the text; class_id names the class also where doc_ids are null, and is null for an empty set.
+    """
     nodes = _nodes(docs, sim)
     unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.first("n").alias("n"))
     unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "n"), "unique")
@@ -298,8 +301,6 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_sh
                 raw = [s.astype("<u8").tobytes() for s in shingle_sets(body, offsets, sim)]
                 yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(raw, pa.binary())], names=["coarse", "node", "total", "hashes"])
 
-    from haloframe.llm.anchored import keyed, with_keys
-
     wanted = with_keys(keyed(docs), placed, "inner").select("coarse", "node", "total", "body")
     sets = materialize(wanted.mapInArrow(hashes, "coarse bigint, node bigint, total bigint, hashes binary"), "hashes")
     small = sets.where(F.col("total") <= group_shingles).select("coarse", "node", "hashes")
@@ -312,9 +313,25 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_sh
     label = connected_components(links, "classes").select(F.col("node").alias("m"), F.col("component").alias("label"))
     labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "doc_id_", F.coalesce("label", "node").alias("label"))
     names = labelled.groupBy("label").agg(F.min("doc_id_").alias("component_id")).withColumnRenamed("label", "l")
-    named = labelled.join(names, F.col("label") == F.col("l")).select(F.col("node").alias("node_"), "component_id")
+    named = labelled.join(names, F.col("label") == F.col("l")).select(F.col("node").alias("node_"), "component_id", F.col("label").alias("class_id"))
     out = nodes.join(named, F.col("node") == F.col("node_"), "left")
-    return out.select("doc_id", "th", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select("doc_id", "th", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "class_id")
+
+
+def one_of_each_class(docs: DataFrame, sim: Similarity = Similarity(5, 80)) -> DataFrame:
+    """``docs`` without near duplicates: of each class the row of least (doc_id, text hash) stays, null ids last.
+
+    Rows with an empty set all stay. Rows equal in doc_id and text are one document, of which one row stays.
+    """
+    (key,) = fresh(docs, "_th")
+    found = jaccard_components(docs.select("doc_id", "text"), sim)
+    order = F.struct(F.col("doc_id").isNull().alias("unknown"), F.col("doc_id").alias("doc_id"), F.col("th").alias("th"))
+    first = found.where(F.col("class_id").isNotNull()).groupBy("class_id").agg(F.min(order).alias("r")).select(F.col("r.doc_id").alias("doc_id_"), F.col("r.th").alias("th_"))
+    marked = docs.withColumn(key, F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
+    blank = ~F.coalesce("text", F.lit("")).rlike(f"[^{BLANK}]")
+    worded = marked.where(~blank)
+    kept = worded.join(first, worded["doc_id"].eqNullSafe(first["doc_id_"]) & (worded[key] == first["th_"]), "left_semi").dropDuplicates(["doc_id", key])
+    return kept.unionByName(marked.where(blank)).select(*docs.columns)
 
 
 def op8_jaccard_join(spark, sf_dir: str) -> DataFrame:

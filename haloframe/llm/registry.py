@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from haloframe.llm import jaccard_join, mixing, packing, quality_rules, substring_dedup, suffix_dedup, topk_search, toxicity, url_filter
+from haloframe.llm import jaccard_join, line_dedup, mixing, packing, quality_rules, substring_dedup, suffix_dedup, topk_search, toxicity, url_filter
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
     "op2_url_filter": url_filter.op2_url_filter,
+    "op3_line_dedup": line_dedup.op3_line_dedup,
     "op4_packing": packing.op4_packing,
     "op5_topk_search": topk_search.op5_topk_search,
     "op6_toxicity": toxicity.op6_toxicity,
@@ -16,4 +17,4 @@ QUERIES = {
     "op10_substring_dedup": substring_dedup.op10_substring_dedup,
 }
 
-SQL = {**quality_rules.SQL, **url_filter.SQL, **mixing.SQL, **jaccard_join.SQL, **topk_search.SQL}
+SQL = {**quality_rules.SQL, **line_dedup.SQL, **url_filter.SQL, **mixing.SQL, **jaccard_join.SQL, **topk_search.SQL}
