@@ -31,7 +31,7 @@ from haloframe.llm.anchored import keyed, with_keys
 from haloframe.llm.components import connected_components
 from haloframe.llm.native import BLANK, fresh
 from haloframe.llm.rolling import LOWER_VALUES, BYTE_VALUES, Spans, Words, chunks, mix64
-from haloframe.llm.scratch import materialize
+from haloframe.llm.scratch import materialize, small_side
 
 _U = np.uint64
 #: Shingles of a coarse group that one task may hold.
@@ -284,11 +284,10 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_sh
     nodes = _nodes(docs, sim)
     unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.first("n").alias("n"))
     unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "n"), "unique")
-    reps = unique.select(F.col("node").alias("node_"), "doc_id_", "th_")
-    listed = nodes.join(reps, (nodes["node"] == reps["node_"]) & nodes["doc_id"].eqNullSafe(reps["doc_id_"]) & (nodes["th"] == reps["th_"]))
-    keys = listed.select("node", F.explode("keys").alias("key"))
+    # copies list their node's keys again: those rows are few next to the keys and need no join to be told apart
+    keys = nodes.select("node", F.explode("keys").alias("key"))
     least = keys.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"), "lo")
-    buckets = materialize(keys.join(least, F.col("key") == F.col("key_")).select("key", "node", "lo"), "buckets")
+    buckets = materialize(keys.join(least, F.col("key") == F.col("key_")).select("key", "node", "lo").distinct(), "buckets")
     coarse = connected_components(buckets.where("node <> lo").select(F.col("node").alias("a"), F.col("lo").alias("b")).distinct(), "coarse")
     placed = unique.join(coarse.select(F.col("node").alias("m"), F.col("component").alias("coarse")), F.col("node") == F.col("m")).drop("m")
     sizes = placed.groupBy("coarse").agg(F.sum("n").alias("total")).select(F.col("coarse").alias("g"), "total")
@@ -301,7 +300,7 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_sh
                 raw = [s.astype("<u8").tobytes() for s in shingle_sets(body, offsets, sim)]
                 yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(raw, pa.binary())], names=["coarse", "node", "total", "hashes"])
 
-    wanted = with_keys(keyed(docs), placed, "inner").select("coarse", "node", "total", "body")
+    wanted = with_keys(keyed(docs), small_side(placed, "5"), "inner").select("coarse", "node", "total", "body")
     sets = materialize(wanted.mapInArrow(hashes, "coarse bigint, node bigint, total bigint, hashes binary"), "hashes")
     small = sets.where(F.col("total") <= group_shingles).select("coarse", "node", "hashes")
     links = small.repartition("coarse").sortWithinPartitions("coarse", "node").mapInArrow(_resolve(sim), "a bigint, b bigint").where("a <> b")

@@ -7,6 +7,7 @@ import contextlib
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Used only where the session names no shared folder (tests on one machine).
 LOCAL_CHECKPOINTS = "/tmp/checkpoints/haloframe"
@@ -32,6 +33,19 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return out
 
 
+#: Cells (rows and array entries) up to which a measured side of a join is broadcast: some 20 MB in memory.
+BROADCAST_CELLS = 1_000_000
+
+
+def small_side(df: DataFrame, weight: str = "1") -> DataFrame:
+    """``df`` marked for broadcast if its measured weight is within ``BROADCAST_CELLS``; else as it is, to be shuffled.
+
+    ``weight`` is an SQL expression per row; the measuring reads one column of a written table.
+    """
+    total = df.agg(F.sum(F.expr(weight)).alias("w")).first()["w"] or 0
+    return F.broadcast(df) if total <= BROADCAST_CELLS else df
+
+
 def release(*frames: DataFrame) -> None:
     """Delete tables made by :func:`materialize` that no later stage reads."""
     for df in frames:
