@@ -29,26 +29,55 @@ def _add(name, query, sql=None):
         SQL[name] = sql
 
 
-_q, _p = F.col("l_quantity"), F.col("l_extendedprice")
-_add("fn_math", lambda spark, d: load(spark, d, "lineitem").groupBy("l_orderkey", "l_linenumber").agg(
-    F.sum(F.floor(_p)).cast("long").alias("fl"), F.sum(F.ceil(_p)).cast("long").alias("ce"), F.max(F.pmod(-_q, F.lit(7.0))).alias("pm"), F.max(F.expr("CAST(l_quantity AS BIGINT) div 4")).alias("dv"),
-    F.max(F.sqrt(_q)).alias("sq"), F.min(F.abs(F.sign(_q - 25))).alias("sg"), F.max(F.greatest(_q, F.lit(10.0))).alias("gr"), F.min(F.least(_q, F.lit(10.0))).alias("le"), F.max(F.try_divide(_q, _q - _q)).alias("td")),
+
+
+def _fn_math(spark, d):
+    quantity, price = F.col("l_quantity"), F.col("l_extendedprice")
+    return load(spark, d, "lineitem").groupBy("l_orderkey", "l_linenumber").agg(
+        F.sum(F.floor(price)).cast("long").alias("fl"),
+        F.sum(F.ceil(price)).cast("long").alias("ce"),
+        F.max(F.pmod(-quantity, F.lit(7.0))).alias("pm"),
+        F.max(F.expr("CAST(l_quantity AS BIGINT) div 4")).alias("dv"),
+        F.max(F.sqrt(quantity)).alias("sq"),
+        F.min(F.abs(F.sign(quantity - 25))).alias("sg"),
+        F.max(F.greatest(quantity, F.lit(10.0))).alias("gr"),
+        F.min(F.least(quantity, F.lit(10.0))).alias("le"),
+        F.max(F.try_divide(quantity, quantity - quantity)).alias("td"),
+    )
+
+
+_add("fn_math", _fn_math,
     "SELECT l_orderkey, l_linenumber, CAST(sum(floor(l_extendedprice)) AS BIGINT) AS fl, CAST(sum(ceil(l_extendedprice)) AS BIGINT) AS ce, max(((-l_quantity % 7) + 7) % 7) AS pm, max(CAST(l_quantity AS BIGINT) // 4) AS dv, max(sqrt(l_quantity)) AS sq, min(abs(sign(l_quantity - 25)))::DOUBLE AS sg, max(greatest(l_quantity, 10.0::DOUBLE)) AS gr, min(least(l_quantity, 10.0::DOUBLE)) AS le, max(l_quantity / nullif(l_quantity - l_quantity, 0)) AS td FROM lineitem GROUP BY 1, 2")
-_ts = F.col("ts").cast("timestamp")
-_add("fn_date", lambda spark, d: load(spark, d, "events").select("event_id", F.year("ts").cast("long").alias("y"), F.month("ts").cast("long").alias("mo"), F.datediff(F.col("ts").cast("date"), F.lit("2024-01-01").cast("date")).cast("long").alias("dd"), F.unix_micros(_ts).alias("us"), F.unix_seconds(F.date_trunc("hour", _ts)).alias("hr"), F.unix_seconds(_ts + F.expr("INTERVAL 1 DAY")).alias("nx")),
+
+
+def _ts():
+    return F.col("ts").cast("timestamp")
+
+
+_add("fn_date", lambda spark, d: load(spark, d, "events").select("event_id", F.year("ts").cast("long").alias("y"), F.month("ts").cast("long").alias("mo"), F.datediff(F.col("ts").cast("date"), F.lit("2024-01-01").cast("date")).cast("long").alias("dd"), F.unix_micros(_ts()).alias("us"), F.unix_seconds(F.date_trunc("hour", _ts())).alias("hr"), F.unix_seconds(_ts() + F.expr("INTERVAL 1 DAY")).alias("nx")),
      "SELECT event_id, year(ts) AS y, month(ts) AS mo, datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS dd, epoch_us(ts) AS us, CAST(floor(epoch(date_trunc('hour', ts))) AS BIGINT) AS hr, CAST(floor(epoch(ts + INTERVAL 1 DAY)) AS BIGINT) AS nx FROM events")
 _add("fn_string", lambda spark, d: load(spark, d, "documents").select("doc_id", F.length("text").cast("long").alias("n"), F.lower("lang").alias("lo"), F.size(F.split("text", "\n")).cast("long").alias("lines"), F.substring("text", 1, 10).alias("head"), F.regexp_extract("source", "([0-9]+)", 1).alias("num"), F.concat_ws("-", "lang", "source").alias("tag")),
      "SELECT doc_id, length(text) AS n, lower(lang) AS lo, len(string_split(text, chr(10))) AS lines, substr(text, 1, 10) AS head, regexp_extract(source, '([0-9]+)', 1) AS num, concat_ws('-', lang, source) AS tag FROM documents")
 _add("fn_json", lambda spark, d: load(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"), F.from_json("props", "k bigint")["k"].alias("k2")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k2 FROM events")
-_e = F.transform("embedding", lambda x: x.cast("double"))
-_add("fn_array", lambda spark, d: load(spark, d, "embeddings").select("vec_id", F.aggregate(_e, F.lit(0.0), lambda a, x: F.greatest(a, x)).alias("hi"), F.get(_e, 3).alias("third"), F.size(F.slice(_e, 2, 5)).cast("long").alias("five"), F.aggregate(F.zip_with(F.slice(_e, 1, 2), F.slice(_e, 3, 2), lambda a, b: a - b), F.lit(0.0), lambda a, x: a + x).alias("z"), F.array_sort(_e)[0].alias("lo"), F.size(F.flatten(F.array(_e, _e))).cast("long").alias("twice")),
+
+
+def _vector():
+    return F.transform("embedding", lambda x: x.cast("double"))
+
+
+_add("fn_array", lambda spark, d: load(spark, d, "embeddings").select("vec_id", F.aggregate(_vector(), F.lit(0.0), lambda a, x: F.greatest(a, x)).alias("hi"), F.get(_vector(), 3).alias("third"), F.size(F.slice(_vector(), 2, 5)).cast("long").alias("five"), F.aggregate(F.zip_with(F.slice(_vector(), 1, 2), F.slice(_vector(), 3, 2), lambda a, b: a - b), F.lit(0.0), lambda a, x: a + x).alias("z"), F.array_sort(_vector())[0].alias("lo"), F.size(F.flatten(F.array(_vector(), _vector()))).cast("long").alias("twice")),
      "WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS a FROM embeddings) SELECT vec_id, greatest(0.0::DOUBLE, list_max(a)) AS hi, a[4] AS third, len(a[2:6]) AS five, (0.0::DOUBLE + (a[1] - a[3])) + (a[2] - a[4]) AS z, list_min(a) AS lo, 2 * len(a) AS twice FROM e")
-_map = F.map_from_arrays(F.array(*map(F.lit, tables.EVENT_TYPES)), F.sequence(F.lit(0).cast("long"), F.lit(4).cast("long")))
-_add("fn_map", lambda spark, d: load(spark, d, "events").select("event_id", F.try_element_at(_map, F.col("event_type")).alias("code"), F.size(F.map_keys(_map)).cast("long").alias("n"), F.try_element_at(F.transform_values(_map, lambda k, v: v * 10), F.lit("view")).alias("ten"), F.try_element_at(_map, F.lit("none")).alias("none")),
+
+
+def _codes():
+    return F.map_from_arrays(F.array(*map(F.lit, tables.EVENT_TYPES)), F.sequence(F.lit(0).cast("long"), F.lit(4).cast("long")))
+
+
+_add("fn_map", lambda spark, d: load(spark, d, "events").select("event_id", F.try_element_at(_codes(), F.col("event_type")).alias("code"), F.size(F.map_keys(_codes())).cast("long").alias("n"), F.try_element_at(F.transform_values(_codes(), lambda k, v: v * 10), F.lit("view")).alias("ten"), F.try_element_at(_codes(), F.lit("none")).alias("none")),
      "SELECT event_id, CAST(list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) AS BIGINT) - 1 AS code, 5::BIGINT AS n, 40::BIGINT AS ten, NULL::BIGINT AS none FROM events")
 _add("fn_conditional", lambda spark, d: tables.event_cube(spark, d).df.select("e", "usr", "day", F.when(F.col("v") > 9000, "high").when(F.col("v") > 0, "low").otherwise("none").alias("c"), F.coalesce(F.nullif("v", F.lit(0.0)), F.lit(-1.0)).alias("x"), F.isnan(F.when(F.col("v") > 0, F.lit(float("nan"))).otherwise(F.col("v"))).alias("nan")),
      f"SELECT e, usr, day, CASE WHEN v > 9000 THEN 'high' WHEN v > 0 THEN 'low' ELSE 'none' END AS c, coalesce(nullif(v, 0), -1.0::DOUBLE) AS x, v > 0 AS nan FROM ({array_sql('event_cube')})")
-_add("fn_cast", lambda spark, d: load(spark, d, "events").select("event_id", F.round(F.col("value") * 100).cast("long").alias("cents"), F.col("event_id").cast("string").alias("s"), F.unix_seconds(_ts).alias("sec"), F.col("value").cast("decimal(18,2)").cast("double").alias("dec")),
+_add("fn_cast", lambda spark, d: load(spark, d, "events").select("event_id", F.round(F.col("value") * 100).cast("long").alias("cents"), F.col("event_id").cast("string").alias("s"), F.unix_seconds(_ts()).alias("sec"), F.col("value").cast("decimal(18,2)").cast("double").alias("dec")),
      "SELECT event_id, CAST(round(value * 100) AS BIGINT) AS cents, CAST(event_id AS VARCHAR) AS s, CAST(floor(epoch(ts)) AS BIGINT) AS sec, CAST(CAST(value AS DECIMAL(18,2)) AS DOUBLE) AS dec FROM events")
 
 
@@ -146,11 +175,14 @@ def parse_stencil(text: str, attrs: tuple[str, ...]) -> Callable:
         return f"_c{len(found) - 1}"
 
     tree = ast.parse(_TOKEN.sub(note, text), mode="eval")
+    names = {"sqrt": sqrt, "exp": exp, "abs": abs, "least": least, "greatest": greatest, "where": where}
+    known = {*names, *(f"_c{k}" for k in range(len(found)))}
     for node in ast.walk(tree):
         if not isinstance(node, _SAFE):
             raise ValueError(f"{type(node).__name__} is not part of a stencil")
+        if isinstance(node, ast.Name) and node.id not in known or isinstance(node, ast.Constant) and not isinstance(node.value, (int, float)):
+            raise ValueError(f"{ast.unparse(node)} is not part of a stencil")
     code = compile(tree, "stencil", "eval")
-    names = {"sqrt": sqrt, "exp": exp, "abs": abs, "least": least, "greatest": greatest, "where": where}
 
     def fn(s):
         cells = {f"_c{k}": s(*o, attr=a) for k, (a, o) in enumerate(found)}

@@ -188,19 +188,33 @@ _add("gla_stats", _gla_stats, f"SELECT count(v) AS n, sum(v) / count(v) AS mean,
 _add("sort_agg_collect", _cells("emb2d", lambda c: c.where("j < 8").groupBy("i").agg(F.transform(F.array_sort(F.collect_list(F.struct("j", "v"))), lambda x: x["v"]).alias("line"))), f"SELECT i, list(v ORDER BY j) AS line FROM {A('emb2d')} WHERE j < 8 GROUP BY i")
 
 # --- windows, order, sets ---------------------------------------------------------------------------------------------------
-_BY_USER = Window.partitionBy("user_id").orderBy("event_id")
+
+
+def _by_user():
+    return Window.partitionBy("user_id").orderBy("event_id")
+
+
 _OVER = "(PARTITION BY user_id ORDER BY event_id"
-_add("win_lag_lead", lambda spark, d: load(spark, d, "events").select("event_id", F.lag("value").over(_BY_USER).alias("before"), F.lead("value", 2).over(_BY_USER).alias("after")), f"SELECT event_id, lag(value) OVER {_OVER}) AS before, lead(value, 2) OVER {_OVER}) AS after FROM events")
-_all = _BY_USER.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-_add("win_first_last_nth", lambda spark, d: load(spark, d, "events").select("event_id", F.first("value").over(_all).alias("a"), F.last("value").over(_all).alias("b"), F.nth_value("value", 2).over(_all).alias("c")),
+_add("win_lag_lead", lambda spark, d: load(spark, d, "events").select("event_id", F.lag("value").over(_by_user()).alias("before"), F.lead("value", 2).over(_by_user()).alias("after")), f"SELECT event_id, lag(value) OVER {_OVER}) AS before, lead(value, 2) OVER {_OVER}) AS after FROM events")
+
+
+def _whole():
+    return _by_user().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+
+
+_add("win_first_last_nth", lambda spark, d: load(spark, d, "events").select("event_id", F.first("value").over(_whole()).alias("a"), F.last("value").over(_whole()).alias("b"), F.nth_value("value", 2).over(_whole()).alias("c")),
      "SELECT event_id, first_value(value) OVER w AS a, last_value(value) OVER w AS b, nth_value(value, 2) OVER w AS c FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
-_rank = Window.partitionBy("o_orderpriority").orderBy("o_orderdate")
-_exact = Window.partitionBy("o_orderpriority").orderBy("o_orderdate", "o_orderkey")
-_add("win_rank_family", lambda spark, d: load(spark, d, "orders").select("o_orderkey", F.row_number().over(_exact).cast("long").alias("rn"), F.rank().over(_rank).cast("long").alias("rk"), F.dense_rank().over(_rank).cast("long").alias("dr"), F.ntile(4).over(_exact).cast("long").alias("nt"), F.percent_rank().over(_rank).alias("pr"), F.cume_dist().over(_rank).alias("cd")),
+
+
+def _ranked(*ties: str):
+    return Window.partitionBy("o_orderpriority").orderBy("o_orderdate", *ties)
+
+
+_add("win_rank_family", lambda spark, d: load(spark, d, "orders").select("o_orderkey", F.row_number().over(_ranked("o_orderkey")).cast("long").alias("rn"), F.rank().over(_ranked()).cast("long").alias("rk"), F.dense_rank().over(_ranked()).cast("long").alias("dr"), F.ntile(4).over(_ranked("o_orderkey")).cast("long").alias("nt"), F.percent_rank().over(_ranked()).alias("pr"), F.cume_dist().over(_ranked()).alias("cd")),
      "SELECT o_orderkey, row_number() OVER x AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER x AS nt, percent_rank() OVER w AS pr, cume_dist() OVER w AS cd FROM orders WINDOW w AS (PARTITION BY o_orderpriority ORDER BY o_orderdate), x AS (PARTITION BY o_orderpriority ORDER BY o_orderdate, o_orderkey)")
-_add("win_rows_frame", lambda spark, d: load(spark, d, "events").select("event_id", F.max("value").over(_BY_USER.rowsBetween(-2, 2)).alias("hi")), f"SELECT event_id, max(value) OVER {_OVER} ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS hi FROM events")
-_add("win_range_frame", lambda spark, d: load(spark, d, "events").select("event_id", F.count(F.lit(1)).over(_BY_USER.rangeBetween(-500, 500)).alias("n")), f"SELECT event_id, count(*) OVER {_OVER} RANGE BETWEEN 500 PRECEDING AND 500 FOLLOWING) AS n FROM events")
-_add("win_running", lambda spark, d: load(spark, d, "events").select("event_id", F.count(F.lit(1)).over(_BY_USER.rowsBetween(Window.unboundedPreceding, 0)).alias("n")), f"SELECT event_id, count(*) OVER {_OVER} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS n FROM events")
+_add("win_rows_frame", lambda spark, d: load(spark, d, "events").select("event_id", F.max("value").over(_by_user().rowsBetween(-2, 2)).alias("hi")), f"SELECT event_id, max(value) OVER {_OVER} ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS hi FROM events")
+_add("win_range_frame", lambda spark, d: load(spark, d, "events").select("event_id", F.count(F.lit(1)).over(_by_user().rangeBetween(-500, 500)).alias("n")), f"SELECT event_id, count(*) OVER {_OVER} RANGE BETWEEN 500 PRECEDING AND 500 FOLLOWING) AS n FROM events")
+_add("win_running", lambda spark, d: load(spark, d, "events").select("event_id", F.count(F.lit(1)).over(_by_user().rowsBetween(Window.unboundedPreceding, 0)).alias("n")), f"SELECT event_id, count(*) OVER {_OVER} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS n FROM events")
 _add("win_time_range", lambda spark, d: load(spark, d, "events").withColumn("us", F.unix_micros(F.col("ts").cast("timestamp"))).select("event_id", F.count(F.lit(1)).over(Window.partitionBy("event_type").orderBy("us").rangeBetween(-3_600_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS n FROM events")
 _add("topk_global", _cells("price_cube", lambda c: c.orderBy(F.col("v").desc(), "q", "d", "t").limit(15)), f"SELECT * FROM {A('price_cube')} ORDER BY v DESC, q, d, t LIMIT 15")
 _add("topk_per_slice", _cells("price_cube", lambda c: c.withColumn("rk", F.row_number().over(Window.partitionBy("q").orderBy(F.col("v").desc(), "d", "t")).cast("long")).where("rk <= 3")), f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY q ORDER BY v DESC, d, t) AS rk FROM {A('price_cube')}) WHERE rk <= 3")
