@@ -15,9 +15,9 @@ scores. Extra columns are ignored by ``score_documents``; empty tables give empt
 
 from __future__ import annotations
 
-import heapq
 import math
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -156,16 +156,20 @@ def train(texts: list[str], toxic: list[int], class_weight: tuple[float, float]
     return Model(float(bias), dict(zip(index, w.tolist())))
 
 
-def distinct_words(rows: list) -> list:
-    """Rows without near copies of earlier ones: those of whose longest words at most half are new to their class."""
+def distinct_texts(rows: list) -> list:
+    """Rows without near copies of earlier ones of their class: half of eight least three-word hashes seen before."""
+    factors = np.arange(1, 9, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15) | np.uint64(1)
     seen: dict[int, set] = {0: set(), 1: set()}
     out = []
     for r in rows:
-        rare = set(heapq.nlargest(12, set(_word.findall(r["text"].lower())), key=lambda w: (len(w), w)))
+        words = _word.findall(r["text"].lower())
+        grams = {zlib.crc32(" ".join(words[i : i + 3]).encode()) for i in range(max(1, len(words) - 2))}
+        least = (np.array(list(grams), np.uint64)[:, None] * factors).min(axis=0)
+        mine = set(enumerate(least.tolist()))
         old = seen[r["toxic"]]
-        if len(rare - old) * 2 > len(rare):
+        if len(mine & old) < 4:
             out.append(r)
-            old |= rare
+        old |= mine
     return out
 
 
@@ -179,7 +183,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Model
     sample = picked[0].unionByName(picked[1]).select(F.col("doc_id").alias("id_"), "toxic")
     # at most 2 * per_class rows, whatever the input
     rows = docs.join(F.broadcast(sample), docs["doc_id"] == F.col("id_")).select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text"), "toxic")
-    found = distinct_words(sorted((r for r in rows.limit(4 * per_class).collect() if r["text"]), key=lambda r: r["doc_id"]))
+    found = distinct_texts(sorted((r for r in rows.limit(4 * per_class).collect() if r["text"]), key=lambda r: r["doc_id"]))
     count = Counter(r["toxic"] for r in found)
     share = tuple(totals.get(c, 0) / max(1, count.get(c, 0)) for c in (0, 1))
     return train([r["text"] for r in found], [r["toxic"] for r in found], share)
