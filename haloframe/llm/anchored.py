@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from haloframe.llm.rolling import BYTE_VALUES, Anchors, Words, chunks, lists
-from haloframe.llm.scratch import materialize
+from haloframe.llm.scratch import materialize, small_side
 
 KEYS = ("doc_id", "th")
 
@@ -111,7 +111,7 @@ def examine(
 
     from pyspark.sql.pandas.types import from_arrow_schema
 
-    joined = with_keys(keyed(docs), suspects, "left")
+    joined = with_keys(keyed(docs), small_side(suspects, "2 + size(runs)"), "left")
     return materialize(joined.mapInArrow(emit, from_arrow_schema(schema)), "examined")
 
 
