@@ -282,8 +282,8 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_sh
     th identifies the text; class_id names the class also where doc_ids are null, and is null for an empty set.
     """
     nodes = _nodes(docs, sim)
-    unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.first("n").alias("n"))
-    unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "n"), "unique")
+    unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.min("doc_id").alias("least_id"), F.first("n").alias("n"))
+    unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "least_id", "n"), "unique")
     # copies list their node's keys again: those rows are few next to the keys and need no join to be told apart
     keys = nodes.select("node", F.explode("keys").alias("key"))
     least = keys.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"), "lo")
@@ -310,8 +310,8 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_sh
         big_sets = sets.where(F.col("total") > group_shingles).dropDuplicates(["node"])
         links = links.unionByName(_large_groups(buckets.join(own, F.col("node") == F.col("m")).select("key", "node"), big_sets, sim))
     label = connected_components(links, "classes").select(F.col("node").alias("m"), F.col("component").alias("label"))
-    labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "doc_id_", F.coalesce("label", "node").alias("label"))
-    names = labelled.groupBy("label").agg(F.min("doc_id_").alias("component_id")).withColumnRenamed("label", "l")
+    labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "least_id", F.coalesce("label", "node").alias("label"))
+    names = labelled.groupBy("label").agg(F.min("least_id").alias("component_id")).withColumnRenamed("label", "l")
     named = labelled.join(names, F.col("label") == F.col("l")).select(F.col("node").alias("node_"), "component_id", F.col("label").alias("class_id"))
     out = nodes.join(named, F.col("node") == F.col("node_"), "left")
     return out.select("doc_id", "th", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "class_id")
