@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from haloframe.engines import block, frames
 from haloframe.halo import pad
-from haloframe.neighborhood import Access, Halo, HaloOverrun, Op, discover, discover_by_probing, shift_nodes
+from haloframe.neighborhood import Halo, HaloOverrun, discover, discover_by_probing, shift_nodes
 from haloframe.plans import cost
 from haloframe.plans.tiling import BoxPlan, RunPlan, choose
 from haloframe.space import GridSpace
@@ -206,5 +206,3 @@ class GridArray:
             lines.append(f"{plan.chunk_count} chunks of {plan.chunks}, {ghosts} ghost cells for {self.space.cells} cells, {tasks} tasks")
         return "\n".join(lines)
 
-
-__all__ = ["GridArray", "Op", "Access"]

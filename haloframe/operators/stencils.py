@@ -60,13 +60,13 @@ def laplacian(rank: int, attr: str | None = None) -> Callable:
 
 
 def poisson(rank: int, form: str = "symmetric", attr: str | None = None) -> Callable:
-    """``symmetric`` reads each face neighbour once; ``printed`` reads the first one twice and the last axis's lower one never."""
+    """``symmetric`` reads each face neighbour once; ``printed`` reads the first axis's lower one twice and the second axis's lower one never."""
     if form == "symmetric":
         return laplacian(rank, attr)
 
     def fn(s: Neighborhood):
         steps = [_unit(rank, a, k) for a in range(rank) for k in (-1, 1)]
-        steps[2 * (rank - 2) + 2 if rank == 2 else 2] = _unit(rank, 0, -1)
+        steps[2] = _unit(rank, 0, -1)
         out = s(*s.centre, attr=attr) * float(2 * rank)
         for o in steps:
             out = out - s(*o, attr=attr)

@@ -2,22 +2,18 @@
 
 from __future__ import annotations
 
-from functools import partial
-
 from pyspark.sql import functions as F
 
 from haloframe import baselines
-from haloframe.array import GridArray
 from haloframe.engines import rowarray
 from haloframe.halo import GHOST, extend, on_demand
-from haloframe.neighborhood import Halo, Probe, discover
+from haloframe.neighborhood import Halo, discover
 from haloframe.operators import stencils as st
 from haloframe.operators.stencil_sql import array_sql, stencil_sql
 from haloframe.plans import cost, tiling
 from haloframe.plans.tiling import BoxPlan, RunPlan
 from haloframe.scratch import folder
 from haloframe.sources import chunk_files, tables
-from haloframe.space import GridSpace
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -245,7 +241,7 @@ def _static_vs_demand(spark, d):
     return out
 
 
-def _demand_sql(axes) -> str:
+def _demand_sql(axes) -> tuple[str, str]:
     static = " * ".join(_axis_sql(n, str(c), "1", "1") for n, c in axes)
     whole = " * ".join(f"(SELECT sum(least({n}, (k + 2) * {c}) - greatest(0, (k - 1) * {c})) FROM range(CAST(ceil({n} / {c}) AS BIGINT)) r(k))" for n, c in axes)
     return static, whole
