@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from haloframe.llm.rolling import BYTE_VALUES, Anchors, Words, chunks, lists
+from haloframe.llm.rolling import BYTE_VALUES, Anchors, Words, chunks, lists, texts
 from haloframe.llm.scratch import materialize, small_side
 
 KEYS = ("doc_id", "th")
@@ -98,9 +98,9 @@ def examine(
                 with_runs = [i for i, r in enumerate(runs) if r]
                 found: dict[int, list] = {}
                 if with_runs:
-                    a, values, of_doc, _ = windows.parse(body, offsets)
-                    for i in with_runs:
-                        base = int(a.of_doc[i])
+                    a, values, of_doc, _ = windows.parse(*texts(part.take(pa.array(with_runs)), "body"))
+                    for k, i in enumerate(with_runs):
+                        base = int(a.of_doc[k])
                         found[i] = [detail(values, of_doc, a, base + r) for r in sorted(runs[i])]
                 raw = body.tobytes()
                 out = []

@@ -2,16 +2,16 @@
 
 1. The first pass reads every text and lists the owning grams of its windows (see ``anchored``).
 2. A count-min sketch of ``DEPTH`` rows counts the grams. Its counters are rows of a table: Spark's partial aggregation
-   makes one sketch per partition, the final one merges them. The width follows the number of grams, and nothing is
+   makes one sketch per partition, the final one merges them. The width follows the number of grams, and no sketch is
    broadcast or sent to the driver, so the error stays the same at any size. A count is never too low.
 3. Documents with a gram estimated twice or more are read again; their suspected windows are hashed, equal runs of
-   windows collapse to one, and the windows of distinct runs are grouped exactly (128-bit chance aside: 64-bit hashes).
-   A window's count is at most its gram's, so none is lost.
+   windows collapse to one, and the windows of distinct runs under one gram are grouped exactly, by 64-bit hashes. A
+   window's count is at most its gram's, so none is lost.
 4. Every word under a window that occurs twice goes, all occurrences alike, judged on the input.
 
 Edge cases. Null and empty texts, and texts shorter than a window, lose nothing. Repeated rows count as two places, so
-both lose all windows. Ties cannot arise: all copies go. Extra columns pass through ``dedup_substrings``' text output
-only by join on doc_id. An empty table gives an empty result. Very long texts are whole in one worker at a time.
+both lose all windows. Ties cannot arise: all copies go. Extra columns are ignored. An empty table gives an empty result.
+Very long texts are whole in one worker at a time.
 """
 
 from __future__ import annotations
@@ -86,8 +86,16 @@ def flag_windows(distinct: DataFrame) -> DataFrame:
 def repeated_starts(examined: DataFrame) -> DataFrame:
     """(doc_id_, th_, starts): word numbers at which a repeated window starts, per document."""
     runs = examined.where(F.col("body").isNotNull()).select(*KEYS, F.explode("runs").alias("r")).select(*KEYS, "r.*")
-    distinct = materialize(runs.groupBy("run_hash").agg(F.count(F.lit(1)).alias("n"), F.first("windows").alias("windows")), "runs")
-    hit = runs.select(*KEYS, "run_hash", "first").join(flag_windows(distinct), F.col("run_hash") == F.col("run_hash_"))
+    firsts = [F.first(c).alias(c) for c in ("gram", "windows")]
+    distinct = materialize(runs.groupBy("run_hash").agg(F.count(F.lit(1)).alias("n"), *firsts), "runs")
+    owners = distinct.groupBy("gram").agg(F.count(F.lit(1)).alias("k")).select(F.col("gram").alias("gram_"), "k")
+    shared = distinct.join(owners.where("k > 1"), F.col("gram") == F.col("gram_"), "left_semi")
+    # alone under its gram, a run repeats as a whole or not at all
+    sized = distinct.where("n > 1").select("run_hash", "gram", (F.length("windows") / 8 - 1).cast("int").alias("last"))
+    alone = sized.join(owners.where("k = 1"), F.col("gram") == F.col("gram_"), "left_semi")
+    whole = alone.select(F.col("run_hash").alias("run_hash_"), F.sequence(F.lit(0), "last").alias("js"))
+    flagged = flag_windows(shared).unionByName(whole)
+    hit = runs.select(*KEYS, "run_hash", "first").join(flagged, F.col("run_hash") == F.col("run_hash_"))
     starts = F.flatten(F.collect_list(F.transform("js", lambda j: j + F.col("first"))))
     return hit.groupBy(*KEYS).agg(starts.alias("starts")).select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_"), "starts")
 
@@ -101,13 +109,13 @@ def dedup_substrings(docs: DataFrame, windows: Windows = WINDOW, keep_text: bool
         first, last = int(anchors.first[run]), int(anchors.last[run])
         hashes = Spans(values[first : last + length]).fixed(length)
         whole = Spans(hashes).fixed(len(hashes))
-        return {"run_hash": int(whole.view(np.int64)[0]), "first": first - int(of_doc[anchors.doc[run]]), "windows": hashes.astype("<u8").tobytes()}
+        return {"gram": int(anchors.gram[run]), "run_hash": int(whole.view(np.int64)[0]), "first": first - int(of_doc[anchors.doc[run]]), "windows": hashes.astype("<u8").tobytes()}
 
     def plain(text: bytes) -> tuple:
         n, gone, digest, _ = _plain(text)
         return (n, gone, digest, b" ".join(text.split()))[: 3 + keep_text]
 
-    kind = pa.struct([("run_hash", pa.int64()), ("first", pa.int32()), ("windows", pa.binary())])
+    kind = pa.struct([("gram", pa.int64()), ("run_hash", pa.int64()), ("first", pa.int32()), ("windows", pa.binary())])
     examined = examine(docs, suspects, windows, plain, schema, detail, kind)
     starts = repeated_starts(examined)
     open_ = with_keys(examined.where(F.col("body").isNotNull()).select(*KEYS, "body"), starts, "left").select("doc_id", "body", "starts")
