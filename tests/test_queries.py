@@ -16,7 +16,7 @@ def rows(frame):
     def plain(v):
         if isinstance(v, (list, tuple)) or hasattr(v, "tolist") and getattr(v, "ndim", 0):
             return str([float(x) for x in v])
-        if v is None or v != v or str(v) in ("<NA>", "NaT"):
+        if v is None or str(v) in ("<NA>", "NaT", "nan"):
             return None
         return float(v) if isinstance(v, (int, float)) or hasattr(v, "dtype") else v
 
