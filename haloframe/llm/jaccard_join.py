@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from haloframe.llm.anchored import keyed, with_keys
 from haloframe.llm.components import connected_components
-from haloframe.llm.native import BLANK, fresh
+from haloframe.llm.native import fresh
 from haloframe.llm.rolling import LOWER_VALUES, BYTE_VALUES, Spans, Words, chunks, mix64
 from haloframe.llm.scratch import materialize, small_side
 
@@ -325,12 +325,22 @@ def one_of_each_class(docs: DataFrame, sim: Similarity = Similarity(5, 80)) -> D
     (key,) = fresh(docs, "_th")
     found = jaccard_components(docs.select("doc_id", "text"), sim)
     order = F.struct(F.col("doc_id").isNull().alias("unknown"), F.col("doc_id").alias("doc_id"), F.col("th").alias("th"))
-    first = found.where(F.col("class_id").isNotNull()).groupBy("class_id").agg(F.min(order).alias("r")).select(F.col("r.doc_id").alias("doc_id_"), F.col("r.th").alias("th_"))
+    first = found.where(F.col("class_id").isNotNull()).groupBy("class_id").agg(F.min(order).alias("r")).select(F.col("class_id").alias("c"), F.col("r.doc_id").alias("doc_id_"), F.col("r.th").alias("th_"))
+    known = found.join(first, F.col("class_id") == F.col("c"))
+    others = known.where(~(F.col("doc_id").eqNullSafe(F.col("doc_id_")) & (F.col("th") == F.col("th_"))))
+    gone = materialize(others.select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_")).distinct(), "gone")
     marked = docs.withColumn(key, F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    blank = ~F.coalesce("text", F.lit("")).rlike(f"[^{BLANK}]")
-    worded = marked.where(~blank)
-    kept = worded.join(first, worded["doc_id"].eqNullSafe(first["doc_id_"]) & (worded[key] == first["th_"]), "left_semi").dropDuplicates(["doc_id", key])
-    return kept.unionByName(marked.where(blank)).select(*docs.columns)
+
+    def meets(left: DataFrame, right: DataFrame, how: str) -> DataFrame:
+        return left.join(right, left["doc_id"].eqNullSafe(right["doc_id_"]) & (left[key] == right["th_"]), how)
+
+    kept = meets(marked, small_side(gone, "2"), "left_anti")
+    twice = known.groupBy("doc_id", "th").count().where("count > 1")
+    twins = materialize(twice.select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_")), "twins")
+    if not twins.isEmpty():
+        side = small_side(twins, "2")
+        kept = meets(kept, side, "left_anti").unionByName(meets(kept, side, "left_semi").dropDuplicates(["doc_id", key]))
+    return kept.select(*docs.columns)
 
 
 def op8_jaccard_join(spark, sf_dir: str) -> DataFrame:
