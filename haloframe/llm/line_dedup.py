@@ -1,18 +1,19 @@
 """Line dedup by winnowing over line hashes, in Spark SQL functions alone.
 
-A document is its sequence of non-blank lines. Every window of ``WINDOW`` lines is owned by its least line hash, so a
-repeated run of that many lines is sure to share an owner with its copy. Owners are counted across the corpus; windows
-whose owner occurs once are done. The rest are matched outwards from the owner on both sides, by a hash over all lines
-of the window, and joined to the first place of that hash. Matched windows that touch grow into runs, and every run
-that has an earlier place is deleted; the first place stays. Blank lines are kept.
+A document is its sequence of non-blank lines. A run of them counts if it has ``WINDOW`` lines, or ``RUN_WORDS`` words
+in however few lines, or is the whole of a document with fewer lines than a window (equal to another such document).
+Every run of at most ``WINDOW`` lines that counts is a window, owned by its least line hash, so that a repeated window is
+sure to share an owner with its copy. Owners are counted across the corpus; windows whose owner occurs once are done.
+The rest are matched outwards from the owner on both sides, by a hash over all lines of the window, and joined to the
+first place of that hash. Matched windows that touch grow into runs, and every run that has an earlier place is deleted;
+the first place stays. Blank lines are kept.
 
 First means by (doc_id, text hash, line number); it is found by a pre-aggregated minimum, so frequent lines meet as
 partial minima and not as rows of one task, and the join back is one that AQE splits.
 
 Edge cases. Null texts stay null, blank ones as they are. Rows equal in doc_id and text are one document: they are
 treated alike. Lines are compared as they stand. A null doc_id comes first. Extra columns pass through; columns added
-here get underscores when they clash. Documents with fewer lines than a window lose nothing. Empty tables give empty
-results.
+here get underscores when they clash. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -20,48 +21,75 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from haloframe.llm.native import BLANK, fresh, let
+from haloframe.llm.native import BLANK, fresh, let, words
 from haloframe.llm.scratch import materialize
 
 #: Lines that must repeat in a row.
 WINDOW = 3
+#: Words from which fewer lines count too, be it one.
+RUN_WORDS = 50
+
+
+def full_lines(text: Column) -> Column:
+    """The non-blank lines, in order."""
+    return F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: x.rlike(f"[^{BLANK}]"))
 
 
 def line_hashes(text: Column) -> Column:
     """Hashes of the non-blank lines, in order."""
-    lines = F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: x.rlike(f"[^{BLANK}]"))
-    return F.transform(lines, lambda x: F.xxhash64(x))
+    return F.transform(full_lines(text), lambda x: F.xxhash64(x))
+
+
+def line_words(text: Column, most: int) -> Column:
+    """Numbers of words of the non-blank lines, in order; ``most`` stands for more."""
+    return F.transform(full_lines(text), lambda x: F.least(F.size(words(x)), F.lit(most)))
+
+
+def windows_of(hashes: Column, counts: Column, window: int, run_words: int) -> Column:
+    """Structs (j, k, f, at, w): start, lines, owner, the owner's line number and the hash over all lines of each window."""
+
+    def each(h: Column, starts: Column, k: int, *mark: Column) -> Column:
+        def one(j: Column) -> Column:
+            inside = [F.get(h, j + x) for x in range(k)]
+            least = F.least(*inside) if k > 1 else inside[0]
+            at = j
+            for x in range(k):  # the last of equal lines owns the window
+                at = F.when(F.get(h, j + x) == least, j + x).otherwise(at)
+            return F.struct(j.alias("j"), F.lit(k).alias("k"), least.alias("f"), at.alias("at"), F.xxhash64(*inside, *mark).alias("w"))
+
+        return F.transform(starts, one)
 
+    def starts(k: int) -> Column:
+        every = F.when(F.size(hashes) >= k, F.sequence(F.lit(0), F.size(hashes) - k)).otherwise(F.array().cast("array<int>"))
+        if k == window:
+            return every
+        return let(counts, lambda n: F.filter(every, lambda j: sum((F.get(n, j + x) for x in range(1, k)), F.get(n, j)) >= run_words))
 
-def windows_of(hashes: Column, window: int) -> Column:
-    """Structs (j, f, at, w): start, owner, the owner's line number and the hash over all lines of each window."""
+    def whole(h: Column, k: int) -> Column:
+        return F.when(F.size(h) == k, F.array(F.lit(0))).otherwise(F.array().cast("array<int>"))
 
-    def one(h: Column, j: Column) -> Column:
-        inside = [F.get(h, j + k) for k in range(window)]
-        least = F.least(*inside) if window > 1 else inside[0]
-        at = j
-        for k in range(window):  # the last of equal lines owns the window
-            at = F.when(F.get(h, j + k) == least, j + k).otherwise(at)
-        return F.struct(j.alias("j"), least.alias("f"), at.alias("at"), F.xxhash64(*inside).alias("w"))
+    def every(h: Column) -> Column:
+        runs = [each(h, starts(k), k) for k in range(1, window + 1)]
+        short = [each(h, whole(h, k), k, F.lit("whole")) for k in range(1, window)]
+        return F.concat(*runs, *short)
 
-    starts = F.when(F.size(hashes) >= window, F.sequence(F.lit(0), F.size(hashes) - window)).otherwise(F.array().cast("array<int>"))
-    return let(hashes, lambda h: F.transform(starts, lambda j: one(h, j)))
+    return let(hashes, every)
 
 
-def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def repeated_lines(docs: DataFrame, window: int = WINDOW, run_words: int = RUN_WORDS) -> DataFrame:
     """(doc_id_, th_, lines): numbers of each document's non-blank lines that lie in a run with an earlier place."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    slim = docs.select("doc_id", F.xxhash64(text).alias("th"), line_hashes(F.col("text")).alias("h"))
-    slim = materialize(slim.where(F.size("h") >= window), "lines").distinct()
-    every = slim.select("doc_id", "th", windows_of(F.col("h"), window).alias("ws"))
+    slim = docs.select("doc_id", F.xxhash64(text).alias("th"), line_hashes(F.col("text")).alias("h"), line_words(F.col("text"), run_words).alias("c"))
+    slim = materialize(slim.where(F.size("h") > 0), "lines").distinct()
+    every = slim.select("doc_id", "th", windows_of(F.col("h"), F.col("c"), window, run_words).alias("ws"))
     owners = every.select("doc_id", "th", F.explode(F.array_distinct(F.transform("ws", lambda x: F.struct(x["f"].alias("f"), x["at"].alias("at"))))).alias("o"))
     often = owners.groupBy(F.col("o.f").alias("f")).count().where("count > 1").select(F.col("f").alias("f_"))
-    found = every.select("doc_id", "th", F.explode("ws").alias("x")).select("doc_id", "th", "x.j", "x.f", "x.w")
-    found = materialize(found.join(often, F.col("f") == F.col("f_"), "left_semi").select("doc_id", "th", "j", "w"), "windows")
+    found = every.select("doc_id", "th", F.explode("ws").alias("x")).select("doc_id", "th", "x.j", "x.k", "x.f", "x.w")
+    found = materialize(found.join(often, F.col("f") == F.col("f_"), "left_semi").select("doc_id", "th", "j", "k", "w"), "windows")
     place = F.struct("doc_id", "th", "j")
     first = found.groupBy("w").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("w").alias("w_"), "first")
     later = found.join(first, F.col("w") == F.col("w_")).where(~place.eqNullSafe(F.col("first")))
-    covered = F.array_distinct(F.flatten(F.collect_list(F.sequence(F.col("j"), F.col("j") + window - 1))))
+    covered = F.array_distinct(F.flatten(F.collect_list(F.sequence(F.col("j"), F.col("j") + F.col("k") - 1))))
     return later.groupBy("doc_id", "th").agg(covered.alias("lines")).select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_"), "lines")
 
 
@@ -77,10 +105,10 @@ def without(text: Column, ordinals: Column) -> Column:
     return let(F.split(text, "\n"), cut)
 
 
-def dedup_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def dedup_lines(docs: DataFrame, window: int = WINDOW, run_words: int = RUN_WORDS) -> DataFrame:
     """``docs`` (doc_id, text and more) with text cut, and n_lines, n_removed_lines counted over non-blank lines."""
     n, gone, key = fresh(docs, "n_lines", "n_removed_lines", "_th")
-    hit = repeated_lines(docs.select("doc_id", "text"), window)
+    hit = repeated_lines(docs.select("doc_id", "text"), window, run_words)
     keyed = docs.withColumn(key, F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
     out = keyed.join(hit, keyed["doc_id"].eqNullSafe(hit["doc_id_"]) & (keyed[key] == hit["th_"]), "left")
     kept = F.when(F.col("lines").isNull(), F.col("text")).otherwise(without(F.col("text"), F.col("lines")))

@@ -1,6 +1,7 @@
 """Operators on texts against brute force, on a corpus with every edge case; clashing columns and empty tables too."""
 
 import hashlib
+import random
 import re
 import struct
 import zlib
@@ -76,6 +77,35 @@ def test_line_dedup(docs, clash, none):
     assert ld.dedup_lines(none).count() == 0
 
 
+def test_line_dedup_counts_words_and_short_documents(spark):
+    long = [" ".join(f"{c}{i}" for i in range(60)) for c in "abc"]
+    half = [" ".join(f"{c}{i}" for i in range(26)) for c in "de"]
+    texts = ["\n".join(["start", long[0], "middle", *half, "end"]), "\n".join(["other", long[0], "lines"]), "\n".join(["more", "", *half, "here"])]
+    texts += [long[1], "\n" + long[1], half[0], half[0] + "\nalone", "few words", "few words", "few words\n\nof two lines", "few words\nof two lines", "few words\nand others"]
+    texts += ["\n".join([long[2], "tail"]), "\n".join([long[2], "tail", "more of it"])]
+    rng = random.Random(4)
+    texts += ["\n".join(rng.choice([*long, *half, "few words", "end", "tail", ""]) for _ in range(rng.randint(1, 6))) for _ in range(40)]
+    lines = [[x for x in t.split("\n") if x.strip()] for t in texts]
+    want, seen = [], set()
+    for own in lines:  # ids rise with the row, texts of one id are single
+        gone = set()
+        for a in range(len(own)):
+            for b in range(a + 1, len(own) + 1):
+                run = tuple(own[a:b])
+                n = sum(len(x.split()) for x in run)
+                keys = [("run", run)] * (len(run) >= 3 or n >= 50) + [("whole", run)] * (len(run) == len(own) < 3)
+                if seen.intersection(keys):
+                    gone.update(range(a, b))
+                seen.update(keys)
+        want.append([x for i, x in enumerate(own) if i not in gone])
+    out = ld.dedup_lines(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)).collect()
+    got = {r["doc_id"]: r for r in out}
+    for i, own in enumerate(want):
+        assert [x for x in got[i]["text"].split("\n") if x.strip()] == own
+        assert (got[i]["n_lines"], got[i]["n_removed_lines"]) == (len(lines[i]), len(lines[i]) - len(own))
+    assert want[1:3] == [["other", "lines"], ["more", "here"]] and want[4] == [] and want[6] and want[8] == want[10] == [] and want[13] == ["more of it"]
+
+
 def test_packing_round_trip(docs, clash, none):
     _tokenizer_assets = pytest.importorskip("haloframe._tokenizer_assets")
     from tokenizers import Tokenizer
