@@ -5,6 +5,9 @@ canonical links of the pages, and spelling variants of one address (scheme, ``ww
 fragment, tracking parameters), are edges of an alias graph. Its connected components carry decisions to pages that
 no rule fits: an allowed alias outweighs blocked ones, a blocked alias outweighs silence, and silence allows.
 
+Link targets may be absolute, relative to the scheme, host or path of their page, or to its first ``<base href>``; they
+are resolved against it, with dot segments removed and character references decoded as the parser of a page would.
+
 Edge cases. A null url, or one without ``://``, has empty host and path, fits no rule and has no alias: allow. Repeated
 rows get the same verdict each. Null html has no links. Extra columns pass through; output names that clash are
 lengthened by underscores. Empty tables give empty results.
@@ -16,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from haloframe.llm.components import connected_components
-from haloframe.llm.native import fresh
+from haloframe.llm.native import fresh, let
 from haloframe.llm.scratch import materialize
 
 #: Fixed values: (verdict, rule) of the production list; a rule is host, then path.
@@ -56,12 +59,70 @@ def address(url: Column) -> Column:
     return F.when(url.contains("://") & (host != ""), F.concat(host, path, F.lit("?"), F.array_join(kept, "&")))
 
 
-def links(html: Column) -> Column:
-    """Addresses that a page names as its canonical form or forwards to, absolute ones only."""
-    tags = F.regexp_extract_all(F.coalesce(html, F.lit("")), F.lit("(?is)<(?:link|meta)\\b[^>]*>"), 0)
-    wanted = F.filter(tags, lambda t: t.rlike("(?is)rel\\s*=\\s*[\"']?canonical|http-equiv\\s*=\\s*[\"']?refresh"))
-    found = F.transform(wanted, lambda t: F.regexp_extract(t, "(?is)(?:href\\s*=\\s*[\"']?|url\\s*=\\s*[\"']?)\\s*([a-z]+://[^\"'\\s>]+)", 1))
-    return F.array_distinct(F.array_remove(found, ""))
+def decoded(value: Column) -> Column:
+    """An attribute value without its character references: the named ones that addresses hold, and ASCII by number."""
+    out = value
+    for name, char in (("quot", '"'), ("apos", "'"), ("lt", "<"), ("gt", ">"), ("sol", "/"), ("colon", ":"), ("quest", "?"), ("equals", "="), ("num", "#")):
+        out = F.regexp_replace(out, f"&{name};", char)
+    numbers = F.array_distinct(F.regexp_extract_all(out, F.lit("(?i)&#(?:x0*[2-7][0-9a-f]|0*(?:3[2-9]|[4-9][0-9]|1[01][0-9]|12[0-7]))(?![0-9a-f]);?"), 0))
+    digits = lambda r: F.regexp_extract(r, "(?i)&#x?0*([0-9a-f]+)", 1)
+    char = lambda r: F.char(F.when(r.rlike("(?i)^&#x"), F.conv(digits(r), 16, 10)).otherwise(digits(r)).cast("int"))
+    out = F.aggregate(numbers, out, lambda text, r: F.replace(text, r, F.when(char(r) == "&", F.lit("&amp;")).otherwise(char(r))))
+    return F.regexp_replace(out, "(?i)&amp;", "&")  # last, so that nothing is decoded twice
+
+
+def without_dots(path: Column) -> Column:
+    """A path without its ``.`` and ``..`` segments."""
+    parts = F.split(path, "/", -1)
+    last = F.element_at(parts, -1)
+    start = F.array().cast("array<string>")
+    back = lambda done: F.slice(done, F.lit(1), F.greatest(F.size(done) - 1, F.lit(1)))
+    step = lambda done, x: F.when(x == ".", done).when(x == "..", back(done)).otherwise(F.array_append(done, x))
+    kept = F.aggregate(parts, start, step)
+    return F.concat(F.array_join(kept, "/"), F.when(last.isin(".", ".."), F.lit("/")).otherwise(F.lit("")))
+
+
+def resolved(target: Column, base: Column) -> Column:
+    """The absolute form of a link target on a page of the address ``base``; null where there is none."""
+    at = F.regexp_extract(base, "(?s)^([^/?#]*?:)//", 1)
+    top = F.regexp_extract(base, "(?s)^(.*?://[^/?#]*)", 1)
+    path = path_of(base)
+    folder = F.when(path == "", F.lit("/")).otherwise(F.regexp_extract(path, "(?s)^(.*/)[^/]*$", 1))
+    query = F.regexp_extract(base, "(?s)^[^?#]*(\\?[^#]*)", 1)
+    own, rest = F.regexp_extract(target, "(?s)^([^?#]*)", 1), F.regexp_extract(target, "(?s)^[^?#]*(.*)$", 1)
+    full = (
+        F.when(target.rlike("(?i)^[a-z][a-z0-9+.-]*://"), target)
+        .when(target.rlike("(?i)^[a-z][a-z0-9+.-]*:"), F.lit(None))
+        .when(target.startswith("//"), F.concat(at, target))
+        .when(own.startswith("/"), F.concat(top, without_dots(own), rest))
+        .when(own != "", F.concat(top, without_dots(F.concat(folder, own)), rest))
+        .when(target.startswith("?"), F.concat(top, path, target))
+        .otherwise(F.concat(top, path, query))
+    )
+    return F.when(base.contains("://") | target.contains("://"), full)
+
+
+def links(html: Column, url: Column) -> Column:
+    """Absolute forms of the addresses that a page names as its canonical form or forwards to."""
+    tags = F.regexp_extract_all(F.coalesce(html, F.lit("")), F.lit("(?is)<(?:link|meta|base)\\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>"), 0)
+
+    def value(tag: Column, name: str) -> Column:
+        found = F.regexp_extract(tag, f"(?is)[\\s\"'/]{name}\\s*=\\s*(\"[^\"]*\"|'[^']*'|[^\\s>\"']+)", 1)
+        return F.trim(F.regexp_replace(decoded(F.regexp_replace(found, "(?s)^[\"']|[\"']$", "")), "[\\t\\n\\r]", " "))
+
+    def target(tag: Column) -> Column:
+        forward = F.regexp_extract(value(tag, "content"), "(?is)^[\\s\\d.]*[;,\\s]\\s*url\\s*=\\s*[\"']?\\s*([^\"'\\s]+)", 1)
+        canonical = tag.rlike("(?i)^<link") & value(tag, "rel").rlike("(?i)(?:^|\\s)canonical(?:$|\\s)")
+        refresh = tag.rlike("(?i)^<meta") & value(tag, "http-equiv").rlike("(?i)^refresh$")
+        return F.when(canonical, value(tag, "href")).when(refresh, forward).otherwise(F.lit(""))
+
+    def of_page(t: Column) -> Column:
+        bases = F.filter(F.transform(F.filter(t, lambda x: x.rlike("(?i)^<base")), lambda x: value(x, "href")), lambda x: x != "")
+        base = F.when(F.size(bases) > 0, F.coalesce(resolved(F.get(bases, F.lit(0)), url), url)).otherwise(url)
+        named = F.filter(F.transform(t, target), lambda x: x != "")
+        return F.array_distinct(F.filter(F.transform(named, lambda x: resolved(x, base)), lambda x: x.isNotNull()))
+
+    return let(tags, of_page)
 
 
 def key_of(addr: Column) -> Column:
@@ -74,7 +135,7 @@ def judge_pages(pages: DataFrame, url: str = "url", html: str | None = "html", r
     host, path, rule, verdict, hit, node = fresh(pages, "host", "path", "rule", "verdict", "_hit", "_node")
     judged = pages.withColumns({host: host_of(F.col(url)), path: path_of(F.col(url)), node: key_of(address(F.col(url)))})
     judged = judged.withColumn(hit, fitting_rule(F.col(host), F.col(path), rules))
-    seen = judged.select(F.col(node).alias("node"), F.col(hit)["verdict"].alias("verdict"), (links(F.col(html)) if html else F.array().cast("array<string>")).alias("to"))
+    seen = judged.select(F.col(node).alias("node"), F.col(hit)["verdict"].alias("verdict"), (links(F.col(html), F.col(url)) if html else F.array().cast("array<string>")).alias("to"))
     seen = materialize(seen.where(F.col("node").isNotNull()), "url-nodes")
     edges = seen.select(F.col("node").alias("a"), F.explode("to").alias("to")).select("a", key_of(address(F.col("to"))).alias("b"))
     component = connected_components(edges.where(F.col("b").isNotNull()), "url-cc")

@@ -102,6 +102,33 @@ def test_urls(spark):
     assert uf.judge_pages(df.where("false")).count() == 0
 
 
+def test_urls_of_relative_links(spark):
+    link = lambda u: f'<html><link href="{u}" rel="canonical"></html>'
+    forms = [  # target as written on http://w{i}.net/a/b?k=1, path and query of the page meant
+        (link("/es/7"), "/es/7"),
+        (link("c.html"), "/a/c.html"),
+        (link("../x/./y"), "/x/y"),
+        (link("?p=1&amp;q=2"), "/a/b?p=1&q=2"),
+        (link("//w{i}.net/z"), "/z"),
+        (link("http://w{i}.net/d?p=1&amp;q=2"), "/d?p=1&q=2"),
+        (link("/e?p=1&#38;q=2&#x26;r=3"), "/e?p=1&q=2&r=3"),
+        ('<meta http-equiv="refresh" content="0;url=page.html">', "/a/page.html"),
+        ("<META content='5; URL=/f?p=1&amp;q=2' http-equiv=refresh>", "/f?p=1&q=2"),
+        ('<base href="/deep/er/"><link rel=canonical href=g>', "/deep/er/g"),
+        ('<link rel="canonical" href="/h?a>b">', "/h?a>b"),
+    ]
+    rows = []
+    for i, (html, meant) in enumerate(forms):
+        rows.append((2 * i, f"http://w{i}.net/a/b?k=1", html.replace("{i}", str(i))))
+        rows.append((2 * i + 1, f"http://w{i}.net{meant}", link(f"http://bad{i}.com/de/1")))
+        rows.append((1000 + i, f"http://bad{i}.com/de/1", None))
+    rows += [(900, "http://lone.net/a", link("mailto:x@bad0.com/de/1")), (901, None, link("/de/1")), (902, "http://lone.net/b", '<link rel="alternate" href="http://bad0.com/de/1">')]
+    out = uf.judge_pages(spark.createDataFrame(rows, "page_id long, url string, html string"))
+    got = {r["page_id"]: r["verdict"] for r in out.collect()}
+    assert [got[2 * i] for i in range(len(forms))] == ["block"] * len(forms)
+    assert got[900] == got[901] == got[902] == "allow"
+
+
 def test_toxicity(spark):
     rng = random.Random(0)
     words = ["w" + "".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(400)]
