@@ -9,7 +9,7 @@ at most ``SAMPLE_CHARS`` characters of each, whatever the size of the corpus; cl
 shares. Documents whose crc32(doc_id) mod 4 is 2 are held out and never seen in training.
 
 Edge cases. Null and empty texts have no sentence: score 0. Conflicting labels of one doc_id: the larger one counts;
-null labels are ignored. Without a labelled document of each class the score is 0 everywhere. Repeated rows get equal
+null labels are ignored. Different texts of one doc_id: the model is fitted on the one of least hash. Without a labelled document of each class the score is 0 everywhere. Repeated rows get equal
 scores. Extra columns are ignored by ``score_documents``; empty tables give empty results.
 """
 
@@ -181,9 +181,10 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Model
     order = F.xxhash64("doc_id")
     picked = [usable.where(F.col("toxic") == c).orderBy(order, "doc_id").limit(per_class) for c in (0, 1)]
     sample = picked[0].unionByName(picked[1]).select(F.col("doc_id").alias("id_"), "toxic")
-    # at most 2 * per_class rows, whatever the input
-    rows = docs.join(F.broadcast(sample), docs["doc_id"] == F.col("id_")).select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text"), "toxic")
-    found = distinct_texts(sorted((r for r in rows.limit(4 * per_class).collect() if r["text"]), key=lambda r: r["doc_id"]))
+    rows = docs.join(F.broadcast(sample), docs["doc_id"] == F.col("id_")).where("text <> ''").select("doc_id", "text", "toxic")
+    # one row an id, so at most 2 * per_class of them, whatever the input
+    one = rows.groupBy("doc_id", "toxic").agg(F.min_by(F.substring("text", 1, SAMPLE_CHARS), F.xxhash64("text")).alias("text"))
+    found = distinct_texts(sorted(one.collect(), key=lambda r: r["doc_id"]))
     count = Counter(r["toxic"] for r in found)
     share = tuple(totals.get(c, 0) / max(1, count.get(c, 0)) for c in (0, 1))
     return train([r["text"] for r in found], [r["toxic"] for r in found], share)

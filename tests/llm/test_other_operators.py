@@ -157,6 +157,16 @@ def test_toxicity(spark):
     assert max(r["score"] for r in tox.score_documents(docs.limit(5), nothing).collect()) < 1e-12
 
 
+def test_toxicity_is_fitted_alike_whatever_an_id_repeats(spark):
+    rng = random.Random(1)
+    rows = [(i, " ".join("w" + "".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(30)) + " rotten" * (i % 3 == 0)) for i in range(300)]
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(300)], "doc_id long, toxic int")
+    often = next(r for r in rows if zlib.crc32(str(r[0]).encode()) % 4 != 2)
+    once = tox.fit(spark.createDataFrame(rows, "doc_id long, text string"), labels, 250)
+    many = spark.createDataFrame([(often[0], None)] + [often] * 3000 + rows, "doc_id long, text string")
+    assert "rotten" in once.weights and tox.fit(many, labels, 250) == once
+
+
 def test_toxicity_separates_held_out_documents(spark):
     docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text")
     labels = spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
