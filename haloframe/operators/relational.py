@@ -185,7 +185,7 @@ def _gla_stats(spark, d):
 
 
 _add("gla_stats", _gla_stats, f"SELECT count(v) AS n, sum(v) / count(v) AS mean, max(v) AS hi FROM {A('price_cube')}")
-_add("sort_agg_collect", _cells("emb2d", lambda c: c.where("j < 8").groupBy("i").agg(F.transform(F.array_sort(F.collect_list(F.struct("j", "v"))), lambda x: x["v"]).alias("line"))), f"SELECT i, list(v ORDER BY j) AS line FROM {A('emb2d')} WHERE j < 8 GROUP BY i")
+_add("sort_agg_collect", _cells("emb2d", lambda c: c.groupBy("i").agg(F.transform(F.array_sort(F.collect_list(F.struct("j", "v"))), lambda x: x["v"]).alias("line"))), f"SELECT i, list(v ORDER BY j) AS line FROM {A('emb2d')} WHERE j < 8 GROUP BY i")
 
 # --- windows, order, sets ---------------------------------------------------------------------------------------------------
 

@@ -33,5 +33,11 @@ def test_query(spark, duck, name):
         assert len(got)
 
 
+def test_sort_agg_collect_returns_whole_rows(spark):
+    want = {r["vec_id"]: [float(x) for x in r["embedding"]] for r in spark.read.parquet(f"{SMALL}/embeddings.parquet").collect()}
+    got = QUERIES["sort_agg_collect"](spark, SMALL).collect()
+    assert {r["i"]: [float(x) for x in r["line"]] for r in got} == want and {len(x) for x in want.values()} == {64}
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 32000
