@@ -1,20 +1,23 @@
 """Near-duplicate classes by n-gram Jaccard similarity: count vectors, an R-tree over them, and exact verification.
 
-1. Each text becomes its set of n-word shingle hashes. Equal sets are one node (a pre-aggregated group-by).
-2. Sets that link differ in at most a ninth of the smaller one. The hash space is cut into more parts than that, so
-   linked sets agree on a whole part that is not empty; each node lists its parts' contents as keys, by size band.
-   Nodes that share a key are joined to the key's least node only; their connected components are the coarse groups
-   outside which no link can exist.
-3. The texts of coarse groups are read again. A group within ``GROUP_SHINGLES`` goes to one task, which hashes shingles
-   into groups, takes the group counts as points, packs them into an R-tree and, for each set, keeps the points whose
-   summed coordinate minima reach the overlap a link needs; survivors are verified on the sets unless a union-find
-   joined them already. A larger group is resolved by rounds: the least node of every key is verified against the
-   key's other nodes that are not yet in its class, and leaves the key; nothing is gathered in one task.
-4. Links' components carry the smallest doc_id back to all documents.
-
-The sets are compared by 64-bit hashes of their shingles. Edge cases. Null and blank texts have an empty set and are
-linked with nothing. Texts shorter than a shingle are one shingle as a whole. Repeated rows are one node. Null doc_ids
-take part and never are the smallest. An empty table gives an empty result; extra columns are ignored.
+1. Each text becomes its set of n-word shingle hashes. Equal sets are one node, named by a 128-bit hash.
+2. Which sets may meet. Of two linked sets, the least hashes share many members (see ``part_of_keys``); a node lists
+   them as keys, keys that no other node lists are dropped by a pre-aggregated count, and so are the most frequent keys
+   of each node, as many as linked sets can spare. A passage that very many documents share is thus no key of a document
+   that has other content besides. Nodes with a key in common are a bucket; of buckets with equal members one stays.
+3. Links to each bucket's least node are looked for first, which resolves groups of near copies without gathering them.
+4. Buckets whose nodes are of several classes go through an R-tree. Points are group counts: shingles are hashed into
+   groups and counted. A bucket's points are dealt to pages of bounded size, pages are leaves of the tree's table level
+   with boxes of coordinate maxima, and inside a page smaller boxes follow. A pair survives whose summed coordinate
+   minima reach the overlap that a link needs; it is verified on the sets. Each node proposes its best-bounded partners
+   of other classes first and further ones in later rounds, after the classes have been joined, until none is left.
+5. Links' components carry the smallest doc_id back to all documents.
+
+Sets travel only with pairs that survive the bound, and no bucket is ever gathered in one task. Shingles are compared
+by 64-bit hashes inside a pair of sets. Edge cases. Null and blank texts have an empty set and are linked with nothing.
+Texts shorter than a shingle are one shingle as a whole. Repeated rows are one node. Null doc_ids take part and never
+are the smallest. An empty table gives an empty result; extra columns are ignored. A very long text is whole in one
+worker at a time.
 """
 
 from __future__ import annotations
@@ -30,16 +33,16 @@ from pyspark.sql import functions as F
 from haloframe.llm.anchored import keyed, with_keys
 from haloframe.llm.components import connected_components
 from haloframe.llm.native import fresh
-from haloframe.llm.rolling import LOWER_VALUES, BYTE_VALUES, Spans, Words, chunks, mix64
-from haloframe.llm.scratch import materialize, small_side
+from haloframe.llm.rolling import BYTE_VALUES, LOWER_VALUES, Spans, Words, chunks, lists, mix64
+from haloframe.llm.scratch import materialize, release, small_side
 
 _U = np.uint64
-#: Shingles of a coarse group that one task may hold.
-GROUP_SHINGLES = 4_000_000
-#: Rounds of least nodes in larger groups before all pairs of classes that remain are verified.
-ROUNDS = 6
 #: Points in a leaf of the R-tree.
 LEAF = 32
+#: Points of one page, the unit that a task holds.
+PAGE = 4096
+#: Partners that a node proposes in the first round of the tree; each later round takes this many times more.
+FIRST_PARTNERS, MORE_PARTNERS = 4, 16
 
 
 @dataclass(frozen=True)
@@ -57,13 +60,18 @@ class Similarity:
         """The smallest overlap with which sets of sizes a and b link."""
         return -((-self.percent * (a + b)) // (100 + self.percent))
 
-    def differing(self, smaller: int) -> int:
-        """Most elements in which linked sets differ, the smaller having ``smaller`` at most."""
-        return smaller * (100 - self.percent) // self.percent
-
     def least_size(self, larger: int) -> int:
         return -(-larger * self.percent // 100)
 
+    def spared(self, n: int) -> int:
+        """Keys that a set of size n may drop, whichever they are; none where links may be that weak."""
+        return n * (100 - self.percent) // 100 if self.percent > 60 else 0
+
+    @property
+    def reach(self) -> int:
+        """Octaves between which the sizes of linked sets may differ."""
+        return max(1, (-(-100 // self.percent) - 1).bit_length())
+
 
 def shingle_sets(body: np.ndarray, offsets: np.ndarray, sim: Similarity) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of consecutive texts."""
@@ -81,34 +89,32 @@ def shingle_sets(body: np.ndarray, offsets: np.ndarray, sim: Similarity) -> list
     return out
 
 
-def part_keys(hashes: np.ndarray, sim: Similarity) -> np.ndarray:
-    """Keys of which linked, unequal sets share one; ``hashes`` sorted."""
-    n = len(hashes)
-    if not n:
-        return np.zeros(0, np.int64)
-    top = n.bit_length() - 1
-    bands = [top] + [top - 1] * (top > 0 and sim.least_size(n) < 1 << top)
-    out = []
-    mixed = mix64(hashes ^ _U(0x5851F42D4C957F2D))
-    for band in bands:
-        most = sim.differing((2 << band) - 1)
-        if not most:
-            continue  # such sets link only when equal
-        parts = most + 1 + most // 8 + 1
-        part = ((hashes >> _U(32)) * _U(parts)) >> _U(32)
-        at = np.flatnonzero(np.diff(part, prepend=part[:1] + _U(1)))
-        used, content = part[at], np.add.reduceat(mixed, at)
-        if len(at) <= most:  # too few parts have content: an agreeing part may be an empty one
-            empty = np.setdiff1d(np.arange(parts, dtype=_U), used)
-            used, content = np.append(used, empty), np.append(content, np.zeros(len(empty), _U))
-        out.append(mix64(content ^ mix64(used + _U(band << 40))))
-    return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64)
-
-
-def node_id(hashes: np.ndarray) -> int:
-    """A 64-bit name of a set of shingle hashes."""
-    total = np.array([np.add.reduce(mix64(hashes)), np.bitwise_xor.reduce(mix64(hashes + _U(11))), len(hashes)], _U)
-    return int(mix64(np.array([np.add.reduce(mix64(total + np.array([1, 2, 3], _U)))], _U)).view(np.int64)[0])
+def part_of_keys(n: int, sim: Similarity) -> int:
+    """How many of its least hashes a set of size n lists.
+
+    Sets a <= b that link share at least least_size(b) members. So the n - least_size(n) + x least hashes of either
+    have x members in common, x being what the larger set is given here, rounding aside, and each set may then drop
+    ``spared(n)`` = x - 2 keys by any order that is the same for all: one of the common keys stays in both.
+    """
+    least = sim.least_size(n)
+    if least == n and sim.least_size(n + 1) > n:
+        return 0  # a set of this size links only with its equals
+    return min(n, n - least + sim.spared(n) + 2)
+
+
+def node_id(hashes: np.ndarray) -> bytes:
+    """A 128-bit name of a set of shingle hashes."""
+    size = np.array([len(hashes)], _U)
+    sums = [np.add.reduce(mix64(hashes + _U(k))) for k in (1, 11)]
+    return b"".join(mix64(np.array([s], _U) + mix64(size + _U(k))).astype("<u8").tobytes() for k, s in enumerate(sums))
+
+
+def octave(n: int) -> int:
+    return min(12, max(3, (n // 16).bit_length()))
+
+
+def count_vector(hashes: np.ndarray, groups: int) -> np.ndarray:
+    return np.bincount((hashes & _U(groups - 1)).astype(np.int64), minlength=groups).astype("<i4")
 
 
 def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
@@ -120,64 +126,28 @@ def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
             for row, end, body, offsets in chunks(batch, "body"):
                 sets = shingle_sets(body, offsets, sim)
                 part = batch.slice(row, end - row)
-                keys = [part_keys(s, sim) for s in sets]
+                keys = [s[: part_of_keys(len(s), sim)].view(np.int64) for s in sets]
                 node = [node_id(s) if len(s) else None for s in sets]
                 at = np.append(0, np.cumsum([len(k) for k in keys]))
-                flat = np.concatenate(keys) if keys else np.zeros(0, np.int64)
-                cols = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(node, pa.int64()), pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(flat, pa.int64()))]
+                cols = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(node, pa.binary()), lists(np.concatenate(keys), at, pa.int64())]
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return materialize(keyed(docs).mapInArrow(emit, "doc_id bigint, th bigint, n bigint, node bigint, keys array<bigint>"), "sets")
-
-
-class UnionFind:
-    def __init__(self, n: int):
-        self.up = list(range(n))
-
-    def find(self, i: int) -> int:
-        while self.up[i] != i:
-            self.up[i] = self.up[self.up[i]]
-            i = self.up[i]
-        return i
-
-    def join(self, i: int, j: int) -> None:
-        i, j = self.find(i), self.find(j)
-        self.up[max(i, j)] = min(i, j)
-
-
-class CountTree:
-    """R-tree over points of group counts, packed by size and first coordinates; inner boxes keep coordinate maxima."""
-
-    def __init__(self, sets: list[np.ndarray]):
-        self.sizes = np.array([len(s) for s in sets], np.int64)
-        groups = 1 << min(12, max(3, (int(self.sizes.max()) // 16).bit_length()))
-        self.points = np.stack([np.bincount((s & _U(groups - 1)).astype(np.int64), minlength=groups) for s in sets]).astype(np.int32)
-        slab = max(1, int(np.ceil(np.sqrt(len(sets) / LEAF)))) * LEAF
-        by_size = np.argsort(self.sizes, kind="stable")
-        rank = np.empty(len(sets), np.int64)
-        rank[by_size] = np.arange(len(sets))
-        self.order = np.lexsort((self.points[:, 0], rank // slab))
-        levels = [self.points[self.order]]
-        sizes = [self.sizes[self.order]]
-        while len(levels[-1]) > 1:
-            cut = np.arange(0, len(levels[-1]), LEAF)
-            levels.append(np.maximum.reduceat(levels[-1], cut, axis=0))
-            sizes.append(np.stack([np.minimum.reduceat(sizes[-1] if sizes[-1].ndim == 1 else sizes[-1][:, 0], cut), np.maximum.reduceat(sizes[-1] if sizes[-1].ndim == 1 else sizes[-1][:, 1], cut)], 1))
-        self.levels, self.bounds = levels, sizes
-
-    def near(self, i: int, sim: Similarity) -> np.ndarray:
-        """Sets whose summed coordinate minima with set i reach the overlap of a link."""
-        q, n = self.points[i], int(self.sizes[i])
-        at = np.array([0])
-        for level in range(len(self.levels) - 1, -1, -1):
-            if level < len(self.levels) - 1:
-                at = (at[:, None] * LEAF + np.arange(LEAF)).ravel()
-                at = at[at < len(self.levels[level])]
-            bound = np.minimum(self.levels[level][at], q).sum(axis=1)
-            size = self.bounds[level][at]
-            least = size if size.ndim == 1 else size[:, 0]
-            at = at[bound >= sim.least_overlap(n, least)]
-        return self.order[at]
+    return materialize(keyed(docs).mapInArrow(emit, "doc_id bigint, th bigint, n bigint, node binary, keys array<bigint>"), "sets")
+
+
+def _buckets(nodes: DataFrame, sim: Similarity) -> DataFrame:
+    """(key, node): the nodes that share a key, once for each distinct set of nodes."""
+    keys = nodes.select("node", F.col("n").cast("int").alias("n"), F.explode("keys").alias("key"))
+    # repeated texts count here too, which makes the order of keys another one, not a wrong one
+    often = materialize(keys.groupBy("key").agg(F.count(F.lit(1)).alias("df")).where("df > 1").select(F.col("key").alias("key_"), "df"), "often")
+    shared = keys.join(often, F.col("key") == F.col("key_")).select("node", "n", "df", "key")
+    listed = shared.groupBy("node").agg(F.first("n").alias("n"), F.collect_set(F.struct("df", "key")).alias("ks"))
+    spare = F.expr(f"cast(cast(n as bigint) * {100 - sim.percent} div 100 as int)" if sim.percent > 60 else "0")
+    rest = listed.where(F.size("ks") > spare).select("node", F.explode(F.slice(F.sort_array("ks", asc=False), spare + 1, F.size("ks"))).alias("k"))
+    kept = materialize(rest.select(F.col("k.key").alias("key"), "node"), "kept")
+    members = kept.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y"))
+    once = materialize(members.where("size > 1").groupBy("size", "x", "y").agg(F.min("key").alias("key_")).select("key_", "size"), "once")
+    return materialize(kept.join(once, F.col("key") == F.col("key_")).select("key", "size", "node"), "buckets")
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
@@ -187,49 +157,24 @@ def overlap(a: np.ndarray, b: np.ndarray) -> int:
     return int(np.count_nonzero(b[at] == a))
 
 
-def classes(sets: list[np.ndarray], sim: Similarity) -> list[int]:
-    """For each set, the first set of its class."""
-    found = UnionFind(len(sets))
-    tree = CountTree(sets)
-    for i in range(len(sets)):
-        for j in tree.near(i, sim).tolist():
-            if j < i and found.find(i) != found.find(j) and sim.linked(len(sets[i]), len(sets[j]), overlap(sets[i], sets[j])):
-                found.join(i, j)
-    return [found.find(i) for i in range(len(sets))]
+def _folded(points: np.ndarray, groups: int) -> np.ndarray:
+    """Group counts over fewer groups."""
+    return points.reshape(len(points), -1, groups).sum(axis=1, dtype=np.int32)
 
 
-def _resolve(sim: Similarity):
-    def flush(groups: list[tuple[list[int], list[np.ndarray]]]) -> pa.RecordBatch:
-        nodes, labels = [], []
-        for ids, sets in groups:
-            nodes += ids
-            labels += [ids[k] for k in classes(sets, sim)]
-        return pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(labels, pa.int64())], names=["a", "b"])
+def verified(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Pairs (a, b) that link: first bounded by their count vectors, then counted on their sets."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, held, ids, sets = None, [], [], []
+    def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for coarse, node, raw in zip(*(c.to_pylist() for c in batch.columns)):
-                if coarse != now:
-                    if len(ids) > 1:
-                        held.append((ids, sets))
-                        if len(held) >= 200 or len(ids) > 1000:
-                            yield flush(held)
-                            held = []
-                    now, ids, sets = coarse, [], []
-                if not ids or ids[-1] != node:  # repeated rows are one node
-                    ids.append(node)
-                    sets.append(np.frombuffer(raw, "<u8"))
-        if len(ids) > 1:
-            held.append((ids, sets))
-        if held:
-            yield flush(held)
-
-    return run
-
-
-def _verify(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
-    """Pairs (a, b) that link, verified on their sets."""
+            a, b, n, m, x, y = (c.to_pylist() for c in batch.columns)
+            ok = []
+            for i in range(len(a)):
+                p, q = np.frombuffer(x[i], "<i4"), np.frombuffer(y[i], "<i4")
+                groups = min(len(p), len(q))
+                if np.minimum(_folded(p[None], groups), _folded(q[None], groups)).sum() >= sim.least_overlap(n[i], m[i]):
+                    ok.append(i)
+            yield batch.select(["a", "b"]).take(pa.array(ok, pa.int64()))
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -241,78 +186,206 @@ def _verify(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
                     ok.append(i)
             yield batch.select(["a", "b"]).take(pa.array(ok, pa.int64()))
 
-    left = sets.select(F.col("node").alias("a_"), F.col("hashes").alias("x"))
-    right = sets.select(F.col("node").alias("b_"), F.col("hashes").alias("y"))
-    both = pairs.join(left, F.col("a") == F.col("a_")).join(right, F.col("b") == F.col("b_"))
-    return both.select("a", "b", "x", "y").mapInArrow(check, "a bigint, b bigint")
-
-
-def _large_groups(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
-    """Links (a, b) that connect the classes of nodes in ``buckets`` (key, node), found by rounds of least nodes."""
-    links = None
-    left = materialize(buckets, "left")
-    label = left.select("node").distinct().withColumn("label", F.col("node"))
-    for turn in range(ROUNDS + 1):
-        seen = left.join(label, "node")
-        per = seen.groupBy("key").agg(F.min(F.struct("node", "label")).alias("least"), F.min("label").alias("lo"), F.max("label").alias("hi"))
-        per = per.where("lo <> hi").select(F.col("key").alias("key_"), F.col("least.node").alias("p"), F.col("least.label").alias("pl"))
-        opened = seen.join(per, F.col("key") == F.col("key_"))
-        if turn < ROUNDS:
-            pairs = opened.where("label <> pl").select(F.col("node").alias("a"), F.col("p").alias("b")).distinct()
-            rest = opened.where("node <> p").select("key", "node")
-        else:  # whatever classes still share keys: all their pairs, verified in the same way
-            other = opened.select("key", F.col("node").alias("b"), F.col("label").alias("bl"))
-            pairs = opened.select("key", F.col("node").alias("a"), F.col("label").alias("al")).join(other, "key").where("a > b and al <> bl").select("a", "b").distinct()
-            rest = None
-        found = materialize(_verify(pairs, sets, sim), "links")
-        links = found if links is None else materialize(links.unionByName(found), "links")
-        if rest is None:
-            break
-        left = materialize(rest, "left")
-        if left.isEmpty():
-            break
-        joined = connected_components(links).select(F.col("node").alias("node_"), F.col("component").alias("c"))
-        label = left.select("node").distinct().join(joined, F.col("node") == F.col("node_"), "left").select("node", F.coalesce("c", "node").alias("label"))
-    return links
-
-
-def jaccard_components(docs: DataFrame, sim: Similarity = Similarity(), group_shingles: int = GROUP_SHINGLES) -> DataFrame:
+    def both(found: DataFrame, *cols: str) -> DataFrame:
+        left = sets.select(F.col("node").alias("a_"), *[F.col(c).alias(f"{c}_a") for c in cols])
+        right = sets.select(F.col("node").alias("b_"), *[F.col(c).alias(f"{c}_b") for c in cols])
+        joined = found.join(left, F.col("a") == F.col("a_")).join(right, F.col("b") == F.col("b_"))
+        return joined.select("a", "b", *[f"{c}_{side}" for c in cols for side in "ab"])
+
+    near = materialize(both(pairs, "n", "vec").mapInArrow(bound, "a binary, b binary"), "bounded")
+    return materialize(both(near, "hashes").mapInArrow(check, "a binary, b binary").distinct(), "links")
+
+
+class Page:
+    """A leaf page of the tree: points in rising order of node, under boxes of LEAF points each."""
+
+    def __init__(self, nodes: list[bytes], labels: list[bytes], sizes: list[int], points: bytes):
+        self.nodes, self.labels = np.array(nodes, object), np.array(labels, object)
+        self.sizes = np.array(sizes, np.int64)
+        self.points = np.frombuffer(points, "<i4").reshape(len(nodes), -1)
+        self.order = np.argsort(self.sizes, kind="stable")
+
+    def at(self, groups: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(points, their sizes, box maxima, box least sizes) over ``groups`` groups, in order of size."""
+        points = _folded(self.points, groups)[self.order]
+        sizes = self.sizes[self.order]
+        cut = np.arange(0, len(points), LEAF)
+        return points, sizes, np.maximum.reduceat(points, cut, axis=0), sizes[cut]
+
+    def surviving(self, other: "Page", sim: Similarity, first: int, last: int) -> tuple[list[int], list[int], bool]:
+        """(places here, places there, whether there are more): for each point here, its best-bounded partners.
+
+        Partners number ``first`` to ``last`` in order of falling bound, of them those of another class. With itself,
+        a page gives each pair once.
+        """
+        groups = min(self.points.shape[1], other.points.shape[1])
+        mine = _folded(self.points, groups)
+        points, sizes, boxes, least = other.at(groups)
+        here, there, more = [], [], False
+        if self is not other:  # the table level: is any link possible with the page's own box?
+            box = mine.max(axis=0)
+            if not (np.minimum(boxes, box).sum(axis=1) >= sim.least_overlap(int(self.sizes.min()), least)).any():
+                return here, there, more
+        for i in range(len(self.nodes)):
+            q, n = mine[i], int(self.sizes[i])
+            hit = np.flatnonzero(np.minimum(boxes, q).sum(axis=1) >= sim.least_overlap(n, least))
+            if not len(hit):
+                continue
+            at = (hit[:, None] * LEAF + np.arange(LEAF)).ravel()
+            at = at[at < len(points)]
+            sums = np.minimum(points[at], q).sum(axis=1)
+            ok = sums >= sim.least_overlap(n, sizes[at])
+            at, sums = other.order[at[ok]], sums[ok]
+            if self is other:
+                ok = at < i
+                at, sums = at[ok], sums[ok]
+            if len(at) <= first:
+                continue
+            more |= len(at) > last
+            at = at[np.lexsort((at, -sums))][first:last]
+            at = at[other.labels[at] != self.labels[i]]
+            here += [i] * len(at)
+            there += at.tolist()
+        return here, there, more
+
+
+PAIRS = "a binary, b binary, more boolean"
+
+
+def _proposed(pairs: Iterator[tuple[Page, Page]], sim: Similarity, first: int, last: int) -> Iterator[pa.RecordBatch]:
+    a, b, more = [], [], False
+
+    def out() -> pa.RecordBatch:
+        cols = [pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array([False] * len(a), pa.bool_())]
+        return pa.RecordBatch.from_arrays(cols, names=["a", "b", "more"])
+
+    for x, y in pairs:
+        here, there, beyond = x.surviving(y, sim, first, last)
+        more |= beyond
+        a += x.nodes[here].tolist()
+        b += y.nodes[there].tolist()
+        if len(a) >= 20_000:
+            yield out()
+            a, b = [], []
+    if more:
+        a, b = [*a, None], [*b, None]
+    yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array([x is None for x in a], pa.bool_())], names=["a", "b", "more"])
+
+
+def _pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (key, oct, page, node, label, n, vec), sorted by the first four, gathered to one row a page."""
+    schema = pa.schema([("key", pa.int64()), ("oct", pa.int32()), ("page", pa.int32()), ("nodes", pa.list_(pa.binary())), ("labels", pa.list_(pa.binary())), ("sizes", pa.list_(pa.int32())), ("points", pa.binary())])
+    now, held, done = None, [], []
+
+    def close() -> None:
+        if held:
+            nodes, labels, sizes, vectors = zip(*held)
+            done.append((*now, nodes, labels, sizes, b"".join(vectors)))
+            held.clear()
+
+    def out() -> pa.RecordBatch:
+        batch = pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*done), schema)] if done else [pa.array([], f.type) for f in schema], schema=schema)
+        done.clear()
+        return batch
+
+    for batch in batches:
+        for row in zip(*(c.to_pylist() for c in batch.columns)):
+            if row[:3] != now:
+                close()
+                now = row[:3]
+                if len(done) >= 500:
+                    yield out()
+            if not held or held[-1][0] != row[3]:
+                held.append(row[3:])
+    close()
+    yield out()
+
+
+def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int, last: int) -> DataFrame:
+    """(a, b, more): surviving pairs of different classes in ``opened`` (key, size, node, label); one row of nulls with
+    ``more`` from each task that has partners beyond number ``last``."""
+    points = sets.select(F.col("node").alias("m"), "n", "oct", "vec")
+    page = F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / PAGE)).cast("int")
+    rows = opened.join(points, F.col("node") == F.col("m")).select("key", "oct", page.alias("page"), "node", "label", F.col("n").cast("int").alias("n"), "vec")
+    dealt = rows.repartition("key", "oct", "page").sortWithinPartitions("key", "oct", "page", "node")
+    pages = materialize(dealt.mapInArrow(_pages, "key bigint, oct int, page int, nodes array<binary>, labels array<binary>, sizes array<int>, points binary"), "pages")
+    several = pages.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select(F.col("key").alias("key_"))
+    parts = ["nodes", "labels", "sizes", "points"]
+    x = pages.join(several, F.col("key") == F.col("key_"), "left_semi").select("key", F.struct("oct", "page").alias("at"), "oct", *parts)
+    y = x.select(F.col("key").alias("key2"), F.col("at").alias("at2"), F.col("oct").alias("oct2"), *[F.col(c).alias(f"{c}2") for c in parts])
+    across = x.join(y, (F.col("key") == F.col("key2")) & (F.col("at") < F.col("at2")) & (F.col("oct2") - F.col("oct") <= sim.reach))
+
+    def within(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found = (Page(*row) for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns)))
+        return _proposed(((p, p) for p in found if len(p.nodes) > 1), sim, first, last)
+
+    def between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = (row for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns)))
+        return _proposed(((Page(*r[:4]), Page(*r[4:])) for r in rows), sim, first, last)
+
+    inside = pages.select(*parts).mapInArrow(within, PAIRS)
+    return materialize(inside.unionByName(across.select(*parts, *[f"{c}2" for c in parts]).mapInArrow(between, PAIRS)), "proposed")
+
+
+def _opened(buckets: DataFrame, links: DataFrame) -> DataFrame:
+    """(key, size, node, label): buckets whose nodes are of several classes under ``links``."""
+    label = connected_components(links).select(F.col("node").alias("m"), "component")
+    seen = buckets.join(label, F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
+    seen = materialize(seen, "labelled")
+    mixed = seen.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
+    return materialize(seen.join(materialize(mixed, "mixed"), F.col("key") == F.col("key_"), "left_semi"), "opened")
+
+
+def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Links (a, b) whose components are those of all links among nodes that share a bucket."""
+    least = buckets.groupBy("key").agg(F.min("node").alias("b")).select(F.col("key").alias("key_"), "b")
+    stars = buckets.join(materialize(least, "least"), F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
+    links = verified(stars, sets, sim)
+    first, last = 0, FIRST_PARTNERS
+    while True:
+        opened = _opened(buckets, links)
+        if opened.isEmpty():
+            return links
+        found = tree_pairs(opened, sets, sim, first, last)
+        links = materialize(links.unionByName(verified(found.where("not more").select("a", "b").distinct(), sets, sim)), "links")
+        if found.where("more").isEmpty():
+            return links
+        buckets, first, last = opened.drop("label"), last, last * MORE_PARTNERS
+
+
+def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataFrame:
     """(doc_id, th, n_shingles, component_id, class_id) per row of ``docs`` (doc_id, text).
 
     th identifies the text; class_id names the class also where doc_ids are null, and is null for an empty set.
     """
     nodes = _nodes(docs, sim)
-    unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.min("doc_id").alias("least_id"), F.first("n").alias("n"))
-    unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "least_id", "n"), "unique")
-    # copies list their node's keys again: those rows are few next to the keys and need no join to be told apart
-    keys = nodes.select("node", F.explode("keys").alias("key"))
-    least = keys.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"), "lo")
-    buckets = materialize(keys.join(least, F.col("key") == F.col("key_")).select("key", "node", "lo").distinct(), "buckets")
-    coarse = connected_components(buckets.where("node <> lo").select(F.col("node").alias("a"), F.col("lo").alias("b")).distinct(), "coarse")
-    placed = unique.join(coarse.select(F.col("node").alias("m"), F.col("component").alias("coarse")), F.col("node") == F.col("m")).drop("m")
-    sizes = placed.groupBy("coarse").agg(F.sum("n").alias("total")).select(F.col("coarse").alias("g"), "total")
-    placed = materialize(placed.join(sizes, F.col("coarse") == F.col("g")).drop("g"), "placed")
-
-    def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.min("doc_id").alias("least_id"))
+    unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "least_id"), "unique")
+    buckets = _buckets(nodes, sim)
+    asked = buckets.select(F.col("node").alias("m")).distinct()
+    placed = materialize(unique.join(asked, F.col("node") == F.col("m"), "left_semi").select("node", "doc_id_", "th_"), "placed")
+
+    def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names, last = ["node", "n", "oct", "vec", "hashes"], None
         for batch in batches:
             for row, end, body, offsets in chunks(batch, "body"):
-                part = batch.slice(row, end - row)
-                raw = [s.astype("<u8").tobytes() for s in shingle_sets(body, offsets, sim)]
-                yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(raw, pa.binary())], names=["coarse", "node", "total", "hashes"])
-
-    wanted = with_keys(keyed(docs), small_side(placed, "5"), "inner").select("coarse", "node", "total", "body")
-    sets = materialize(wanted.mapInArrow(hashes, "coarse bigint, node bigint, total bigint, hashes binary"), "hashes")
-    small = sets.where(F.col("total") <= group_shingles).select("coarse", "node", "hashes")
-    links = small.repartition("coarse").sortWithinPartitions("coarse", "node").mapInArrow(_resolve(sim), "a bigint, b bigint").where("a <> b")
-    large = placed.where(F.col("total") > group_shingles)
-    if not large.isEmpty():
-        own = large.select(F.col("node").alias("m"))
-        big_sets = sets.where(F.col("total") > group_shingles).dropDuplicates(["node"])
-        links = links.unionByName(_large_groups(buckets.join(own, F.col("node") == F.col("m")).select("key", "node"), big_sets, sim))
+                rows = []
+                for node, s in zip(batch.column(0).slice(row, end - row).to_pylist(), shingle_sets(body, offsets, sim)):
+                    if node != last:  # repeated rows arrive side by side
+                        rows.append((node, len(s), octave(len(s)), count_vector(s, 1 << octave(len(s))).tobytes(), s.astype("<u8").tobytes()))
+                    last = node
+                kinds = [pa.binary(), pa.int64(), pa.int32(), pa.binary(), pa.binary()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)] if rows else [pa.array([], k) for k in kinds], names=names)
+
+    wanted = with_keys(keyed(docs), small_side(placed, "3"), "inner").select("node", "body")
+    sets = materialize(wanted.mapInArrow(describe, "node binary, n bigint, oct int, vec binary, hashes binary"), "hashes")
+    links = all_links(buckets, sets, sim)
     label = connected_components(links, "classes").select(F.col("node").alias("m"), F.col("component").alias("label"))
     labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "least_id", F.coalesce("label", "node").alias("label"))
     names = labelled.groupBy("label").agg(F.min("least_id").alias("component_id")).withColumnRenamed("label", "l")
     named = labelled.join(names, F.col("label") == F.col("l")).select(F.col("node").alias("node_"), "component_id", F.col("label").alias("class_id"))
+    named = materialize(named, "named")
+    release(sets, buckets)
     out = nodes.join(named, F.col("node") == F.col("node_"), "left")
     return out.select("doc_id", "th", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "class_id")
 

@@ -11,6 +11,7 @@ An empty table gives an empty table.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from string import ascii_lowercase, ascii_uppercase
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -60,8 +61,9 @@ RULES = (
 def repeated_window_words(tokens: Column, size: int = 3) -> Column:
     """Words covered by a ``size``-word window that occurs twice or more among ``tokens``.
 
-    Windows are hashed, sorted with their positions and compared with both neighbours; the union of the repeated
-    windows is then the sum of min(size, distance to the next repeated window).
+    Words are hashed once, windows from their hashes. Where a window repeats, the windows are sorted with their positions
+    and compared with both neighbours; the union of the repeated ones is then the sum of min(size, distance to the next
+    repeated window).
     """
 
     def covered(starts: Column) -> Column:
@@ -76,14 +78,16 @@ def repeated_window_words(tokens: Column, size: int = 3) -> Column:
         )
         return F.sort_array(F.transform(same, lambda x: x["p"]))
 
-    def windows(w: Column) -> Column:
-        hashed = lambda i: F.struct(F.xxhash64(*[F.get(w, i + k) for k in range(size)]).alias("h"), i.alias("p"))
-        return F.sort_array(F.transform(F.sequence(F.lit(0), F.size(w) - size), hashed))
+    def counted(windows: Column) -> Column:
+        pairs = F.sort_array(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("p"))))
+        # texts without a repeated window, which are most, need no sort
+        return F.when(F.size(F.array_distinct(windows)) == F.size(windows), F.lit(0).cast("long")).otherwise(let(let(pairs, repeated), covered))
 
-    return F.when(
-        F.size(tokens) > size,
-        let(tokens, lambda w: let(let(windows(w), repeated), covered)),
-    ).otherwise(F.lit(0).cast("long"))
+    def windows(h: Column) -> Column:
+        return F.transform(F.sequence(F.lit(0), F.size(h) - size), lambda i: F.xxhash64(*[F.get(h, i + k) for k in range(size)]))
+
+    hashes = F.transform(tokens, lambda x: F.xxhash64(x))
+    return F.when(F.size(tokens) > size, let(let(hashes, windows), counted)).otherwise(F.lit(0).cast("long"))
 
 
 def measures(text: Column, tokens: Column) -> dict[str, Column]:
@@ -97,8 +101,8 @@ def measures(text: Column, tokens: Column) -> dict[str, Column]:
         "n_symbols": (F.length(body) - F.length(F.translate(body, SYMBOLS, ""))).cast("long"),
         "n_dup_lines": let(lines, lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
         "n_lines": F.size(lines).cast("long"),
-        "n_upper": F.length(F.regexp_replace(body, "[^A-Z]", "")).cast("long"),
-        "n_lower": F.length(F.regexp_replace(body, "[^a-z]", "")).cast("long"),
+        "n_upper": (F.length(body) - F.length(F.translate(body, ascii_uppercase, ""))).cast("long"),
+        "n_lower": (F.length(body) - F.length(F.translate(body, ascii_lowercase, ""))).cast("long"),
         "stop_words": F.size(F.array_intersect(tokens, F.array(*map(F.lit, STOP_WORDS)))).cast("long"),
     }
 

@@ -185,9 +185,11 @@ def test_mixing(docs, clash, none):
     assert mixing.mix(none).count() == 0
 
 
-@pytest.mark.parametrize("limit", [10, jj.GROUP_SHINGLES])
+@pytest.mark.parametrize("limit", [3, jj.PAGE])
 @pytest.mark.parametrize("sim", [jj.Similarity(), jj.Similarity(5, 80)])
-def test_jaccard_classes(docs, sim, limit):
+def test_jaccard_classes(docs, sim, limit, monkeypatch):
+    monkeypatch.setattr(jj, "PAGE", limit)
+    monkeypatch.setattr(jj, "FIRST_PARTNERS", 1)
     def shingles(t):
         w = re.sub("[A-Z]", lambda m: m[0].lower(), t or "").encode().split()
         return frozenset(tuple(w[i : i + sim.shingle]) for i in range(len(w) - sim.shingle + 1)) if len(w) >= sim.shingle else frozenset([tuple(w)] if w else [])
@@ -210,7 +212,7 @@ def test_jaccard_classes(docs, sim, limit):
         if d is not None:
             least[find(i)] = min(d, least.get(find(i), d))
     want = sorted(((d, len(sets[i]), least.get(find(i)) if sets[i] else d) for i, (d, _) in enumerate(rows)), key=repr)
-    assert as_rows(jj.jaccard_components(docs, sim, limit), "doc_id", "n_shingles", "component_id") == want
+    assert as_rows(jj.jaccard_components(docs, sim), "doc_id", "n_shingles", "component_id") == want
 
 
 def test_one_of_each_class(docs, clash, none):
