@@ -23,7 +23,10 @@ NEAR = Similarity(shingle=5, percent=80)
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that no quality rule rejects."""
-    return quality_rules(docs).where("kept").select(*docs.columns)
+    judged = quality_rules(docs)
+    kept = judged[judged.columns[-1]]  # named kept, or longer where the documents have such a column
+    # rows are dropped by a generator: a filter would be pushed down and evaluate all measures once more for itself
+    return judged.select(*docs.columns, F.explode(F.when(kept, F.array(F.lit(True))).otherwise(F.array())).alias("_kept")).select(*docs.columns)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
