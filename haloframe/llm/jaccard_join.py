@@ -40,9 +40,11 @@ _U = np.uint64
 #: Points in a leaf of the R-tree.
 LEAF = 32
 #: Points of one page, the unit that a task holds.
-PAGE = 4096
+PAGE = 1024
+#: Pairs that a task remembers so as not to propose them again from its next bucket.
+MEMO_PAIRS = 200_000
 #: Partners that a node proposes in the first round of the tree; each later round takes this many times more.
-FIRST_PARTNERS, MORE_PARTNERS = 4, 16
+FIRST_PARTNERS, MORE_PARTNERS = 2, 8
 
 
 @dataclass(frozen=True)
@@ -110,11 +112,22 @@ def node_id(hashes: np.ndarray) -> bytes:
 
 
 def octave(n: int) -> int:
-    return min(12, max(3, (n // 16).bit_length()))
+    """Binary logarithm of the number of groups for a set of size n: one to two groups a member, up to a bound."""
+    return min(12, max(3, n.bit_length()))
 
 
-def count_vector(hashes: np.ndarray, groups: int) -> np.ndarray:
-    return np.bincount((hashes & _U(groups - 1)).astype(np.int64), minlength=groups).astype("<i4")
+def count_vector(hashes: np.ndarray, groups: int) -> bytes:
+    """Group counts, in as few bytes each as the largest needs."""
+    counts = np.bincount((hashes & _U(groups - 1)).astype(np.int64), minlength=groups)
+    most = int(counts.max())
+    return counts.astype("u1" if most < 1 << 8 else "<u2" if most < 1 << 16 else "<u4").tobytes()
+
+
+def points_of(vectors: list[bytes], octave: int) -> np.ndarray:
+    """The group counts of sets of one octave, a row each."""
+    if all(len(v) == 1 << octave for v in vectors):
+        return np.frombuffer(b"".join(vectors), "u1").reshape(len(vectors), -1)
+    return np.stack([np.frombuffer(v, f"<u{len(v) >> octave}").astype("<u4") for v in vectors])
 
 
 def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
@@ -150,59 +163,55 @@ def _buckets(nodes: DataFrame, sim: Similarity) -> DataFrame:
     return materialize(kept.join(once, F.col("key") == F.col("key_")).select("key", "size", "node"), "buckets")
 
 
-def overlap(a: np.ndarray, b: np.ndarray) -> int:
-    if len(a) > len(b):
-        a, b = b, a
-    at = np.minimum(np.searchsorted(b, a), len(b) - 1)
-    return int(np.count_nonzero(b[at] == a))
-
-
 def _folded(points: np.ndarray, groups: int) -> np.ndarray:
     """Group counts over fewer groups."""
-    return points.reshape(len(points), -1, groups).sum(axis=1, dtype=np.int32)
+    if points.shape[1] == groups:
+        return points
+    return points.reshape(len(points), -1, groups).sum(axis=1, dtype=np.uint32)
 
 
-def verified(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
-    """Pairs (a, b) that link: first bounded by their count vectors, then counted on their sets."""
+def _possible(n: int, m: int, x: bytes, y: bytes, o: int, p: int, sim: Similarity) -> bool:
+    """Whether sets of sizes n and m with these count vectors may link."""
+    a, b = points_of([x], o), points_of([y], p)
+    groups = min(a.shape[1], b.shape[1])
+    return int(np.minimum(_folded(a, groups), _folded(b, groups)).sum(dtype=np.int64)) >= sim.least_overlap(n, m)
+
+
+def _both(pairs: DataFrame, sets: DataFrame, *cols: str) -> DataFrame:
+    """(a, b) and columns of both sets, named with _a and _b."""
+    left = sets.select(F.col("node").alias("a_"), *[F.col(c).alias(f"{c}_a") for c in cols])
+    right = sets.select(F.col("node").alias("b_"), *[F.col(c).alias(f"{c}_b") for c in cols])
+    joined = pairs.join(left, F.col("a") == F.col("a_")).join(right, F.col("b") == F.col("b_"))
+    return joined.select("a", "b", *[f"{c}_{side}" for c in cols for side in "ab"])
+
+
+def bounded(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Pairs (a, b) whose summed coordinate minima reach the overlap of a link."""
 
     def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            a, b, n, m, x, y = (c.to_pylist() for c in batch.columns)
-            ok = []
-            for i in range(len(a)):
-                p, q = np.frombuffer(x[i], "<i4"), np.frombuffer(y[i], "<i4")
-                groups = min(len(p), len(q))
-                if np.minimum(_folded(p[None], groups), _folded(q[None], groups)).sum() >= sim.least_overlap(n[i], m[i]):
-                    ok.append(i)
-            yield batch.select(["a", "b"]).take(pa.array(ok, pa.int64()))
-
-    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            a, b, x, y = (c.to_pylist() for c in batch.columns)
-            ok = []
-            for i in range(len(a)):
-                s, t = np.frombuffer(x[i], "<u8"), np.frombuffer(y[i], "<u8")
-                if sim.linked(len(s), len(t), overlap(s, t)):
-                    ok.append(i)
-            yield batch.select(["a", "b"]).take(pa.array(ok, pa.int64()))
+            rows = zip(*(c.to_pylist() for c in batch.columns[2:]))
+            yield batch.select(["a", "b"]).take(pa.array([i for i, r in enumerate(rows) if _possible(*r, sim)], pa.int64()))
+
+    return materialize(_both(pairs, sets, "n", "vec", "oct").mapInArrow(bound, "a binary, b binary"), "bounded")
 
-    def both(found: DataFrame, *cols: str) -> DataFrame:
-        left = sets.select(F.col("node").alias("a_"), *[F.col(c).alias(f"{c}_a") for c in cols])
-        right = sets.select(F.col("node").alias("b_"), *[F.col(c).alias(f"{c}_b") for c in cols])
-        joined = found.join(left, F.col("a") == F.col("a_")).join(right, F.col("b") == F.col("b_"))
-        return joined.select("a", "b", *[f"{c}_{side}" for c in cols for side in "ab"])
 
-    near = materialize(both(pairs, "n", "vec").mapInArrow(bound, "a binary, b binary"), "bounded")
-    return materialize(both(near, "hashes").mapInArrow(check, "a binary, b binary").distinct(), "links")
+def verified(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Pairs (a, b) that link, counted on their sets."""
+    shared = F.size(F.array_intersect("hashes_a", "hashes_b"))
+    counted = _both(pairs, sets, "n", "hashes").select("a", "b", "n_a", "n_b", shared.cast("long").alias("shared"))
+    linked = F.col("shared") * 100 >= (F.col("n_a") + F.col("n_b") - F.col("shared")) * sim.percent
+    return materialize(counted.where(linked).select("a", "b").distinct(), "links")
 
 
 class Page:
-    """A leaf page of the tree: points in rising order of node, under boxes of LEAF points each."""
+    """A leaf page of the tree: points of one octave in rising order of node, under boxes of LEAF points each."""
 
-    def __init__(self, nodes: list[bytes], labels: list[bytes], sizes: list[int], points: bytes):
+    def __init__(self, octave: int, rows: list[tuple]):
+        nodes, labels, sizes, vectors = zip(*rows)
         self.nodes, self.labels = np.array(nodes, object), np.array(labels, object)
         self.sizes = np.array(sizes, np.int64)
-        self.points = np.frombuffer(points, "<i4").reshape(len(nodes), -1)
+        self.points = points_of(vectors, octave)
         self.order = np.argsort(self.sizes, kind="stable")
 
     def at(self, groups: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -222,18 +231,14 @@ class Page:
         mine = _folded(self.points, groups)
         points, sizes, boxes, least = other.at(groups)
         here, there, more = [], [], False
-        if self is not other:  # the table level: is any link possible with the page's own box?
-            box = mine.max(axis=0)
-            if not (np.minimum(boxes, box).sum(axis=1) >= sim.least_overlap(int(self.sizes.min()), least)).any():
-                return here, there, more
         for i in range(len(self.nodes)):
             q, n = mine[i], int(self.sizes[i])
-            hit = np.flatnonzero(np.minimum(boxes, q).sum(axis=1) >= sim.least_overlap(n, least))
+            hit = np.flatnonzero(np.minimum(boxes, q).sum(axis=1, dtype=np.int64) >= sim.least_overlap(n, least))
             if not len(hit):
                 continue
             at = (hit[:, None] * LEAF + np.arange(LEAF)).ravel()
             at = at[at < len(points)]
-            sums = np.minimum(points[at], q).sum(axis=1)
+            sums = np.minimum(points[at], q).sum(axis=1, dtype=np.int64)
             ok = sums >= sim.least_overlap(n, sizes[at])
             at, sums = other.order[at[ok]], sums[ok]
             if self is other:
@@ -250,81 +255,103 @@ class Page:
 
 
 PAIRS = "a binary, b binary, more boolean"
+#: Where a point lies, and what it is.
+PLACE, POINT = ["key", "oct", "page"], ["node", "label", "n", "vec"]
 
 
 def _proposed(pairs: Iterator[tuple[Page, Page]], sim: Similarity, first: int, last: int) -> Iterator[pa.RecordBatch]:
-    a, b, more = [], [], False
+    more, seen = False, set()
 
-    def out() -> pa.RecordBatch:
-        cols = [pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array([False] * len(a), pa.bool_())]
-        return pa.RecordBatch.from_arrays(cols, names=["a", "b", "more"])
+    def out(a: list, b: list, flag: bool) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array([flag] * len(a), pa.bool_())], names=["a", "b", "more"])
 
     for x, y in pairs:
         here, there, beyond = x.surviving(y, sim, first, last)
         more |= beyond
-        a += x.nodes[here].tolist()
-        b += y.nodes[there].tolist()
-        if len(a) >= 20_000:
-            yield out()
-            a, b = [], []
+        fresh_pairs = [p for p in zip(x.nodes[here].tolist(), y.nodes[there].tolist()) if p not in seen]
+        if len(seen) + len(fresh_pairs) > MEMO_PAIRS:
+            seen.clear()
+        seen.update(fresh_pairs[:MEMO_PAIRS])
+        for at in range(0, len(fresh_pairs), 10_000):
+            yield out(*zip(*fresh_pairs[at : at + 10_000]), False)
     if more:
-        a, b = [*a, None], [*b, None]
-    yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array([x is None for x in a], pa.bool_())], names=["a", "b", "more"])
-
-
-def _pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (key, oct, page, node, label, n, vec), sorted by the first four, gathered to one row a page."""
-    schema = pa.schema([("key", pa.int64()), ("oct", pa.int32()), ("page", pa.int32()), ("nodes", pa.list_(pa.binary())), ("labels", pa.list_(pa.binary())), ("sizes", pa.list_(pa.int32())), ("points", pa.binary())])
-    now, held, done = None, [], []
+        yield out([None], [None], True)
 
-    def close() -> None:
-        if held:
-            nodes, labels, sizes, vectors = zip(*held)
-            done.append((*now, nodes, labels, sizes, b"".join(vectors)))
-            held.clear()
-
-    def out() -> pa.RecordBatch:
-        batch = pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*done), schema)] if done else [pa.array([], f.type) for f in schema], schema=schema)
-        done.clear()
-        return batch
 
+def _groups(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[tuple[tuple, list[tuple]]]:
+    """(first ``width`` columns, rest of the rows) of consecutive rows; of rows with one node one is kept."""
+    now, held = None, []
     for batch in batches:
         for row in zip(*(c.to_pylist() for c in batch.columns)):
-            if row[:3] != now:
-                close()
-                now = row[:3]
-                if len(done) >= 500:
-                    yield out()
-            if not held or held[-1][0] != row[3]:
-                held.append(row[3:])
-    close()
-    yield out()
+            if row[:width] != now:
+                if held:
+                    yield now, held
+                now, held = row[:width], []
+            if not held or held[-1][0] != row[width]:
+                held.append(row[width:])
+    if held:
+        yield now, held
+
+
+def _boxes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    schema = pa.schema([("key", pa.int64()), ("oct", pa.int32()), ("page", pa.int32()), ("least", pa.int64()), ("box", pa.binary())])
+    for at, rows in _groups(batches, 3):
+        page = Page(at[1], rows)
+        values = (*at, int(page.sizes.min()), page.points.max(axis=0).tobytes())
+        yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(values, schema)], schema=schema)
 
 
 def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int, last: int) -> DataFrame:
     """(a, b, more): surviving pairs of different classes in ``opened`` (key, size, node, label); one row of nulls with
     ``more`` from each task that has partners beyond number ``last``."""
-    points = sets.select(F.col("node").alias("m"), "n", "oct", "vec")
-    page = F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / PAGE)).cast("int")
-    rows = opened.join(points, F.col("node") == F.col("m")).select("key", "oct", page.alias("page"), "node", "label", F.col("n").cast("int").alias("n"), "vec")
-    dealt = rows.repartition("key", "oct", "page").sortWithinPartitions("key", "oct", "page", "node")
-    pages = materialize(dealt.mapInArrow(_pages, "key bigint, oct int, page int, nodes array<binary>, labels array<binary>, sizes array<int>, points binary"), "pages")
-    several = pages.groupBy("key").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select(F.col("key").alias("key_"))
-    parts = ["nodes", "labels", "sizes", "points"]
-    x = pages.join(several, F.col("key") == F.col("key_"), "left_semi").select("key", F.struct("oct", "page").alias("at"), "oct", *parts)
-    y = x.select(F.col("key").alias("key2"), F.col("at").alias("at2"), F.col("oct").alias("oct2"), *[F.col(c).alias(f"{c}2") for c in parts])
-    across = x.join(y, (F.col("key") == F.col("key2")) & (F.col("at") < F.col("at2")) & (F.col("oct2") - F.col("oct") <= sim.reach))
+    points = sets.select(F.col("node").alias("m"), F.col("n").cast("int").alias("n"), "oct", "vec")
+    page = F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / PAGE)).cast("int").alias("page")
+    rows = materialize(opened.join(points, F.col("node") == F.col("m")).select("key", "oct", page, *POINT), "points")
+
+    def dealt(df: DataFrame) -> DataFrame:
+        return df.select(*PLACE, *POINT).repartition(*PLACE).sortWithinPartitions(*PLACE, "node")
 
     def within(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        found = (Page(*row) for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns)))
-        return _proposed(((p, p) for p in found if len(p.nodes) > 1), sim, first, last)
+        pages = (Page(at[1], held) for at, held in _groups(batches, 3) if len(held) > 1)
+        return _proposed(((p, p) for p in pages), sim, first, last)
+
+    found = dealt(rows).mapInArrow(within, PAIRS)
+    # the table level of the tree: boxes of pages that share their key, and of them the pairs that may hold a link
+    at = F.struct("oct", "page")
+    spread = rows.groupBy("key").agg(F.min(at).alias("lo"), F.max(at).alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
+    several = materialize(rows.join(materialize(spread, "spread"), F.col("key") == F.col("key_"), "left_semi"), "several")
+    if several.isEmpty():
+        return materialize(found, "proposed")
+    boxes = materialize(dealt(several).mapInArrow(_boxes, "key bigint, oct int, page int, least bigint, box binary"), "boxes")
+    other = boxes.select(*[F.col(c).alias(f"{c}2") for c in boxes.columns])
+    before = (F.col("oct") < F.col("oct2")) | ((F.col("oct") == F.col("oct2")) & (F.col("page") < F.col("page2")))
+    meet = boxes.join(other, (F.col("key") == F.col("key2")) & before & (F.col("oct2") - F.col("oct") <= sim.reach))
+
+    def touching(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = zip(*(c.to_pylist() for c in batch.columns[5:]))
+            yield batch.select(range(5)).take(pa.array([i for i, r in enumerate(rows) if _possible(*r, sim)], pa.int64()))
+
+    where = [*PLACE, "oct2", "page2"]
+    near = materialize(meet.select(*where, "least", "least2", "box", "box2", F.col("oct").alias("o"), F.col("oct2").alias("p")).mapInArrow(touching, "key bigint, oct int, page int, oct2 int, page2 int"), "near")
+
+    def side(k: int, o: str, p: str) -> DataFrame:
+        mine = several.select(F.col("key").alias("k_"), F.col("oct").alias("o_"), F.col("page").alias("p_"), *POINT)
+        return near.join(mine, (F.col("key") == F.col("k_")) & (F.col(o) == F.col("o_")) & (F.col(p) == F.col("p_"))).select(*where, F.lit(k).alias("side"), *POINT)
 
     def between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = (row for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns)))
-        return _proposed(((Page(*r[:4]), Page(*r[4:])) for r in rows), sim, first, last)
+        def pairs() -> Iterator[tuple[Page, Page]]:
+            left = None
+            for place, held in _groups(batches, 6):
+                if place[5] == 0:
+                    left = place[:5], Page(place[1], held)
+                elif left and left[0] == place[:5]:
+                    yield left[1], Page(place[3], held)
+
+        return _proposed(pairs(), sim, first, last)
 
-    inside = pages.select(*parts).mapInArrow(within, PAIRS)
-    return materialize(inside.unionByName(across.select(*parts, *[f"{c}2" for c in parts]).mapInArrow(between, PAIRS)), "proposed")
+    met = side(0, "oct", "page").unionByName(side(1, "oct2", "page2")).repartition(*where).sortWithinPartitions(*where, "side", "node")
+    return materialize(found.unionByName(met.mapInArrow(between, PAIRS)), "proposed")
 
 
 def _opened(buckets: DataFrame, links: DataFrame) -> DataFrame:
@@ -340,7 +367,7 @@ def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame
     """Links (a, b) whose components are those of all links among nodes that share a bucket."""
     least = buckets.groupBy("key").agg(F.min("node").alias("b")).select(F.col("key").alias("key_"), "b")
     stars = buckets.join(materialize(least, "least"), F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
-    links = verified(stars, sets, sim)
+    links = verified(bounded(stars, sets, sim), sets, sim)
     first, last = 0, FIRST_PARTNERS
     while True:
         opened = _opened(buckets, links)
@@ -372,13 +399,13 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataF
                 rows = []
                 for node, s in zip(batch.column(0).slice(row, end - row).to_pylist(), shingle_sets(body, offsets, sim)):
                     if node != last:  # repeated rows arrive side by side
-                        rows.append((node, len(s), octave(len(s)), count_vector(s, 1 << octave(len(s))).tobytes(), s.astype("<u8").tobytes()))
+                        rows.append((node, len(s), octave(len(s)), count_vector(s, 1 << octave(len(s))), s.view(np.int64)))
                     last = node
-                kinds = [pa.binary(), pa.int64(), pa.int32(), pa.binary(), pa.binary()]
+                kinds = [pa.binary(), pa.int64(), pa.int32(), pa.binary(), pa.list_(pa.int64())]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)] if rows else [pa.array([], k) for k in kinds], names=names)
 
     wanted = with_keys(keyed(docs), small_side(placed, "3"), "inner").select("node", "body")
-    sets = materialize(wanted.mapInArrow(describe, "node binary, n bigint, oct int, vec binary, hashes binary"), "hashes")
+    sets = materialize(wanted.mapInArrow(describe, "node binary, n bigint, oct int, vec binary, hashes array<bigint>"), "hashes")
     links = all_links(buckets, sets, sim)
     label = connected_components(links, "classes").select(F.col("node").alias("m"), F.col("component").alias("label"))
     labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "least_id", F.coalesce("label", "node").alias("label"))

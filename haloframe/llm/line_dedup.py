@@ -4,9 +4,11 @@ A document is its sequence of non-blank lines. A run of them counts if it has ``
 in however few lines, or is the whole of a document with fewer lines than a window (equal to another such document).
 Every run of at most ``WINDOW`` lines that counts is a window, owned by its least line hash, so that a repeated window is
 sure to share an owner with its copy. Owners are counted across the corpus; windows whose owner occurs once are done.
-The rest are matched outwards from the owner on both sides, by a hash over all lines of the window, and joined to the
-first place of that hash. Matched windows that touch grow into runs, and every run that has an earlier place is deleted;
-the first place stays. Blank lines are kept.
+The rest reach out from the owner on both sides by all windows that it owns, and are joined to the first place of their
+lines, which a hash over the whole window stands for: one fingerprint has different surroundings in different documents,
+so that going out from the first place of the fingerprint alone would miss runs shared by later ones. Matched windows
+that touch grow into runs, and every run that has an earlier place is deleted; the first place stays. Blank lines are
+kept.
 
 First means by (doc_id, text hash, line number); it is found by a pre-aggregated minimum, so frequent lines meet as
 partial minima and not as rows of one task, and the join back is one that AQE splits.
@@ -85,6 +87,7 @@ def repeated_lines(docs: DataFrame, window: int = WINDOW, run_words: int = RUN_W
     owners = every.select("doc_id", "th", F.explode(F.array_distinct(F.transform("ws", lambda x: F.struct(x["f"].alias("f"), x["at"].alias("at"))))).alias("o"))
     often = owners.groupBy(F.col("o.f").alias("f")).count().where("count > 1").select(F.col("f").alias("f_"))
     found = every.select("doc_id", "th", F.explode("ws").alias("x")).select("doc_id", "th", "x.j", "x.k", "x.f", "x.w")
+    often = materialize(often, "often")  # a side of its own exchange, so that a join on a frequent owner can be split
     found = materialize(found.join(often, F.col("f") == F.col("f_"), "left_semi").select("doc_id", "th", "j", "k", "w"), "windows")
     place = F.struct("doc_id", "th", "j")
     first = found.groupBy("w").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("w").alias("w_"), "first")
