@@ -164,6 +164,8 @@ class Anchors:
         self.last = starts[np.append(at[1:], len(starts)) - 1] if len(at) else at
         self.doc = doc[at]
         self.gram = grams[own[at]].view(np.int64)
+        #: Where the owning gram starts.
+        self.at = own[at]
         #: Index of each text's first run, and one more for the end.
         self.of_doc = np.searchsorted(self.doc, np.arange(len(counts) + 1), "left")
 

@@ -1,12 +1,12 @@
 """Substring dedup on word windows behind a count-min prefilter.
 
 1. The first pass reads every text and lists the owning grams of its windows (see ``anchored``).
-2. A count-min sketch of ``DEPTH`` rows counts the grams. Its counters are rows of a table: Spark's partial aggregation
-   makes one sketch per partition, the final one merges them. The width follows the number of grams, and no sketch is
-   broadcast or sent to the driver, so the error stays the same at any size. A count is never too low.
+2. A count-min sketch counts the grams; every partition makes sketches, which are merged slice by slice (``anchored``).
+   A window's count is at most its gram's, and that at most the estimate, so no repeated window is lost. Counting grams
+   instead of windows keeps the sketch at seven in a hundred of the items.
 3. Documents with a gram estimated twice or more are read again; their suspected windows are hashed, equal runs of
-   windows collapse to one, and the windows of distinct runs under one gram are grouped exactly, by 64-bit hashes. A
-   window's count is at most its gram's, so none is lost.
+   windows collapse to one, and the windows of distinct runs under one gram are grouped exactly, by gram and a 64-bit
+   hash of the window.
 4. Every word under a window that occurs twice goes, all occurrences alike, judged on the input.
 
 Edge cases. Null and empty texts, and texts shorter than a window, lose nothing. Repeated rows count as two places, so
@@ -24,31 +24,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from haloframe.llm.anchored import KEYS, Windows, anchor_table, by_document, covered, examine, places, with_keys
+from haloframe.llm.anchored import KEYS, Windows, anchor_table, covered, examine, suspected_runs, with_keys
 from haloframe.llm.rolling import Spans
-from haloframe.llm.scratch import materialize
+from haloframe.llm.scratch import materialize, release
 
 WINDOW = Windows("words", length=35, gram=8)
-DEPTH = 2
-#: Counters per gram and row, rounded up to a power of two.
-LOAD = 32
-
-
-def cell(gram, row: int, bits: int):
-    """Counter of ``gram`` in a sketch row; the row is part of the counter's id."""
-    return F.shiftrightunsigned(F.xxhash64(gram, F.lit(row)), 64 - bits) * DEPTH + row
-
-
-def estimated_repeated(anchors: DataFrame) -> DataFrame:
-    """Places whose gram the merged sketch counts twice or more."""
-    total = anchors.agg(F.sum(F.size("grams"))).first()[0] or 1
-    bits = min(62, max(10, (LOAD * total - 1).bit_length()))
-    at = places(anchors)
-    counters = at.select(F.explode(F.array(*[cell(F.col("gram"), r, bits) for r in range(DEPTH)])).alias("cell")).groupBy("cell").count()
-    heavy = counters.where("count > 1").select("cell")
-    for r in range(DEPTH):
-        at = at.join(heavy, cell(at["gram"], r, bits) == heavy["cell"], "left_semi")
-    return at
 
 
 def _plain(text: bytes) -> tuple:
@@ -61,48 +41,46 @@ def _schema(keep_text: bool) -> pa.Schema:
 
 
 def flag_windows(distinct: DataFrame) -> DataFrame:
-    """(run_hash_, js): the windows of each distinct run that occur twice or more in all.
+    """(gram_, run_hash_, js): the windows of each distinct run that occur twice or more in all.
 
-    ``distinct`` has run_hash, n (how often the run occurs) and windows (their 64-bit hashes, back to back). Equal
-    windows meet in a pre-aggregated count, never as rows of one task.
+    ``distinct`` has gram, run_hash, n (how often the run occurs) and windows (their 64-bit hashes, back to back). Equal
+    windows meet in a pre-aggregated count by gram and hash, never as rows of one task.
     """
+    names = ["gram", "w", "run_hash", "j", "weight"]
 
     def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sizes = np.array([len(w) // 8 for w in batch.column(2).to_pylist()], np.int64)
-            hashes = np.frombuffer(b"".join(batch.column(2).to_pylist()), "<i8")
+            windows = batch.column(3).to_pylist()
+            sizes = np.array([len(w) // 8 for w in windows], np.int64)
+            hashes = np.frombuffer(b"".join(windows), "<i8")
             owner = np.repeat(np.arange(len(sizes)), sizes)
             first = np.cumsum(sizes) - sizes
-            weight = np.minimum(batch.column(1).to_numpy(zero_copy_only=False), 2)
-            cols = [hashes, batch.column(0).to_numpy(zero_copy_only=False)[owner], (np.arange(len(owner)) - first[owner]).astype(np.int32), weight[owner].astype(np.int32)]
-            yield pa.RecordBatch.from_arrays(list(map(pa.array, cols)), names=["w", "run_hash", "j", "weight"])
+            gram, run, n = (c.to_numpy(zero_copy_only=False) for c in batch.columns[:3])
+            cols = [gram[owner], hashes, run[owner], (np.arange(len(owner)) - first[owner]).astype(np.int32), np.minimum(n, 2)[owner].astype(np.int32)]
+            yield pa.RecordBatch.from_arrays(list(map(pa.array, cols)), names=names)
 
-    windows = distinct.select("run_hash", "n", "windows").mapInArrow(expand, "w bigint, run_hash bigint, j int, weight int")
-    counts = windows.groupBy("w").agg(F.sum("weight").alias("total")).where("total > 1").select(F.col("w").alias("w_"))
-    flagged = windows.join(counts, F.col("w") == F.col("w_"), "left_semi")
-    return flagged.groupBy("run_hash").agg(F.collect_list("j").alias("js")).withColumnRenamed("run_hash", "run_hash_")
+    windows = distinct.select("gram", "run_hash", "n", "windows").mapInArrow(expand, "gram bigint, w bigint, run_hash bigint, j int, weight int")
+    counts = windows.groupBy("gram", "w").agg(F.sum("weight").alias("total")).where("total > 1").select(F.col("gram").alias("g"), F.col("w").alias("w_"))
+    flagged = windows.join(materialize(counts, "repeated"), (F.col("gram") == F.col("g")) & (F.col("w") == F.col("w_")), "left_semi")
+    return flagged.groupBy(F.col("gram").alias("gram_"), F.col("run_hash").alias("run_hash_")).agg(F.collect_list("j").alias("js"))
 
 
 def repeated_starts(examined: DataFrame) -> DataFrame:
     """(doc_id_, th_, starts): word numbers at which a repeated window starts, per document."""
     runs = examined.where(F.col("body").isNotNull()).select(*KEYS, F.explode("runs").alias("r")).select(*KEYS, "r.*")
-    firsts = [F.first(c).alias(c) for c in ("gram", "windows")]
-    distinct = materialize(runs.groupBy("run_hash").agg(F.count(F.lit(1)).alias("n"), *firsts), "runs")
-    owners = distinct.groupBy("gram").agg(F.count(F.lit(1)).alias("k")).select(F.col("gram").alias("gram_"), "k")
-    shared = distinct.join(owners.where("k > 1"), F.col("gram") == F.col("gram_"), "left_semi")
-    # alone under its gram, a run repeats as a whole or not at all
-    sized = distinct.where("n > 1").select("run_hash", "gram", (F.length("windows") / 8 - 1).cast("int").alias("last"))
-    alone = sized.join(owners.where("k = 1"), F.col("gram") == F.col("gram_"), "left_semi")
-    whole = alone.select(F.col("run_hash").alias("run_hash_"), F.sequence(F.lit(0), "last").alias("js"))
-    flagged = flag_windows(shared).unionByName(whole)
-    hit = runs.select(*KEYS, "run_hash", "first").join(flagged, F.col("run_hash") == F.col("run_hash_"))
+    distinct = materialize(runs.groupBy("gram", "run_hash").agg(F.count(F.lit(1)).alias("n"), F.first("windows").alias("windows")), "runs")
+    owners = materialize(distinct.groupBy("gram").agg(F.count(F.lit(1)).alias("k"), F.max("n").alias("most")).where("k > 1 or most > 1").select(F.col("gram").alias("gram_")), "owners")
+    shared = distinct.join(owners, F.col("gram") == F.col("gram_"), "left_semi")
+    flagged = flag_windows(shared)
+    same = (F.col("gram") == F.col("gram_")) & (F.col("run_hash") == F.col("run_hash_"))
+    hit = runs.select(*KEYS, "gram", "run_hash", "first").join(flagged, same)
     starts = F.flatten(F.collect_list(F.transform("js", lambda j: j + F.col("first"))))
     return hit.groupBy(*KEYS).agg(starts.alias("starts")).select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_"), "starts")
 
 
 def dedup_substrings(docs: DataFrame, windows: Windows = WINDOW, keep_text: bool = False) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_sha256) of ``docs`` (doc_id, text), and kept_text if asked for."""
-    suspects = materialize(by_document(estimated_repeated(anchor_table(docs, windows))), "suspects")
+    suspects = suspected_runs(anchor_table(docs, windows))
     length, schema = windows.length, _schema(keep_text)
 
     def detail(values, of_doc, anchors, run) -> dict:

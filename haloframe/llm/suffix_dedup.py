@@ -1,13 +1,16 @@
 """Removal of every byte under a 400-byte string that starts elsewhere too, by suffix sorting of what may repeat.
 
-1. Every text is read once; the owning grams of its 400-byte windows (see ``anchored``) are counted across the corpus.
-2. Texts with a gram that occurs twice are read again. Each suspected run of windows is cut out with its context of
-   less than 750 bytes; equal contexts under one gram collapse to one.
+1. Every text is read once; the owning grams of its 400-byte windows are counted across the corpus by a count-min
+   sketch (see ``anchored``), which never counts too low.
+2. Texts with a gram that may occur twice are read again. Each suspected run of windows is cut out with its context of
+   less than 750 bytes; equal contexts under one gram collapse to one that counts as often.
 3. The distinct contexts of a gram meet in one task. They are parsed into phrases at local minima of small grams, which
    equal windows share, and the string of phrases is suffix-sorted by linear grouping (``suffix_array``). Two windows
    are equal if their phrases lie in one class of suffixes with as many phrases in common, and the bytes before the
-   first and after the last phrase boundary agree. A gram whose contexts exceed ``GROUP_BYTES`` is spread by hashes of
-   single windows instead, with the same result, so no task ever holds an unbounded group.
+   first and after the last phrase boundary agree. Every equality of windows comes from the sort.
+   A gram whose contexts exceed ``GROUP_BYTES`` is dealt anew: its windows are parted by where in them the gram lies,
+   and each part goes by the bytes that all its windows have in common, as a gram of its own. Parts grow narrower until
+   each is small enough, in the end a single place, so no task ever holds an unbounded group.
 4. The flagged starts go back to their documents, which are cut.
 
 Edge cases. Null and empty texts, and texts under 400 bytes, lose nothing. Repeated rows count as two places each.
@@ -25,19 +28,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from haloframe.llm.anchored import KEYS, Windows, anchor_table, by_document, examine, places, with_keys
+from haloframe.llm.anchored import KEYS, Windows, anchor_table, examine, suspected_runs, with_keys
 from haloframe.llm.rolling import BYTE_VALUES, Spans, mix64, window_minima
-from haloframe.llm.scratch import materialize
-from haloframe.llm.substring_dedup import flag_windows
+from haloframe.llm.scratch import materialize, release
 from haloframe.llm.suffix_array import common_prefixes, suffix_array
 
 WINDOW = Windows("bytes", length=400, gram=50)
-#: Contexts under one gram that one task may sort; larger groups are spread by single windows.
-GROUP_BYTES = 16 << 20
+#: Contexts under one gram that one task may sort; larger groups are dealt anew, in parts of so many places of the gram.
+GROUP_BYTES = 4 << 20
+PARTS = (44, 1)
 #: Contexts sorted together (whole groups).
 BATCH_BYTES = 2 << 20
 #: Phrases end at the least gram of PHRASE_GRAM bytes among PHRASE_SPAN neighbours.
-PHRASE_GRAM, PHRASE_SPAN = 4, 16
+PHRASE_GRAM, PHRASE_SPAN = 4, 64
 
 _U = np.uint64
 
@@ -117,30 +120,49 @@ def _sort_contexts(length: int):
     return run
 
 
-def flagged_contexts(distinct: DataFrame, length: int, group_bytes: int = GROUP_BYTES) -> DataFrame:
-    """(gram, ch, starts, ends): repeated windows of each distinct context, as inclusive ranges of starts."""
-    ddl = "gram bigint, ch bigint, starts array<int>, ends array<int>"
-    alone = distinct.select("gram", "ch", "n", F.length("ctx").alias("size"))
-    groups = alone.groupBy("gram").agg(F.count(F.lit(1)).alias("k"), F.sum("size").alias("bytes"), F.max("n").alias("n"))
-    groups = groups.select(F.col("gram").alias("gram_"), "k", "bytes")
-    # a context without another under its gram: every window repeats if the context does
-    single = groups.where("k = 1").select("gram_")
-    sure = alone.join(single, F.col("gram") == F.col("gram_"), "left_semi").where("n > 1")
-    out = sure.select("gram", "ch", F.array(F.lit(0)).alias("starts"), F.array((F.col("size") - length).cast("int")).alias("ends"))
-    shared = distinct.join(groups.where(f"k > 1 and bytes <= {group_bytes}").select("gram_"), F.col("gram") == F.col("gram_"), "left_semi")
-    dealt = shared.select("gram", "ch", "n", "ctx").repartition("gram").sortWithinPartitions("gram")
-    out = out.unionByName(dealt.mapInArrow(_sort_contexts(length), ddl))
-    large = groups.where(f"k > 1 and bytes > {group_bytes}").select("gram_")
-
-    def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _parted(length: int, gram_size: int, places: int):
+    """Contexts cut into parts: windows in which the gram lies at places [c, c + 1) * ``places``, for every c."""
+    names = ["gram", "ch", "n", "part", "shift", "pos", "ctx"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            windows = [Spans(BYTE_VALUES[np.frombuffer(c, np.uint8)]).fixed(length).astype("<u8").tobytes() for c in batch.column(4).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(windows, pa.binary())], names=["run_hash", "gram", "ch", "n", "windows"])
+            out = []
+            for gram, ch, n, pos, ctx in zip(*(c.to_pylist() for c in batch.columns)):
+                hashes = Spans(BYTE_VALUES[np.frombuffer(ctx, np.uint8)])
+                last = len(ctx) - length  # windows start at 0 to last, the gram lies at pos - start in them
+                for c in range(max(0, pos - last) // places, pos // places + 1):
+                    lo, hi = max(0, pos - (c + 1) * places + 1), min(last, pos - c * places)
+                    left, right = pos - c * places, pos - (c + 1) * places + 1 + length  # in all windows of the part
+                    a, b = max(left, 0), min(max(right, pos + gram_size), len(ctx))
+                    key = mix64(hashes.hash(np.array([a]), np.array([b])) + _U(gram % (1 << 64)) * _U(3) + _U(c))
+                    out.append((gram, ch, n, int(key.view(np.int64)[0]), lo, pos - lo, ctx[lo : hi + length]))
+            kinds = [pa.int64()] * 4 + [pa.int32()] * 2 + [pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)] if out else [pa.array([], k) for k in kinds], names=names)
 
-    hot = distinct.join(large, F.col("gram") == F.col("gram_"), "left_semi").select(F.xxhash64("gram", "ch").alias("run_hash"), "gram", "ch", "n", "ctx")
-    runs = hot.mapInArrow(hashed, "run_hash bigint, gram bigint, ch bigint, n bigint, windows binary")
-    spread = runs.join(flag_windows(runs), F.col("run_hash") == F.col("run_hash_"))
-    return out.unionByName(spread.select("gram", "ch", F.col("js").alias("starts"), F.col("js").alias("ends")))
+    return run
+
+
+def flagged_contexts(distinct: DataFrame, windows: Windows, group_bytes: int = GROUP_BYTES, parts: tuple[int, ...] = PARTS) -> DataFrame:
+    """(gram, ch, starts, ends): repeated windows of each distinct context (gram, ch, n, pos, ctx), as inclusive ranges."""
+    ddl = "gram bigint, ch bigint, starts array<int>, ends array<int>"
+    groups = distinct.groupBy("gram").agg(F.sum("n").alias("places"), F.sum(F.length("ctx")).alias("bytes")).where("places > 1")
+    groups = materialize(groups.select(F.col("gram").alias("gram_"), "bytes"), "groups")
+    small = groups.where(f"bytes <= {group_bytes}") if parts else groups
+    sized = distinct.join(small.select("gram_"), F.col("gram") == F.col("gram_"), "left_semi")
+    dealt = sized.select("gram", "ch", "n", "ctx").repartition("gram").sortWithinPartitions("gram")
+    out = dealt.mapInArrow(_sort_contexts(windows.length), ddl)
+    large = groups.where(f"bytes > {group_bytes}")
+    if not parts or large.isEmpty():
+        return out
+    cut = distinct.join(large, F.col("gram") == F.col("gram_"), "left_semi").select("gram", "ch", "n", "pos", "ctx")
+    cut = cut.mapInArrow(_parted(windows.length, windows.gram, parts[0]), "gram bigint, ch bigint, n bigint, part bigint, shift int, pos int, ctx binary")
+    cut = materialize(cut.withColumn("part_ch", F.xxhash64("ctx")), "parts")
+    inner = cut.groupBy(F.col("part").alias("gram"), F.col("part_ch").alias("ch")).agg(F.sum("n").alias("n"), F.first("pos").alias("pos"), F.first("ctx").alias("ctx"))
+    found = flagged_contexts(materialize(inner, "contexts"), windows, group_bytes, parts[1:])
+    found = found.select(F.col("gram").alias("g"), F.col("ch").alias("c"), "starts", "ends")
+    back = cut.select("gram", "ch", "part", "part_ch", "shift").join(found, (F.col("part") == F.col("g")) & (F.col("part_ch") == F.col("c")))
+    moved = [F.transform(x, lambda v: v + F.col("shift")).alias(x) for x in ("starts", "ends")]
+    return out.unionByName(back.select("gram", "ch", *moved))
 
 
 def _plain(text: bytes) -> tuple:
@@ -151,31 +173,29 @@ def remove_repeats(docs: DataFrame, windows: Windows = WINDOW, keep_text: bool =
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of ``docs`` (doc_id, text), and kept_text if asked for."""
     length = windows.length
     schema = pa.schema([("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())] + [("kept_text", pa.binary())] * keep_text)
-    at = places(anchor_table(docs, windows))
-    often = at.groupBy("gram").count().where("count > 1").select(F.col("gram").alias("gram_"))
-    suspects = materialize(by_document(at.join(often, F.col("gram") == F.col("gram_"), "left_semi")), "suspects")
+    suspects = suspected_runs(anchor_table(docs, windows))
 
     def detail(values, of_doc, anchors, run) -> dict:
         first, last = int(anchors.first[run]), int(anchors.last[run])
-        return {"gram": int(anchors.gram[run]), "first": first - int(of_doc[anchors.doc[run]]), "size": last - first + length}
+        return {"gram": int(anchors.gram[run]), "first": first - int(of_doc[anchors.doc[run]]), "size": last - first + length, "pos": int(anchors.at[run]) - first}
 
-    kind = pa.struct([("gram", pa.int64()), ("first", pa.int32()), ("size", pa.int32())])
+    kind = pa.struct([("gram", pa.int64()), ("first", pa.int32()), ("size", pa.int32()), ("pos", pa.int32())])
     examined = examine(docs, suspects, windows, lambda t: (*_plain(t), t)[: 4 + keep_text], schema, detail, kind)
     open_ = examined.where(F.col("body").isNotNull())
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["doc_id", "th", "gram", "first", "ctx"]
+        names = ["doc_id", "th", "gram", "first", "pos", "ctx"]
         for batch in batches:
             for i in range(batch.num_rows):
                 doc_id, th, body, runs = (c[i].as_py() for c in batch.columns)
                 n = len(runs)
-                cols = [pa.array([doc_id] * n, pa.int64()), pa.array([th] * n, pa.int64()), pa.array([r["gram"] for r in runs], pa.int64()), pa.array([r["first"] for r in runs], pa.int32()), pa.array([body[r["first"] : r["first"] + r["size"]] for r in runs], pa.binary())]
+                cols = [pa.array([doc_id] * n, pa.int64()), pa.array([th] * n, pa.int64()), pa.array([r["gram"] for r in runs], pa.int64()), pa.array([r["first"] for r in runs], pa.int32()), pa.array([r["pos"] for r in runs], pa.int32()), pa.array([body[r["first"] : r["first"] + r["size"]] for r in runs], pa.binary())]
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    ctx = open_.select(*KEYS, "body", "runs").mapInArrow(contexts, "doc_id bigint, th bigint, gram bigint, first int, ctx binary").withColumn("ch", F.xxhash64("ctx"))
-    distinct = materialize(ctx.groupBy("gram", "ch").agg(F.count(F.lit(1)).alias("n"), F.first("ctx").alias("ctx")), "contexts")
-    flagged = flagged_contexts(distinct, length, group_bytes).select(F.col("gram").alias("gram_"), F.col("ch").alias("ch_"), "starts", "ends")
-    hit = ctx.drop("ctx").join(flagged, (F.col("gram") == F.col("gram_")) & (F.col("ch") == F.col("ch_")))
+    ctx = open_.select(*KEYS, "body", "runs").mapInArrow(contexts, "doc_id bigint, th bigint, gram bigint, first int, pos int, ctx binary").withColumn("ch", F.xxhash64("ctx"))
+    distinct = materialize(ctx.groupBy("gram", "ch").agg(F.count(F.lit(1)).alias("n"), F.first("pos").alias("pos"), F.first("ctx").alias("ctx")), "contexts")
+    flagged = flagged_contexts(distinct, windows, group_bytes).select(F.col("gram").alias("gram_"), F.col("ch").alias("ch_"), "starts", "ends")
+    hit = ctx.drop("ctx", "pos").join(flagged, (F.col("gram") == F.col("gram_")) & (F.col("ch") == F.col("ch_")))
     shift = lambda c: F.flatten(F.collect_list(F.transform(c, lambda x: x + F.col("first"))))
     per_doc = hit.groupBy(*KEYS).agg(shift("starts").alias("starts"), shift("ends").alias("ends"))
     per_doc = per_doc.select(F.col("doc_id").alias("doc_id_"), F.col("th").alias("th_"), "starts", "ends")
