@@ -69,9 +69,12 @@ def repeated_starts(examined: DataFrame) -> DataFrame:
     """(doc_id_, th_, starts): word numbers at which a repeated window starts, per document."""
     runs = examined.where(F.col("body").isNotNull()).select(*KEYS, F.explode("runs").alias("r")).select(*KEYS, "r.*")
     distinct = materialize(runs.groupBy("gram", "run_hash").agg(F.count(F.lit(1)).alias("n"), F.first("windows").alias("windows")), "runs")
-    owners = materialize(distinct.groupBy("gram").agg(F.count(F.lit(1)).alias("k"), F.max("n").alias("most")).where("k > 1 or most > 1").select(F.col("gram").alias("gram_")), "owners")
-    shared = distinct.join(owners, F.col("gram") == F.col("gram_"), "left_semi")
-    flagged = flag_windows(shared)
+    owners = materialize(distinct.groupBy("gram").agg(F.count(F.lit(1)).alias("k")).select(F.col("gram").alias("gram_"), "k"), "owners")
+    shared = distinct.join(owners.where("k > 1"), F.col("gram") == F.col("gram_"), "left_semi")
+    # a run alone under its gram shares windows with its equals only, so its own count is that of all its windows
+    alone = distinct.where("n > 1").join(owners.where("k = 1"), F.col("gram") == F.col("gram_"), "left_semi")
+    whole = F.sequence(F.lit(0), (F.length("windows") / 8 - 1).cast("int")).alias("js")
+    flagged = flag_windows(shared).unionByName(alone.select(F.col("gram").alias("gram_"), F.col("run_hash").alias("run_hash_"), whole))
     same = (F.col("gram") == F.col("gram_")) & (F.col("run_hash") == F.col("run_hash_"))
     hit = runs.select(*KEYS, "gram", "run_hash", "first").join(flagged, same)
     starts = F.flatten(F.collect_list(F.transform("js", lambda j: j + F.col("first"))))
