@@ -28,7 +28,7 @@ from haloframe.llm.scratch import materialize, release
 
 KEYS = ("doc_id", "th")
 #: Rows of the sketch, counters of one slice (binary logarithm), and counters per gram and row.
-DEPTH, SLICE, LOAD = 2, 20, 8
+DEPTH, SLICE, LOAD = 2, 22, 32
 #: Grams from which a chunk of documents is closed.
 CHUNK_GRAMS = 1 << 18
 

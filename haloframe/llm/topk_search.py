@@ -7,10 +7,14 @@ product of the query's length and the bucket's longest, says how to prune: a hig
 vector's share of the query's largest coordinate must lie in the interval that the cosine allows), a low one for
 lengths (the bucket is sorted, so a prefix remains). Survivors' products are verified in whole numbers.
 
-Queries and buckets meet in blocks of bounded size; what travels back is at most k rows a query and bucket.
+Queries are ranked by the length that a candidate needs to reach their score and cut into blocks, so that the queries of
+a block visit much the same buckets. Which buckets a block visits follows from the block's least need and the buckets'
+longest vectors, a table of numbers; vectors travel only to the pairs of block and bucket in it. What travels back is at
+most k rows a query and bucket.
 
 Edge cases. Vectors that are null or hold null or non-finite components take no part. A query's own vec_id is left
-out. Ties go to the smaller vec_id. Shorter vectors count as padded by zeros. Fewer than k candidates: all. Repeated
+out. Ties go to the smaller vec_id. Components beyond a long count as the nearest long, and products beyond a long as the
+nearest one too; they rank by these scores. Shorter vectors count as padded by zeros. Fewer than k candidates: all. Repeated
 rows of a vec_id are answers of their own; repeated queries are answered once. Empty tables give empty results.
 """
 
@@ -25,14 +29,14 @@ from haloframe.llm.scratch import materialize
 
 #: Candidates of one bucket.
 BUCKET = 4096
-#: Ranks over which queries of one block spread.
-QUERY_SPAN = 20 * 4096
+#: Queries of one block.
+QUERY_BLOCK = 4096
 #: Local threshold from which coordinates prune better than lengths.
 COORDINATE_FROM = 0.6
 #: Queries multiplied at a time.
 STRIP = 256
 
-_FLOAT_SAFE = 1 << 22
+_MOST = (1 << 63) - 1
 
 
 def integer_components(embedding: Column, scale: int = 64) -> Column:
@@ -44,14 +48,13 @@ def usable(embedding: Column) -> Column:
     return embedding.isNotNull() & ~F.coalesce(bad, F.lit(False))
 
 
-def ranked_by_length(vectors: DataFrame) -> DataFrame:
-    """(vec_id, v, norm2, rank): ranks 0, 1, ... by falling length, from one range exchange and its partition counts."""
-    dealt = vectors.repartitionByRange(F.col("norm2").desc(), F.col("vec_id")).sortWithinPartitions(F.col("norm2").desc(), "vec_id")
-    dealt = dealt.select("vec_id", "v", "norm2", F.monotonically_increasing_id().alias("at"))
-    dealt = materialize(dealt.select("vec_id", "v", "norm2", F.shiftright("at", 33).alias("part"), F.col("at").bitwiseAND((1 << 33) - 1).alias("pos")), "ranked")
+def ranked(rows: DataFrame, order: list[Column], label: str) -> DataFrame:
+    """``rows`` with ``rank``, 0, 1, ... in this order, from one range exchange and its partitions' counts."""
+    dealt = rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("at", F.monotonically_increasing_id())
+    dealt = materialize(dealt.select(*rows.columns, F.shiftright("at", 33).alias("part"), F.col("at").bitwiseAND((1 << 33) - 1).alias("pos")), label)
     upto = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     sizes = dealt.groupBy("part").count().select(F.col("part").alias("p"), F.coalesce(F.sum("count").over(upto), F.lit(0)).alias("base"))
-    return dealt.join(sizes, F.col("part") == F.col("p")).select("vec_id", "v", "norm2", (F.col("base") + F.col("pos")).alias("rank"))
+    return dealt.join(sizes, F.col("part") == F.col("p")).select(*rows.columns, (F.col("base") + F.col("pos")).alias("rank"))
 
 
 def _matrix(column: pa.ChunkedArray) -> np.ndarray:
@@ -67,9 +70,15 @@ def _products(q: np.ndarray, p: np.ndarray) -> np.ndarray:
     """Exact inner products: in floating point where every sum stays below 2**53, else in whole numbers."""
     width = min(q.shape[1], p.shape[1])
     q, p = q[:, :width], p[:, :width]
-    if width and max(np.abs(q).max(), np.abs(p).max()) * np.sqrt(width) < _FLOAT_SAFE * 8:
+    if not width or not len(q) or not len(p):
+        return np.zeros((len(q), len(p)), np.int64)
+    a, b = (float(np.abs(x.astype(np.float64)).max()) for x in (q, p))
+    if a * b * width < 1 << 53:
         return (q.astype(np.float64) @ p.astype(np.float64).T).astype(np.int64)
-    return q @ p.T
+    if a * b * width < 1 << 62:
+        return q @ p.T
+    exact = q.astype(object) @ p.astype(object).T
+    return np.clip(exact, -_MOST, _MOST).astype(np.int64)
 
 
 def search_bucket(q: np.ndarray, floor: np.ndarray, own: np.ndarray, p: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -147,26 +156,33 @@ def top_k(vectors: DataFrame, queries: Column, k: int = 20, bucket: int = BUCKET
     ``v`` is an array of whole numbers.
     """
     norm2 = F.aggregate("v", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
-    base = materialize(ranked_by_length(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "v", norm2.alias("norm2"))), "vectors")
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "v", norm2.alias("norm2"))
+    base = materialize(ranked(rows, [F.col("norm2").desc(), F.col("vec_id")], "ranked"), "vectors")
     base = base.withColumn("bucket", F.expr(f"rank div {bucket}"))
     asked = base.where(queries).groupBy("vec_id").agg(F.max_by("v", "rank").alias("v"), F.max("norm2").alias("norm2"), F.max("rank").alias("rank"))
-    asked = asked.select(F.col("vec_id").alias("query_id"), "v", "norm2", F.expr(f"rank div {QUERY_SPAN}").alias("block"))
-    spread = base.agg(F.max("rank").alias("r"))
-    last = spread.first()[0]
-    n_buckets, n_blocks = (0, 0) if last is None else (last // bucket + 1, last // QUERY_SPAN + 1)
-    blocks = F.sequence(F.lit(0).cast("long"), F.lit(max(n_blocks - 1, 0)).cast("long"))
-    candidates = base.select("vec_id", "v", "bucket", F.explode(blocks).alias("block"))
+    asked = materialize(asked.select(F.col("vec_id").alias("query_id"), "v", "norm2", F.expr(f"rank div {20 * QUERY_BLOCK}").alias("block")), "asked")
     best = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
-    first = asked.select("query_id", "v", F.lit(None).cast("long").alias("floor"), "block", F.lit(0).cast("long").alias("bucket"))
-    seeds = _search(first, candidates.where("bucket = 0"), k).withColumn("n", F.row_number().over(best)).where(F.col("n") == k)
+
+    def search(queries: DataFrame, pairs: DataFrame) -> DataFrame:
+        to = pairs.select(F.col("block").alias("k"), F.col("bucket").alias("b"))
+        left = queries.join(to, F.col("block") == F.col("k")).select("query_id", "v", "floor", "block", F.col("b").alias("bucket"))
+        right = base.join(to, F.col("bucket") == F.col("b")).select("vec_id", "v", F.col("k").alias("block"), "bucket")
+        return _search(left, right, k)
+
+    first = asked.select("query_id", "v", F.lit(None).cast("long").alias("floor"), "block")
+    started = materialize(asked.select("block", F.lit(0).cast("long").alias("bucket")).distinct(), "started")
+    seeds = search(first, started).withColumn("n", F.row_number().over(best)).where(F.col("n") == k)
     floors = seeds.select(F.col("query_id").alias("q"), F.col("score").alias("floor"))
-    ready = materialize(asked.join(floors, F.col("query_id") == F.col("q"), "left").select("query_id", "v", "norm2", "block", "floor"), "queries")
-    tops = base.groupBy("bucket").agg(F.max("norm2").alias("top2")).select(F.col("bucket").alias("b"), "top2")
-    to_visit = F.sequence(F.lit(0).cast("long"), F.lit(max(n_buckets - 1, 0)).cast("long"))
-    visits = ready.withColumn("bucket", F.explode(to_visit)).join(tops, F.col("bucket") == F.col("b"))
-    reach = F.sqrt(F.col("norm2")) * F.sqrt(F.col("top2")) * F.lit(1 + 1e-9)
-    visits = visits.where(F.col("floor").isNull() | (reach >= F.col("floor"))).select("query_id", "v", "floor", "block", "bucket")
-    found = _search(visits, candidates, k)
+    # the length that a candidate needs; none where fewer than k answers are known or the score is not positive
+    need = F.when(F.col("floor") > 0, F.col("floor") / F.sqrt("norm2")).otherwise(F.lit(0.0)).alias("need")
+    ready = asked.join(floors, F.col("query_id") == F.col("q"), "left").select("query_id", "v", "floor", need)
+    ready = ranked(ready, [F.col("need"), F.col("query_id")], "needs").withColumn("block", F.expr(f"rank div {QUERY_BLOCK}"))
+    ready = materialize(ready.select("query_id", "v", "floor", "need", "block"), "queries")
+    tops = materialize(base.groupBy("bucket").agg(F.sqrt(F.max("norm2")).alias("top")), "tops")
+    last = F.lit(tops.agg(F.max("bucket")).first()[0] or 0).cast("long")
+    blocks = ready.groupBy("block").agg(F.min("need").alias("least")).withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), last)))
+    visited = blocks.join(tops, F.col("b") == F.col("bucket")).where(F.col("top") * F.lit(1 + 1e-9) >= F.col("least"))
+    found = search(ready, materialize(visited.select("block", "bucket"), "visits"))
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 

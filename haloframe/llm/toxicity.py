@@ -4,9 +4,9 @@ A sentence is toxic with probability sigmoid(bias + weights of its words); a doc
 is: P = 1 - prod(1 - p_s). Only documents carry labels; the gradient of the document's likelihood shares the blame
 among its sentences. Scoring reads whole texts and can name the offending sentences.
 
-The model is fitted on the driver on at most ``PER_CLASS`` labelled documents of each class (those of least hash) and
-at most ``SAMPLE_CHARS`` characters of each, whatever the size of the corpus; classes are weighted back to their true
-shares. Documents whose crc32(doc_id) mod 4 is 2 are held out and never seen in training.
+The model is fitted on the driver on a bounded sample of the labelled documents, whatever the size of the corpus: of each
+class at most ``PER_CLASS`` whole texts, those of least hash, as long as they come to ``CLASS_CHARS`` characters together
+(a text that would exceed the rest is passed over). Classes are weighted back to their true shares. Documents whose crc32(doc_id) mod 4 is 2 are held out and never seen in training.
 
 Edge cases. Null and empty texts have no sentence: score 0. Conflicting labels of one doc_id: the larger one counts;
 null labels are ignored. Different texts of one doc_id: the model is fitted on the one of least hash. Without a labelled document of each class the score is 0 everywhere. Repeated rows get equal
@@ -29,10 +29,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from haloframe.llm.scratch import materialize, release
+
 #: Bound of the training sample, per class.
 PER_CLASS = 4000
-#: Longer training texts are cut; scoring never is.
-SAMPLE_CHARS = 20_000
+#: Bound of the sampled texts of a class together, in characters; texts are taken whole or not at all.
+CLASS_CHARS = 32_000_000
 #: Besides itself, a word stands for its beginnings of these lengths (marked by a hyphen), which inflected forms share.
 BEGINNINGS = (4, 5, 6)
 #: Words whose weight one worker remembers.
@@ -173,7 +175,7 @@ def distinct_texts(rows: list) -> list:
     return out
 
 
-def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, class_chars: int = CLASS_CHARS) -> Model:
     """Train on a bounded sample of the labelled documents that are not held out."""
     usable = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     usable = usable.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
@@ -183,8 +185,16 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Model
     sample = picked[0].unionByName(picked[1]).select(F.col("doc_id").alias("id_"), "toxic")
     rows = docs.join(F.broadcast(sample), docs["doc_id"] == F.col("id_")).where("text <> ''").select("doc_id", "text", "toxic")
     # one row an id, so at most 2 * per_class of them, whatever the input
-    one = rows.groupBy("doc_id", "toxic").agg(F.min_by(F.substring("text", 1, SAMPLE_CHARS), F.xxhash64("text")).alias("text"))
-    found = distinct_texts(sorted(one.collect(), key=lambda r: r["doc_id"]))
+    one = materialize(rows.groupBy("doc_id", "toxic").agg(F.min_by("text", F.xxhash64("text")).alias("text")), "sample")
+    sizes = one.select("doc_id", "toxic", F.length("text").alias("n"), F.xxhash64("doc_id").alias("h")).collect()
+    left, taken = {0: class_chars, 1: class_chars}, []
+    for r in sorted(sizes, key=lambda r: (r["h"], r["doc_id"])):
+        if r["n"] <= left[r["toxic"]]:
+            left[r["toxic"]] -= r["n"]
+            taken.append(r["doc_id"])
+    found = one.where(F.col("doc_id").isin(taken)).collect() if len(taken) < len(sizes) else one.collect()
+    release(one)
+    found = distinct_texts(sorted(found, key=lambda r: r["doc_id"]))
     count = Counter(r["toxic"] for r in found)
     share = tuple(totals.get(c, 0) / max(1, count.get(c, 0)) for c in (0, 1))
     return train([r["text"] for r in found], [r["toxic"] for r in found], share)

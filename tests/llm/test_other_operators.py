@@ -72,6 +72,19 @@ def test_top_k_on_odd_vectors(spark):
     assert tk.top_k(empty, F.col("vec_id") % 20 == 0).count() == 0
 
 
+def test_top_k_of_large_components_saturates(spark):
+    rows = [(0, [3e20, 1.0]), (20, [3e20, 2.0]), (1, [-3e20, 0.0]), (2, [1.0, 1.0]), (3, [1e7, 1e7]), (4, [2e16, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("score", F.lit("clash"))
+    got = [tuple(r) for r in tk.top_k(df.select("vec_id", tk.integer_components(F.col("embedding")).alias("v")), F.col("vec_id") % 20 == 0, 5).collect()]
+    most = (1 << 63) - 1
+    whole = {i: [max(-most - 1, min(most, math.floor(64 * x))) for x in v] for i, v in rows}
+    want = []
+    for q in (0, 20):
+        scored = sorted((-max(-most, min(most, sum(a * b for a, b in zip(whole[q], v)))), i) for i, v in whole.items() if i != q)[:5]
+        want += [(q, r + 1, i, -s) for r, (s, i) in enumerate(scored)]
+    assert sorted(got) == sorted(want)
+
+
 def test_urls(spark):
     link = lambda u: f'<html><LINK rel="canonical" href="{u}"></html>'
     rows = [
@@ -157,6 +170,59 @@ def test_toxicity(spark):
     assert max(r["score"] for r in tox.score_documents(docs.limit(5), nothing).collect()) < 1e-12
 
 
+def test_scores_and_training_against_plain_loops():
+    rng = random.Random(5)
+    words = ["tree", "house", "river", "stone", "cloud", "bread", "rotten", "vile"]
+    texts, labels = [], []
+    for i in range(120):
+        s = [[rng.choice(words[:6]) for _ in range(4)] for _ in range(rng.randint(1, 4))]
+        if i % 3 == 0:
+            s[rng.randrange(len(s))].append(rng.choice(words[6:]))
+        texts.append(". ".join(map(" ".join, s)))
+        labels.append(int(i % 3 == 0))
+    model = tox.train(texts, labels)
+    for t in texts:
+        none = math.prod(1 - p for _, _, p in model.sentence_scores(t))
+        assert model.score(t) == pytest.approx(1 - none, abs=1e-12)
+    # the same gradient steps, document by document and sentence by sentence
+    split = [[x.split() for x in t.split(". ")] for t in texts]
+    held = {w: [sum(any(w in (f for x in s for f in tox.features(x)) for s in d) for d, y in zip(split, labels) if y == c) for c in (0, 1)] for w in model.weights}
+    n = [labels.count(0), labels.count(1)]
+    w = {f: math.log((k[1] + 0.5) / (n[1] + 1)) - math.log((k[0] + 0.5) / (n[0] + 1)) for f, k in held.items()}
+    start, bias, moments = dict(w), -6.0, {f: [0.0, 0.0] for f in [*w, None]}
+    for step in range(1, tox.EPOCHS + 1):
+        grad = {f: tox.RIDGE * (w[f] - start[f]) for f in w} | {None: 0.0}
+        for d, y in zip(split, labels):
+            counts = [[f for x in s for f in tox.features(x) if f in w] for s in d]
+            p = [1 / (1 + math.exp(-(bias + sum(w[f] for f in c)))) for c in counts]
+            none = math.prod(1 - x for x in p)
+            for x, c in zip(p, counts):
+                g = x * (-none / max(1 - none, 1e-12) if y else 1.0) / len(labels)
+                for f in [*c, None]:
+                    grad[f] += g
+        for f, g in grad.items():
+            m = moments[f]
+            m[0], m[1] = 0.9 * m[0] + 0.1 * g, 0.999 * m[1] + 0.001 * g * g
+            move = tox.RATE * (m[0] / (1 - 0.9**step)) / (math.sqrt(m[1] / (1 - 0.999**step)) + 1e-8)
+            if f is None:
+                bias -= move
+            else:
+                w[f] -= move
+    assert set(w) and model.bias == pytest.approx(bias, rel=1e-5)
+    assert model.weights == pytest.approx(w, rel=1e-5)
+
+
+def test_toxicity_bounds_its_sample_by_whole_texts(spark):
+    rows = [(i, f"plain words of text {i} " * 3 + "vile rotten " * (i % 2)) for i in range(40)] + [(40, "long tail " * 50_000 + "vile")]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)] + [(40, 1)], "doc_id long, toxic int")
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("toxic", F.lit("clash"))
+    kept = tox.fit(docs.drop("toxic"), labels, class_chars=3000)
+    assert "long" not in kept.weights and "tail" not in kept.weights
+    empty = docs.drop("toxic").limit(0)
+    assert tox.fit(empty, labels).weights == {} and tox.score_documents(empty, kept).count() == 0
+    assert tox.score_documents(docs, kept).columns == ["doc_id", "score"]
+
+
 def test_toxicity_is_fitted_alike_whatever_an_id_repeats(spark):
     rng = random.Random(1)
     rows = [(i, " ".join("w" + "".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(30)) + " rotten" * (i % 3 == 0)) for i in range(300)]
@@ -182,8 +248,8 @@ def test_tokens_equal_the_public_tokenizer():
     from haloframe.llm.tokens import encoder
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
     texts = ["", " ", "a", " a b", "a  b", "a \n b", "tab\tx", "it's I'LL <|endoftext|> 12345 é x", "x\r\ny", "end ", "\n\n", "don't  stop", "a\xa0b c", "日本 語"]
+    texts += ["<|endoftext|>", "a <|endoftext|> b", "<|endoftext|><|endoftext|>  x", "no <|endoftext| > one", "y " * 300_000 + "<|endoftext|> long"]
     for x in texts:
         assert np.frombuffer(encoder().document(x), "<u4").tolist() == t.encode(x, add_special_tokens=False).ids, x
 

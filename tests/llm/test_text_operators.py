@@ -111,7 +111,8 @@ def test_packing_round_trip(docs, clash, none):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
+    special = docs.sparkSession.createDataFrame([(900, "a <|endoftext|> b<|endoftext|>", "en", "s", 30)], docs.schema)
+    docs, clash = docs.unionByName(special), clash.unionByName(special, allowMissingColumns=True)
     got = packing.pack(docs, keep_ids=True).collect()
     texts = Counter()
     for doc_id, text in pairs(docs):
