@@ -6,6 +6,7 @@
    of each node, as many as linked sets can spare. A passage that very many documents share is thus no key of a document
    that has other content besides. Nodes with a key in common are a bucket; of buckets with equal members one stays.
 3. Links to each bucket's least node are looked for first, which resolves groups of near copies without gathering them.
+   Nodes of buckets that still hold several classes are bucketed anew by the rarest members of their whole sets.
 4. Buckets whose nodes are of several classes go through an R-tree. Points are group counts: shingles are hashed into
    groups and counted. A bucket's points are dealt to pages of bounded size, pages are leaves of the tree's table level
    with boxes of coordinate maxima, and inside a page smaller boxes follow. A pair survives whose summed coordinate
@@ -27,7 +28,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from haloframe.llm.anchored import keyed, with_keys
@@ -148,19 +149,39 @@ def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
     return materialize(keyed(docs).mapInArrow(emit, "doc_id bigint, th bigint, n bigint, node binary, keys array<bigint>"), "sets")
 
 
-def _buckets(nodes: DataFrame, sim: Similarity) -> DataFrame:
-    """(key, node): the nodes that share a key, once for each distinct set of nodes."""
-    keys = nodes.select("node", F.col("n").cast("int").alias("n"), F.explode("keys").alias("key"))
-    # repeated texts count here too, which makes the order of keys another one, not a wrong one
+def _buckets(keys: DataFrame, spare: Column) -> DataFrame:
+    """(key, size, node): the nodes that share a key, once for each distinct set of nodes.
+
+    ``keys`` has node, n and key; each node drops its ``spare`` most frequent keys. Repeated rows count in a key's
+    frequency, which makes the order of keys another one, not a wrong one.
+    """
     often = materialize(keys.groupBy("key").agg(F.count(F.lit(1)).alias("df")).where("df > 1").select(F.col("key").alias("key_"), "df"), "often")
     shared = keys.join(often, F.col("key") == F.col("key_")).select("node", "n", "df", "key")
     listed = shared.groupBy("node").agg(F.first("n").alias("n"), F.collect_set(F.struct("df", "key")).alias("ks"))
-    spare = F.expr(f"cast(cast(n as bigint) * {100 - sim.percent} div 100 as int)" if sim.percent > 60 else "0")
+    spare = F.greatest(spare, F.lit(0)).cast("int")
     rest = listed.where(F.size("ks") > spare).select("node", F.explode(F.slice(F.sort_array("ks", asc=False), spare + 1, F.size("ks"))).alias("k"))
     kept = materialize(rest.select(F.col("k.key").alias("key"), "node"), "kept")
     members = kept.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y"))
     once = materialize(members.where("size > 1").groupBy("size", "x", "y").agg(F.min("key").alias("key_")).select("key_", "size"), "once")
-    return materialize(kept.join(once, F.col("key") == F.col("key_")).select("key", "size", "node"), "buckets")
+    out = materialize(kept.join(once, F.col("key") == F.col("key_")).select("key", "size", "node"), "buckets")
+    release(often, kept, once)
+    return out
+
+
+def listed_buckets(nodes: DataFrame, sim: Similarity) -> DataFrame:
+    """Buckets of all nodes, by the keys that they list."""
+    keys = nodes.select("node", F.col("n").cast("int").alias("n"), F.explode("keys").alias("key"))
+    return _buckets(keys, F.expr(f"cast(n as bigint) * {100 - sim.percent} div 100" if sim.percent > 60 else "0"))
+
+
+def whole_buckets(opened: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Buckets of the nodes of ``opened`` by their whole sets: each keeps the rarest members that no partner can do without.
+
+    Linked sets share least_size(larger) members at least, so each may drop all but its n - least_size(n) + 2 rarest.
+    """
+    mine = materialize(opened.select(F.col("node").alias("m")).distinct(), "open")
+    keys = sets.join(mine, F.col("node") == F.col("m"), "left_semi").select("node", F.col("n").cast("int").alias("n"), F.explode("hashes").alias("key"))
+    return _buckets(keys, F.expr(f"(cast(n as bigint) * {sim.percent} + 99) div 100 - 2"))
 
 
 def _folded(points: np.ndarray, groups: int) -> np.ndarray:
@@ -355,7 +376,7 @@ def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int,
 
 
 def _opened(buckets: DataFrame, links: DataFrame) -> DataFrame:
-    """(key, size, node, label): buckets whose nodes are of several classes under ``links``."""
+    """(key, size, node, label): buckets whose nodes are of several classes under ``links``; each round reads less."""
     label = connected_components(links).select(F.col("node").alias("m"), "component")
     seen = buckets.join(label, F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
     seen = materialize(seen, "labelled")
@@ -363,11 +384,21 @@ def _opened(buckets: DataFrame, links: DataFrame) -> DataFrame:
     return materialize(seen.join(materialize(mixed, "mixed"), F.col("key") == F.col("key_"), "left_semi"), "opened")
 
 
-def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
-    """Links (a, b) whose components are those of all links among nodes that share a bucket."""
+def _stars(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Links of nodes to the least node of a bucket."""
     least = buckets.groupBy("key").agg(F.min("node").alias("b")).select(F.col("key").alias("key_"), "b")
     stars = buckets.join(materialize(least, "least"), F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
-    links = verified(bounded(stars, sets, sim), sets, sim)
+    return verified(bounded(stars, sets, sim), sets, sim)
+
+
+def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """Links (a, b) whose components are those of all links among nodes that share a bucket."""
+    links = _stars(buckets, sets, sim)
+    opened = _opened(buckets, links)
+    if opened.isEmpty():
+        return links
+    buckets = whole_buckets(opened, sets, sim)
+    links = materialize(links.unionByName(_stars(buckets, sets, sim)), "links")
     first, last = 0, FIRST_PARTNERS
     while True:
         opened = _opened(buckets, links)
@@ -388,7 +419,7 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataF
     nodes = _nodes(docs, sim)
     unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.min("doc_id").alias("least_id"))
     unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "least_id"), "unique")
-    buckets = _buckets(nodes, sim)
+    buckets = listed_buckets(nodes, sim)
     asked = buckets.select(F.col("node").alias("m")).distinct()
     placed = materialize(unique.join(asked, F.col("node") == F.col("m"), "left_semi").select("node", "doc_id_", "th_"), "placed")
 
