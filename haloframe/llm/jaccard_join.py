@@ -149,18 +149,20 @@ def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
     return materialize(keyed(docs).mapInArrow(emit, "doc_id bigint, th bigint, n bigint, node binary, keys array<bigint>"), "sets")
 
 
-def _buckets(keys: DataFrame, spare: Column) -> DataFrame:
+def _buckets(keys: DataFrame, spare: Column, nodes: DataFrame) -> DataFrame:
     """(key, size, node): the nodes that share a key, once for each distinct set of nodes.
 
-    ``keys`` has node, n and key; each node drops its ``spare`` most frequent keys. Repeated rows count in a key's
-    frequency, which makes the order of keys another one, not a wrong one.
+    ``keys`` has tag, n and key, ``nodes`` has node, tag and n; each node drops its ``spare`` most frequent keys. A tag
+    is 64 bits of a node: of nodes that agree in tag and n each gets the keys of all, which adds candidates and loses
+    none. Repeated rows count in a key's frequency, which makes the order of keys another one, not a wrong one.
     """
     often = materialize(keys.groupBy("key").agg(F.count(F.lit(1)).alias("df")).where("df > 1").select(F.col("key").alias("key_"), "df"), "often")
-    shared = keys.join(often, F.col("key") == F.col("key_")).select("node", "n", "df", "key")
-    listed = shared.groupBy("node").agg(F.first("n").alias("n"), F.collect_set(F.struct("df", "key")).alias("ks"))
+    shared = keys.join(often, F.col("key") == F.col("key_")).select("tag", "n", "df", "key")
+    listed = shared.groupBy("tag", "n").agg(F.collect_set(F.struct("df", "key")).alias("ks"))
     spare = F.greatest(spare, F.lit(0)).cast("int")
-    rest = listed.where(F.size("ks") > spare).select("node", F.explode(F.slice(F.sort_array("ks", asc=False), spare + 1, F.size("ks"))).alias("k"))
-    kept = materialize(rest.select(F.col("k.key").alias("key"), "node"), "kept")
+    rest = listed.where(F.size("ks") > spare).select("tag", "n", F.slice(F.sort_array("ks", asc=False), spare + 1, F.size("ks")).alias("ks"))
+    named = rest.join(nodes.select("node", F.col("tag").alias("t"), F.col("n").alias("m")), (F.col("tag") == F.col("t")) & (F.col("n") == F.col("m")))
+    kept = materialize(named.select("node", F.explode("ks.key").alias("key")), "kept")
     members = kept.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y"))
     once = materialize(members.where("size > 1").groupBy("size", "x", "y").agg(F.min("key").alias("key_")).select("key_", "size"), "once")
     out = materialize(kept.join(once, F.col("key") == F.col("key_")).select("key", "size", "node"), "buckets")
@@ -168,10 +170,11 @@ def _buckets(keys: DataFrame, spare: Column) -> DataFrame:
     return out
 
 
-def listed_buckets(nodes: DataFrame, sim: Similarity) -> DataFrame:
+def listed_buckets(nodes: DataFrame, unique: DataFrame, sim: Similarity) -> DataFrame:
     """Buckets of all nodes, by the keys that they list."""
-    keys = nodes.select("node", F.col("n").cast("int").alias("n"), F.explode("keys").alias("key"))
-    return _buckets(keys, F.expr(f"cast(n as bigint) * {100 - sim.percent} div 100" if sim.percent > 60 else "0"))
+    tagged = unique.select("node", F.xxhash64("node").alias("tag"), "n")
+    keys = nodes.select(F.xxhash64("node").alias("tag"), "n", F.explode("keys").alias("key"))
+    return _buckets(keys, F.expr(f"cast(n as bigint) * {100 - sim.percent} div 100" if sim.percent > 60 else "0"), tagged)
 
 
 def whole_buckets(opened: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
@@ -180,8 +183,8 @@ def whole_buckets(opened: DataFrame, sets: DataFrame, sim: Similarity) -> DataFr
     Linked sets share least_size(larger) members at least, so each may drop all but its n - least_size(n) + 2 rarest.
     """
     mine = materialize(opened.select(F.col("node").alias("m")).distinct(), "open")
-    keys = sets.join(mine, F.col("node") == F.col("m"), "left_semi").select("node", F.col("n").cast("int").alias("n"), F.explode("hashes").alias("key"))
-    return _buckets(keys, F.expr(f"(cast(n as bigint) * {sim.percent} + 99) div 100 - 2"))
+    tagged = sets.select("node", F.xxhash64("node").alias("tag"), F.col("n").cast("int").alias("n"), "hashes").join(small_side(mine, "2"), F.col("node") == F.col("m"), "left_semi")
+    return _buckets(tagged.select("tag", "n", F.explode("hashes").alias("key")), F.expr(f"(cast(n as bigint) * {sim.percent} + 99) div 100 - 2"), tagged)
 
 
 def _folded(points: np.ndarray, groups: int) -> np.ndarray:
@@ -199,10 +202,15 @@ def _possible(n: int, m: int, x: bytes, y: bytes, o: int, p: int, sim: Similarit
 
 
 def _both(pairs: DataFrame, sets: DataFrame, *cols: str) -> DataFrame:
-    """(a, b) and columns of both sets, named with _a and _b."""
-    left = sets.select(F.col("node").alias("a_"), *[F.col(c).alias(f"{c}_a") for c in cols])
-    right = sets.select(F.col("node").alias("b_"), *[F.col(c).alias(f"{c}_b") for c in cols])
-    joined = pairs.join(left, F.col("a") == F.col("a_")).join(right, F.col("b") == F.col("b_"))
+    """(a, b) and columns of both sets, named with _a and _b; ``pairs`` is a written table.
+
+    While the pairs are few, they go to where the sets are, and only the sets of pairs move.
+    """
+    few = small_side(pairs, "4")
+    left = sets.select(F.col("node").alias("m"), *[F.col(c).alias(f"{c}_a") for c in cols]).join(few, F.col("m") == F.col("a")).drop("m")
+    right = sets.select(F.col("node").alias("m"), *[F.col(c).alias(f"{c}_b") for c in cols]).join(few, F.col("m") == F.col("b"))
+    right = right.select(F.col("a").alias("a_"), F.col("b").alias("b_"), *[f"{c}_b" for c in cols])
+    joined = left.join(right, (F.col("a") == F.col("a_")) & (F.col("b") == F.col("b_")))
     return joined.select("a", "b", *[f"{c}_{side}" for c in cols for side in "ab"])
 
 
@@ -388,7 +396,7 @@ def _stars(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
     """Links of nodes to the least node of a bucket."""
     least = buckets.groupBy("key").agg(F.min("node").alias("b")).select(F.col("key").alias("key_"), "b")
     stars = buckets.join(materialize(least, "least"), F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
-    return verified(bounded(stars, sets, sim), sets, sim)
+    return verified(bounded(materialize(stars, "stars"), sets, sim), sets, sim)
 
 
 def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
@@ -405,7 +413,7 @@ def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame
         if opened.isEmpty():
             return links
         found = tree_pairs(opened, sets, sim, first, last)
-        links = materialize(links.unionByName(verified(found.where("not more").select("a", "b").distinct(), sets, sim)), "links")
+        links = materialize(links.unionByName(verified(materialize(found.where("not more").select("a", "b").distinct(), "pairs"), sets, sim)), "links")
         if found.where("more").isEmpty():
             return links
         buckets, first, last = opened.drop("label"), last, last * MORE_PARTNERS
@@ -417,9 +425,9 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataF
     th identifies the text; class_id names the class also where doc_ids are null, and is null for an empty set.
     """
     nodes = _nodes(docs, sim)
-    unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.min("doc_id").alias("least_id"))
-    unique = materialize(unique.select("node", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "least_id"), "unique")
-    buckets = listed_buckets(nodes, sim)
+    unique = nodes.where("node is not null").groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.min("doc_id").alias("least_id"), F.first("n").alias("n"))
+    unique = materialize(unique.select("node", "n", F.col("rep.doc_id").alias("doc_id_"), F.col("rep.th").alias("th_"), "least_id"), "unique")
+    buckets = listed_buckets(nodes, unique, sim)
     asked = buckets.select(F.col("node").alias("m")).distinct()
     placed = materialize(unique.join(asked, F.col("node") == F.col("m"), "left_semi").select("node", "doc_id_", "th_"), "placed")
 
