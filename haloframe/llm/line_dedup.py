@@ -126,15 +126,26 @@ def op3_line_dedup(spark, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", F.col("n_removed_lines").alias("n_removed"), F.md5(F.coalesce("text", F.lit("")).cast("binary")).alias("kept_md5"))
 
 
-SQL = {
-    "op3_line_dedup": f"""
+def _sql() -> str:
+    word = "[^\\x20\\x09-\\x0D]+"
+
+    def run(k: int) -> str:
+        """Runs of k lines that count: whole windows, or enough words."""
+        enough = "" if k == WINDOW else f" WHERE {' + '.join(f'c[j + {x}]' for x in range(k))} >= {RUN_WORDS}"
+        lines = ", ".join(f"lines[nb[j + {x}]]" for x in range(k))
+        return f"SELECT doc_id, 'run' AS kind, j, {k} AS k, [{lines}] AS w FROM (SELECT *, unnest(range(1, len(nb) - {k} + 2)) AS j FROM l){enough}"
+
+    return f"""
 WITH d AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
-l AS (SELECT doc_id, lines, list_filter(range(1, len(lines) + 1), lambda i: regexp_matches(lines[i], '[^\\x20\\x09-\\x0D]')) AS nb FROM d),
-w AS (SELECT doc_id, j, list_transform(range(0, {WINDOW}), lambda k: lines[nb[j + k]]) AS w
-  FROM (SELECT doc_id, lines, nb, unnest(range(1, len(nb) - {WINDOW} + 2)) AS j FROM l)),
-r AS (SELECT doc_id, j FROM (SELECT doc_id, j, row_number() OVER (PARTITION BY w ORDER BY doc_id, j) AS n FROM w) WHERE n > 1),
-g AS (SELECT doc_id, list(DISTINCT o) AS gone FROM (SELECT doc_id, unnest(range(j, j + {WINDOW})) AS o FROM r) GROUP BY doc_id)
+b AS (SELECT doc_id, lines, list_filter(range(1, len(lines) + 1), lambda i: regexp_matches(lines[i], '{word}')) AS nb FROM d),
+l AS (SELECT *, list_transform(nb, lambda i: len(regexp_extract_all(lines[i], '{word}'))) AS c FROM b),
+w AS ({" UNION ALL ".join(run(k) for k in range(1, WINDOW + 1))}
+  UNION ALL SELECT doc_id, 'whole', 1, len(nb), list_transform(nb, lambda i: lines[i]) FROM l WHERE len(nb) BETWEEN 1 AND {WINDOW - 1}),
+r AS (SELECT doc_id, j, k FROM (SELECT doc_id, j, k, row_number() OVER (PARTITION BY kind, k, w ORDER BY doc_id, j) AS n FROM w) WHERE n > 1),
+g AS (SELECT doc_id, list(DISTINCT o) AS gone FROM (SELECT doc_id, unnest(range(j, j + k)) AS o FROM r) GROUP BY doc_id)
 SELECT l.doc_id, len(nb)::BIGINT AS n_lines, coalesce(len(gone), 0)::BIGINT AS n_removed,
   md5(array_to_string(list_transform(list_filter(range(1, len(lines) + 1), lambda i: NOT coalesce(list_contains(list_transform(gone, lambda o: nb[o]), i), false)), lambda i: lines[i]), chr(10))) AS kept_md5
 FROM l LEFT JOIN g USING (doc_id)"""
-}
+
+
+SQL = {"op3_line_dedup": _sql()}

@@ -9,16 +9,13 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Used only where the session names no shared folder (tests on one machine).
-LOCAL_CHECKPOINTS = "/tmp/checkpoints/haloframe"
-
 _written: list[tuple[SparkSession, str]] = []
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The cluster's ``spark.checkpoint.dir``; set to a local folder of our own only where it is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    return (root or LOCAL_CHECKPOINTS).rstrip("/")
+    """The cluster's ``spark.checkpoint.dir``, or its warehouse where that is unset; executors share both."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
+    return f"{root.rstrip('/')}/haloframe"
 
 
 def materialize(df: DataFrame, label: str) -> DataFrame:

@@ -273,6 +273,75 @@ def test_pipeline(spark):
     assert [n for n, _ in cp.STAGES] == ["quality rules", "line dedup", "n-gram Jaccard join", "mixing sources", "packing"]
 
 
+def test_pipeline_stages_against_brute_force(spark, duck):
+    import re
+
+    import corpus_pipeline as cp
+    from haloframe.llm import quality_rules as qr
+    from haloframe.llm.tokens import encoder
+
+    word = re.compile(r"[^\x20\x09-\x0D]+")
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    kept = cp.quality(spark, docs, SMALL)
+    want = {r[0] for r in duck.sql(f"SELECT doc_id FROM ({qr.SQL['op1_quality_rules']}) WHERE kept").fetchall()}
+    rows = sorted(kept.collect(), key=lambda r: r["doc_id"])
+    assert {r["doc_id"] for r in rows} == want
+
+    seen, left = set(), {}
+    for r in rows:
+        own = [x for x in r["text"].split("\n") if word.search(x)]
+        gone = set()
+        for a in range(len(own)):
+            for k in (1, 2, 3):
+                run = tuple(own[a : a + k])
+                if len(run) == k:
+                    keys = [("run", run)] * (k == 3 or sum(len(word.findall(x)) for x in run) >= 50) + [("whole", run)] * (k == len(own) < 3)
+                    if seen.intersection(keys):
+                        gone.update(range(a, a + k))
+                    seen.update(keys)
+        lines = [x for i, x in enumerate(own) if i not in gone]
+        if lines or not gone:
+            left[r["doc_id"]] = lines
+    short = cp.lines(spark, kept, SMALL).collect()
+    assert {r["doc_id"]: [x for x in r["text"].split("\n") if word.search(x)] for r in short} == left
+
+    texts = {r["doc_id"]: r["text"] for r in short}
+    sets = {}
+    for d, t in texts.items():
+        w = re.sub("[A-Z]", lambda m: m[0].lower(), t).encode().split()
+        sets[d] = {tuple(w[i : i + 5]) for i in range(len(w) - 4)} or {tuple(w)}
+    up = {d: d for d in sets}
+
+    def find(d):
+        while up[d] != d:
+            d = up[d]
+        return d
+
+    for a in sorted(sets):
+        for b in sorted(sets):
+            if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = find(a), find(b)
+                up[max(x, y)] = min(x, y)
+    single = cp.near_duplicates(spark, spark.createDataFrame(short, docs.schema), SMALL)
+    assert {r["doc_id"] for r in single.collect()} == {find(d) for d in sets}
+
+    mixed = cp.mixture(spark, single, SMALL)
+    packed = cp.packing(spark, mixed, SMALL).collect()
+    copies = {r["doc_id"]: r["count"] for r in mixed.groupBy("doc_id").count().collect()}
+    tokens = sum(n * (len(encoder().document(texts[d])) // 4 + 1) for d, n in copies.items())
+    assert sum(r["length"] for r in packed) == tokens
+
+
+def test_pipeline_stages_on_odd_tables(spark, docs, none):
+    import corpus_pipeline as cp
+
+    for name, stage in cp.STAGES:
+        assert stage(spark, none, SMALL).count() == 0, name
+        assert stage(spark, docs, SMALL).count() >= 0, name
+        if name != "packing":
+            assert stage(spark, docs, SMALL).columns == docs.columns, name
+
+
 def test_queries_against_sql(spark, duck):
     from haloframe.llm import registry
 

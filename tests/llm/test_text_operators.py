@@ -264,3 +264,34 @@ def test_suffix_dedup(docs, none, group):
     assert as_rows(got, "doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256") == sorted(want, key=repr)
     assert all(hashlib.sha256(r["kept_text"]).hexdigest() == r["kept_sha256"] for r in got.collect())
     assert suffix_dedup.remove_repeats(none).count() == 0
+
+
+def test_sketch_loses_no_repeated_gram(docs):
+    from haloframe.llm import anchored
+
+    want = Counter()
+    rows = anchored.anchor_table(docs, substring_dedup.WINDOW).collect()
+    for r in rows:
+        want.update(r["grams"])
+    need = {(r["doc_id"], r["th"]): {i for i, g in enumerate(r["grams"]) if want[g] > 1} for r in rows}
+    for load, bits in ((32, 22), (1, 4)):  # a sketch so narrow that most counters are shared
+        found = anchored.suspected_runs(anchored.anchor_table(docs, substring_dedup.WINDOW), load, bits).collect()
+        got = {(r["doc_id_"], r["th_"]): set(r["runs"]) for r in found}
+        assert all(runs <= got.get(key, set()) for key, runs in need.items())
+    assert sum(map(len, need.values())) > 20
+
+
+def test_a_text_above_a_megabyte(spark):
+    rng = random.Random(8)
+    long = " ".join("".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(180_000))
+    passage = " ".join("".join(rng.choice("xyz") for _ in range(5)) for _ in range(90))
+    texts = [f"{long} {passage}", f"{passage} tail", long[:700_000] + " " + passage + long[700_000:], "short one"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    words = [tuple(t.encode().split()) for t in texts]
+    got = {r["doc_id"]: r["n_removed"] for r in substring_dedup.dedup_substrings(df).collect()}
+    assert got == {i: sum(m) for i, m in enumerate(brute_windows(words, 35))}
+    by_bytes = {r["doc_id"]: r["n_removed"] for r in suffix_dedup.remove_repeats(df).collect()}
+    assert by_bytes[3] == 0 and by_bytes[1] >= len(passage) and by_bytes[0] > 1_200_000 and by_bytes[2] > 1_200_000
+    classes = {r["doc_id"]: r["component_id"] for r in jj.jaccard_components(df).collect()}
+    assert classes == {0: 0, 1: 1, 2: 0, 3: 3}
+    assert packing.pack(df).count() > 1000 and qr.quality_rules(df).count() == 4 and ld.dedup_lines(df).count() == 4
