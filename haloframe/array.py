@@ -8,7 +8,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from haloframe.engines import block, frames
+from haloframe.engines import block, frames, packed
 from haloframe.halo import pad
 from haloframe.neighborhood import Halo, HaloOverrun, discover, discover_by_probing, shift_nodes
 from haloframe.plans import cost
@@ -26,10 +26,17 @@ class GridArray:
     df: DataFrame
     space: GridSpace
     attrs: tuple[str, ...]
+    #: Order in which the cells are stored, ``row`` or ``column``, where it is known.
+    layout: str | None = None
+    #: Folder of the files that hold exactly these cells, to be evaluated in place.
+    stored: str | None = None
 
     @staticmethod
     def from_cells(df: DataFrame, dims, attrs, sizes=None, check: bool = False) -> "GridArray":
-        """Cells of a table. Sizes default to the largest coordinates found (one aggregate job)."""
+        """Cells of a table. Sizes default to the largest coordinates found (one aggregate job).
+
+        A cell must occur once at most; ``check`` looks (one more job). Of repeated cells, engines may take any.
+        """
         dims, attrs = tuple(dims), tuple(attrs)
         if sizes is None:
             row = df.agg(*[(F.max(d) + 1).alias(d) for d in dims]).first()
@@ -67,11 +74,24 @@ class GridArray:
         full = grid.join(self.df, list(self.space.dims), "left")
         types = dict(self.df.dtypes)
         values = [(F.coalesce(F.col(a), F.lit(fill).cast(types[a])) if fill is not None else F.col(a)).alias(a) for a in self.attrs]
-        return replace(self, df=full.select(*self.space.dims, *values))
+        return replace(self, df=full.select(*self.space.dims, *values), layout=None, stored=None)
 
     def default_plan(self, layout: str | None = None, chunk_cells: int = CHUNK_CELLS) -> BoxPlan | RunPlan:
         tasks = self.df.sparkSession.sparkContext.defaultParallelism
-        return choose(chunk_cells, tasks, self.space.sizes, layout)
+        return choose(chunk_cells, tasks, self.space.sizes, layout or self.layout)
+
+    def first_points(self, tasks: int = 64) -> list[Callable]:
+        """The first cell of up to ``tasks`` partitions, as points for a trial run: its value stands for its neighbours' too."""
+
+        def first(batches):
+            for batch in batches:
+                if batch.num_rows:
+                    yield batch.slice(0, 1)
+                    return
+
+        rows = self.df.select(*[F.col(a).cast("double") for a in self.attrs])
+        found = rows.mapInArrow(first, rows.schema).limit(tasks).collect()
+        return [lambda offset, attr, r=r: r[attr] if r[attr] is not None else 0.0 for r in found]
 
     def apply(
         self,
@@ -88,21 +108,25 @@ class GridArray:
         shape: list | None = None,
         default_halo=None,
         points=None,
+        symmetric: bool = False,
     ) -> "GridArray":
         """The array of ``fn`` at every cell.
 
-        engine: ``auto``, ``map`` (one cell), ``axis`` (one axis), ``frames`` (Catalyst windows) or ``block`` (NumPy).
+        engine: ``auto``, ``map`` (one cell), ``axis`` (one axis), ``frames`` (Catalyst windows), ``block`` (NumPy) or
+        ``scan`` (stored arrays in place, without a shuffle; what ``auto`` takes for them).
         chunks, halo: fixed by the user, else planned and discovered. boundary: ``null``, ``skip`` (no output where a
         neighbour lies outside), ``shrink`` (aggregates over what is there), ``clamp``, ``periodic``, ``reflect`` or
         ("constant", x). box: wanted outputs as {dim: (from, to)}; only their neighbourhoods are read. where: a
         condition on output rows. stride: keep every s-th output and renumber. shape: offsets the function may read.
+        points: for functions that cannot be traced, concrete cells to try them on; ``tasks`` takes each task's first.
+        symmetric: a halo as wide above as below. A stored array of known layout gets runs of its order as chunks.
         """
         rank, space = self.space.rank, self.space
         opaque_halo = Halo.width(default_halo, rank) if default_halo is not None else None
         if points is not None:
-            access = discover_by_probing(fn, rank, self.attrs, points)
+            access = discover_by_probing(fn, rank, self.attrs, self.first_points() if points == "tasks" else points)
         else:
-            access = discover(fn, rank, self.attrs, out, default=opaque_halo)
+            access = discover(fn, rank, self.attrs, out, symmetric, default=opaque_halo)
         if shape is not None and not set(access.offsets) <= set(map(tuple, shape)):
             raise HaloOverrun(f"offsets {sorted(set(access.offsets) - set(map(tuple, shape)))} are not in the declared shape")
         need = access.halo
@@ -117,7 +141,7 @@ class GridArray:
                 k = space.dims.index(d)
                 wanted = wanted & (F.col(d) >= a) & (F.col(d) < b)
                 cells = cells.where((F.col(d) >= a - used.lo[k]) & (F.col(d) < b + used.hi[k]))
-        work, origin = space, (0,) * rank
+        work, origin, layout = space, (0,) * rank, self.layout
         if constant is not None or boundary in ("clamp", "periodic", "reflect"):
             mode = "clamp" if constant is not None else boundary
             cells = pad(cells, space, used, mode)
@@ -127,31 +151,44 @@ class GridArray:
                     outside = outside | (F.col(d) < 0) | (F.col(d) >= n)
                 cells = cells.withColumns({a: F.when(outside, F.lit(float(constant))).otherwise(F.col(a)) for a in self.attrs})
             # work on the padded array with its origin at zero, then move back
-            origin = used.lo
+            origin, layout = used.lo, None
             work = GridSpace(space.dims, tuple(n + a + b for n, a, b in zip(space.sizes, used.lo, used.hi)))
             cells = cells.withColumns({d: F.col(d) + a for d, a in zip(space.dims, origin)})
+        tasks = cells.sparkSession.sparkContext.defaultParallelism
         single = {a for o in access.offsets for a, d in enumerate(o) if d}
         if engine == "auto":
             if access.outputs is None:
                 engine = "block"
             elif access.pointwise:
                 engine = "map"
+            elif self.stored and chunks is None and halo is None and boundary in ("null", "skip", "shrink"):
+                engine = "scan"
             else:
-                engine = "axis" if len(single) == 1 and rank > 1 and chunks is None else "frames"
+                # whole lines only where there are enough of them for all tasks and none is long
+                lines = [n for n in work.sizes if work.cells // n >= 4 * tasks and n <= CHUNK_CELLS // 16]
+                short = len(single) == 1 and rank > 1 and work.sizes[next(iter(single))] in lines
+                engine = "axis" if short and chunks is None else "frames"
         if isinstance(chunks, (BoxPlan, RunPlan)):
             plan = chunks
         elif chunks is not None:
             plan = BoxPlan(work.sizes, tuple(min(c, n) for c, n in zip(chunks, work.sizes)))
         else:
-            tasks = cells.sparkSession.sparkContext.defaultParallelism
-            plan = choose(CHUNK_CELLS, tasks, work.sizes)
+            # several chunks a task, since chunks are dealt to tasks by hash
+            plan = choose(CHUNK_CELLS, 4 * tasks, work.sizes, layout if engine == "frames" else None)
         names = list(access.outputs) if access.outputs is not None else ["value"]
         if engine == "map":
             result = frames.pointwise(cells, work, access, shrink)
+        elif engine == "scan":
+            from haloframe.sources.chunk_files import scan
+
+            rows = box.get(space.dims[0]) if box and self.layout == "row" else None
+            result = scan(self.df.sparkSession, self.stored, lambda s: dict(access.outputs), shrink=shrink, rows=rows)
         elif engine == "axis":
             result = frames.along_axis(cells, work, access, single.pop() if single else 0, shrink)
         elif engine == "frames":
             result = frames.apply(cells, work, access, plan, used, shrink)
+        elif engine == "block" and isinstance(plan, BoxPlan):
+            result = packed.apply(cells, work, access, plan, used, self.attrs, shrink, fn)
         elif engine == "block":
             result = block.apply(cells, work, access, plan, used, self.attrs, shrink, fn)
         else:

@@ -10,9 +10,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from haloframe.array import GridArray
-from haloframe.engines import block
 from haloframe.halo import CID, GHOST, on_demand
-from haloframe.neighborhood import discover, to_column
+from haloframe.neighborhood import discover, to_column, to_numpy
 from haloframe.plans.tiling import BoxPlan
 
 
@@ -69,8 +68,6 @@ def replicate_reduce_rdd(arr: GridArray, fn: Callable) -> DataFrame:
     offsets, attr, rank, sizes = access.offsets, arr.attrs[0], arr.space.rank, arr.space.sizes
     zero = (0,) * rank
 
-    from haloframe.neighborhood import to_numpy
-
     def spread(row):
         i, v = tuple(row[:rank]), row[rank]
         for o in offsets:
@@ -90,11 +87,64 @@ def replicate_reduce_rdd(arr: GridArray, fn: Callable) -> DataFrame:
     return arr.df.sparkSession.createDataFrame(rows, ddl)
 
 
+def self_join_inputs(arr: GridArray, fn: Callable) -> DataFrame:
+    """The rows that enter the joins of :func:`self_join`, one side after the other."""
+    out = arr.df.select(*arr.space.dims)
+    for o in discover(fn, arr.space.rank, arr.attrs).offsets:
+        if any(o):
+            out = out.unionByName(arr.df.select(*[(F.col(d) - s).alias(d) for d, s in zip(arr.space.dims, o)]))
+    return out
+
+
 def manual_map(arr: GridArray, fn: Callable, rows: int) -> DataFrame:
-    """Hand partitioning: slabs of the first axis with one copy of their edge rows, evaluated in ``mapInArrow``."""
+    """A map-only program as a user would write it: slabs of the first axis with a copy of their edge rows, dealt out by
+    hand, then one pass over sorted partitions in ``mapInArrow`` that looks every neighbour up by binary search."""
     access = discover(fn, arr.space.rank, arr.attrs)
-    plan = BoxPlan(arr.space.sizes, (rows, *arr.space.sizes[1:]))
-    return block.apply(arr.df, arr.space, access, plan, access.halo, arr.attrs)
+    dims, sizes, attrs, head = arr.space.dims, arr.space.sizes, arr.attrs, arr.space.dims[0]
+    above, below = access.halo.hi[0], access.halo.lo[0]
+    last_slab = (sizes[0] - 1) // rows
+    slabs = F.sequence(F.greatest(F.floor((F.col(head) - above) / rows), F.lit(0)), F.least(F.floor((F.col(head) + below) / rows), F.lit(last_slab)))
+    sent = arr.df.select(F.explode(slabs).alias("slab"), *dims, *[F.col(a).cast("double") for a in attrs])
+    sent = sent.repartition("slab").sortWithinPartitions("slab", *dims)
+    strides = arr.space.strides()
+    names = list(access.outputs)
+
+    def finish(slab: int, table: pa.Table) -> pa.RecordBatch:
+        coords = [table.column(d).to_numpy() for d in dims]
+        position = sum(x * s for x, s in zip(coords, strides))
+        own = np.flatnonzero(coords[0] // rows == slab)
+
+        def neighbour(offset, attr):
+            inside = np.ones(len(own), bool)
+            for x, o, n in zip(coords, offset, sizes):
+                inside &= (x[own] + o >= 0) & (x[own] + o < n)
+            wanted = position[own] + sum(o * s for o, s in zip(offset, strides))
+            at = np.minimum(np.searchsorted(position, wanted), len(position) - 1)
+            column = table.column(attr)
+            return column.fill_null(0.0).to_numpy()[at], inside & (position[at] == wanted) & column.is_valid().to_numpy()[at]
+
+        cols = [pa.array(x[own]) for x in coords]
+        for name in names:
+            values, valid = to_numpy(access.outputs[name], neighbour)
+            cols.append(pa.array(np.broadcast_to(values, own.shape).astype(float), mask=~np.broadcast_to(valid, own.shape)))
+        return pa.RecordBatch.from_arrays(cols, names=[*dims, *names])
+
+    def program(batches):
+        now, held = None, []
+        for batch in batches:
+            slabs_here = batch.column(0).to_numpy()
+            cut = [0, *(np.flatnonzero(np.diff(slabs_here)) + 1).tolist(), batch.num_rows]
+            for a, b in zip(cut, cut[1:]):
+                if a < b:
+                    if held and slabs_here[a] != now:
+                        yield finish(now, pa.Table.from_batches(held))
+                        held = []
+                    now = int(slabs_here[a])
+                    held.append(batch.slice(a, b - a))
+        if held:
+            yield finish(now, pa.Table.from_batches(held))
+
+    return sent.mapInArrow(program, ", ".join([f"{d} long" for d in dims] + [f"{n} double" for n in names]))
 
 
 def window_op(arr: GridArray, shape: tuple[int, ...], agg: str = "mean", sharing: bool = True, partitions: int | None = None) -> DataFrame:

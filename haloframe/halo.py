@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from haloframe.neighborhood import Halo
-from haloframe.plans.tiling import BoxPlan, RunPlan, intersecting
+from haloframe.plans.tiling import BoxPlan, RunPlan
 from haloframe.space import GridSpace
 
 CID, GHOST = "_cid", "_ghost"
@@ -57,17 +57,26 @@ def _extend_run(cells: DataFrame, space: GridSpace, plan: RunPlan, halo: Halo) -
     return core.unionByName(ghosts.where(F.col(CID) != F.floor(lin / plan.length)).select(*core.columns))
 
 
+def touching(spark: SparkSession, plan: BoxPlan, halo: Halo) -> DataFrame:
+    """(cid, near): for each chunk, the other chunks that its widened box touches, by arithmetic on chunk ids."""
+    out = spark.range(plan.chunk_count).select(F.col("id").alias("cid"))
+    near = F.lit(0).cast("long")
+    for a, (size, c, n, w, lo, hi) in enumerate(zip(plan.sizes, plan.chunks, plan.counts, plan.weights(), halo.lo, halo.hi)):
+        k = F.floor(F.col("cid") / w).cast("long") % n
+        first = F.greatest(F.floor((k * c - lo) / c), F.lit(0)).cast("long")
+        last = F.least(F.floor((F.least((k + 1) * c, F.lit(size)) + (hi - 1)) / c), F.lit(n - 1)).cast("long")
+        out = out.withColumn(f"_k{a}", F.explode(F.sequence(first, last)))
+        near = near + F.col(f"_k{a}") * F.lit(w).cast("long")
+    return out.select("cid", near.alias("near")).where("cid <> near")
+
+
 def on_demand(cells: DataFrame, space: GridSpace, plan: BoxPlan, halo: Halo) -> DataFrame:
     """The comparison's policy: a chunk that needs an outside cell reads the whole neighbouring chunk.
 
     ``_read`` rows are all that is loaded; ghosts beyond the halo are useless to the chunk but paid for.
     """
     core = cells.withColumns({CID: plan.chunk_id(space.dims), GHOST: F.lit(False)})
-    spark = cells.sparkSession
-    pairs = [(i, j) for i in range(plan.chunk_count) for j in intersecting(plan, i, halo.lo, halo.hi)]
-    if not pairs:
-        return core
-    neighbours = spark.createDataFrame(pairs, "reader long, loaded long")
+    neighbours = touching(cells.sparkSession, plan, halo).select(F.col("cid").alias("reader"), F.col("near").alias("loaded"))
     ghosts = core.join(neighbours, F.col(CID) == F.col("loaded")).drop(CID, GHOST, "loaded")
     ghosts = ghosts.withColumnRenamed("reader", CID).withColumn(GHOST, F.lit(True))
     return core.unionByName(ghosts.select(*core.columns))

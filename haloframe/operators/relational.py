@@ -8,7 +8,9 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from haloframe.operators.stencil_sql import array_sql
-from haloframe.plans.tiling import BoxPlan, intersecting
+from haloframe.halo import touching
+from haloframe.neighborhood import Halo
+from haloframe.plans.tiling import BoxPlan
 from haloframe.scratch import folder
 from haloframe.sources import chunk_files, tables
 from haloframe.sources.tables import load
@@ -104,14 +106,20 @@ _add("join_range_chunk", lambda spark, d: (lambda a: a.df.select("i", "j", BoxPl
 
 def _touching(spark, d):
     plan = BoxPlan(tables.emb2d(spark, d).space.sizes, (125, 16))
-    boxes = spark.createDataFrame([(c, *lo, *hi) for c, (lo, hi) in enumerate(plan.boxes())], "cid long, i0 long, j0 long, i1 long, j1 long")
-    other = boxes.select(*[F.col(c).alias(f"o_{c}") for c in boxes.columns])
+    ids = spark.range(plan.chunk_count).select(F.col("id").alias("cid"))
+    for n, (k, c, w, m, size) in zip("ij", zip((0, 1), plan.chunks, plan.weights(), plan.counts, plan.sizes)):
+        at = F.floor(F.col("cid") / w).cast("long") % m
+        ids = ids.withColumns({f"{n}0": at * c, f"{n}1": F.least((at + 1) * c, F.lit(size))})
+    other = ids.select(*[F.col(c).alias(f"o_{c}") for c in ids.columns])
     near = (F.col("o_i0") < F.col("i1") + 1) & (F.col("o_i1") > F.col("i0") - 1) & (F.col("o_j0") < F.col("j1") + 1) & (F.col("o_j1") > F.col("j0") - 1)
-    return boxes.join(F.broadcast(other), near & (F.col("cid") != F.col("o_cid"))).select("cid", F.col("o_cid").alias("near"))
+    # boxes that touch start at most a chunk apart on the first axis, which gives the join a key
+    mine = ids.withColumn("strip", F.explode(F.array(*[F.floor(F.col("i0") / plan.chunks[0]) + k for k in (-1, 0, 1)])))
+    other = other.withColumn("o_strip", F.floor(F.col("o_i0") / plan.chunks[0]))
+    return mine.join(other, (F.col("strip") == F.col("o_strip")) & near & (F.col("cid") != F.col("o_cid"))).select("cid", F.col("o_cid").alias("near"))
 
 
 _add("join_theta_boxes", _touching, "WITH b AS (SELECT a * 4 + b AS cid, a, b FROM range(CAST(ceil((SELECT max(vec_id) + 1 FROM embeddings) / 125) AS BIGINT)) x(a), range(4) y(b)) SELECT p.cid, q.cid AS near FROM b p JOIN b q ON abs(p.a - q.a) <= 1 AND abs(p.b - q.b) <= 1 AND p.cid <> q.cid")
-_add("udtf_neighbours", lambda spark, d: spark.createDataFrame([(c, n) for p in [BoxPlan(tables.emb2d(spark, d).space.sizes, (125, 16))] for c in range(p.chunk_count) for n in intersecting(p, c, (1, 1), (1, 1))], "cid long, near long"), SQL["join_theta_boxes"])
+_add("udtf_neighbours", lambda spark, d: touching(spark, BoxPlan(tables.emb2d(spark, d).space.sizes, (125, 16)), Halo.width(1, 2)), SQL["join_theta_boxes"])
 _add("join_interval_particle", lambda spark, d: tables.particles(spark, d).select("id", F.floor("x").cast("long").alias("i"), F.floor("y").cast("long").alias("r"), F.floor("z").cast("long").alias("c")).join(tables.emb3d(spark, d).df, ["i", "r", "c"]).select("id", "v"),
      f"SELECT id, v FROM (SELECT p_partkey AS id, CAST(floor(((p_partkey * 37) % (((SELECT max(vec_id) FROM embeddings)) * 16)) / 16.0) AS BIGINT) AS i, CAST(floor(((p_size * 5) % 112) / 16.0) AS BIGINT) AS r, CAST(floor((CAST(round(p_retailprice * 10) AS BIGINT) % 112) / 16.0) AS BIGINT) AS c FROM part) JOIN {A('emb3d')} USING (i, r, c)")
 
@@ -121,14 +129,14 @@ _HOUR0 = "TIMESTAMP_NTZ'2024-01-01 00:00:00'"
 def _asof(spark, d):
     """The last event at or before each hour of its day, by one window over events and hours together."""
     events = load(spark, d, "events").select("ts", "event_id", F.date_trunc("day", F.col("ts").cast("timestamp")).cast("date").alias("day"))
-    hours = spark.range(720).select(F.expr(f"{_HOUR0} + make_dt_interval(0, CAST(id AS INT))").alias("ts"), F.lit(None).cast("long").alias("event_id"), F.col("id").alias("hour"))
+    hours = spark.range(tables.event_hourly(spark, d).space.cells).select(F.expr(f"{_HOUR0} + make_dt_interval(0, CAST(id AS INT))").alias("ts"), F.lit(None).cast("long").alias("event_id"), F.col("id").alias("hour"))
     hours = hours.withColumn("day", F.col("ts").cast("date"))
     both = events.withColumn("hour", F.lit(None).cast("long")).unionByName(hours)
     upto = Window.partitionBy("day").orderBy("ts", F.col("hour").isNotNull(), "event_id").rowsBetween(Window.unboundedPreceding, 0)
     return both.withColumn("last_event", F.last("event_id", True).over(upto)).where("hour is not null").select("hour", "last_event")
 
 
-_add("join_asof", _asof, "WITH h AS (SELECT k AS hour, TIMESTAMP '2024-01-01' + to_hours(k) AS t FROM range(720) r(k)) SELECT hour, (SELECT arg_max(event_id, (ts, event_id)) FROM events e WHERE e.ts <= h.t AND CAST(e.ts AS DATE) = CAST(h.t AS DATE)) AS last_event FROM h")
+_add("join_asof", _asof, "WITH h AS (SELECT k AS hour, TIMESTAMP '2024-01-01' + to_hours(k) AS t FROM range((SELECT max(datediff('hour', TIMESTAMP '2024-01-01', ts)) + 1 FROM events)) r(k)) SELECT hour, (SELECT arg_max(event_id, (ts, event_id)) FROM events e WHERE e.ts <= h.t AND CAST(e.ts AS DATE) = CAST(h.t AS DATE)) AS last_event FROM h")
 _add("join_cross_grid", lambda spark, d: (lambda a: a.df.sparkSession.range(a.space.cells).select(*[c.alias(x) for c, x in zip(a.space.coordinates(F.col("id")), a.space.dims)]))(tables.event_cube(spark, d)), f"SELECT e, usr, day FROM {A('event_cube')}")
 
 
@@ -185,7 +193,7 @@ def _gla_stats(spark, d):
 
 
 _add("gla_stats", _gla_stats, f"SELECT count(v) AS n, sum(v) / count(v) AS mean, max(v) AS hi FROM {A('price_cube')}")
-_add("sort_agg_collect", _cells("emb2d", lambda c: c.groupBy("i").agg(F.transform(F.array_sort(F.collect_list(F.struct("j", "v"))), lambda x: x["v"]).alias("line"))), f"SELECT i, list(v ORDER BY j) AS line FROM {A('emb2d')} WHERE j < 8 GROUP BY i")
+_add("sort_agg_collect", _cells("emb2d", lambda c: c.groupBy("i").agg(F.transform(F.array_sort(F.collect_list(F.struct("j", "v"))), lambda x: x["v"]).alias("line"))), f"SELECT i, list(v ORDER BY j) AS line FROM {A('emb2d')} GROUP BY i")
 
 # --- windows, order, sets ---------------------------------------------------------------------------------------------------
 

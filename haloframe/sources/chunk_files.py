@@ -1,8 +1,10 @@
 """Array files in place: row-major Parquet read run by run, each run widened by its halo, without any shuffle.
 
-``save_row_major`` writes an array sorted by linear position with small row groups. The ``chunked_array`` source cuts
-the positions into runs, deals them out round robin, reads each widened run by row-group pruning and evaluates the
-function on it; neither an exchange nor a join takes part. A failed task reads its runs again and depends on no other.
+``save_row_major`` writes an array sorted by linear position with small row groups, and a manifest of the positions in
+each file. The ``chunked_array`` source cuts the positions into runs, deals them out round robin, reads each widened run
+from the files that hold it by row-group pruning and evaluates the function on it; neither an exchange nor a join takes
+part. A failed task reads its runs again and depends on no other. Files are opened by a filesystem handle of their URI,
+so that any shared storage that PyArrow reaches will do; the driver lists neither files nor runs.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from haloframe.array import GridArray
 from haloframe.neighborhood import discover, to_numpy
-from haloframe.plans.tiling import BoxPlan, run_shape
+from haloframe.plans.tiling import BoxPlan, RunPlan, run_shape
 from haloframe.space import GridSpace
 
 #: Bytes of a row group: small enough to prune to a run's halo.
@@ -32,8 +34,11 @@ def save_row_major(arr: GridArray, path: str, order: str = "row", files: int | N
     lin = arr.df.withColumn("lin", arr.space.linear(order))
     dealt = lin.repartitionByRange(files, "lin") if files else lin.repartitionByRange("lin")
     dealt.sortWithinPartitions("lin").select("lin", *arr.attrs).write.mode("overwrite").option("parquet.block.size", ROW_GROUP).parquet(f"{path}/cells")
+    spark = arr.df.sparkSession
+    cells = spark.read.parquet(f"{path}/cells").select(F.col("_metadata.file_name").alias("file"), "lin")
+    cells.groupBy("file").agg(F.min("lin").alias("first"), F.max("lin").alias("last")).write.mode("overwrite").parquet(f"{path}/manifest")
     meta = json.dumps({"dims": arr.space.dims, "sizes": arr.space.sizes, "attrs": arr.attrs, "order": order})
-    arr.df.sparkSession.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/grid")
+    spark.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/grid")
 
 
 def grid_of(spark: SparkSession, path: str) -> tuple[GridSpace, tuple[str, ...], str]:
@@ -46,7 +51,7 @@ def open_row_major(spark: SparkSession, path: str) -> GridArray:
     space, attrs, order = grid_of(spark, path)
     cells = spark.read.parquet(f"{path}/cells")
     coords = space.coordinates(F.col("lin"), order)
-    return GridArray(cells.select(*[c.alias(d) for c, d in zip(coords, space.dims)], *attrs), space, attrs)
+    return GridArray(cells.select(*[c.alias(d) for c, d in zip(coords, space.dims)], *attrs), space, attrs, "row" if order == "row" else "column", path)
 
 
 def save_packed(arr: GridArray, path: str, chunks: tuple[int, ...]) -> None:
@@ -66,8 +71,44 @@ def open_packed(spark: SparkSession, path: str) -> GridArray:
 
 
 class _Runs(InputPartition):
-    def __init__(self, runs: list[tuple[int, int]]):
-        self.runs = runs
+    """Every ``step``-th run from ``first`` up to ``end``."""
+
+    def __init__(self, first: int, end: int, step: int):
+        self.first, self.end, self.step = first, end, step
+
+
+def _filesystem(path: str):
+    """(handle, path there) of a folder given as URI or local path."""
+    from pyarrow import fs
+
+    if "://" in path or path.startswith("file:"):
+        return fs.FileSystem.from_uri(path if "://" in path else "file://" + path.removeprefix("file:"))
+    return fs.LocalFileSystem(), path
+
+
+class _Files:
+    """The array's files by the positions they hold; the last few stay open."""
+
+    def __init__(self, path: str):
+        import pyarrow.parquet as pq
+
+        self.fs, self.root = _filesystem(path)
+        table = pq.read_table(f"{self.root}/manifest", filesystem=self.fs)
+        self.names, self.first, self.last = table.column("file").to_pylist(), table.column("first").to_numpy(), table.column("last").to_numpy()
+        self.open: dict = {}
+
+    def read(self, a: int, b: int, columns: list[str]) -> pa.Table | None:
+        """Cells at positions [a, b)."""
+        import pyarrow.dataset as ds
+
+        parts = []
+        for k in np.flatnonzero((self.first < b) & (self.last >= a)).tolist():
+            if k not in self.open:
+                while len(self.open) >= 8:
+                    del self.open[next(iter(self.open))]
+                self.open[k] = ds.dataset(f"{self.root}/cells/{self.names[k]}", format="parquet", filesystem=self.fs)
+            parts.append(self.open[k].to_table(columns=columns, filter=(ds.field("lin") >= a) & (ds.field("lin") < b)))
+        return pa.concat_tables(parts) if parts else None
 
 
 class ChunkedArraySource(DataSource):
@@ -79,6 +120,8 @@ class ChunkedArraySource(DataSource):
 
     def schema(self):
         job = pickle.loads(base64.b64decode(self.options["plan"]))
+        if job["count"]:
+            return "run long, cells long, rows long"
         return ", ".join([f"{d} long" for d in job["space"].dims] + [f"{n} double" for n in job["access"].outputs])
 
     def reader(self, schema):
@@ -91,28 +134,29 @@ class _Reader(DataSourceReader):
 
     def partitions(self):
         plan, tasks = self.job["plan"], self.job["tasks"]
-        runs = [plan.run(q) for q in range(plan.chunk_count) if self._wanted(*plan.run(q))]
-        return [_Runs(runs[r::tasks]) for r in range(min(tasks, max(1, len(runs))))]
-
-    def _wanted(self, lo: int, hi: int) -> bool:
-        """Whether the run can hold an output of the wanted range of the slowest axis."""
-        if self.job["rows"] is None:
-            return True
-        stride = self.job["space"].strides(self.job["order"])[0]
-        return lo < self.job["rows"][1] * stride and hi > self.job["rows"][0] * stride
+        first, end = 0, plan.chunk_count
+        if self.job["rows"] is not None:  # runs that can hold an output of the wanted range of the slowest axis
+            stride = self.job["space"].strides(self.job["order"])[0]
+            if stride == max(self.job["space"].strides(self.job["order"])):
+                first, end = self.job["rows"][0] * stride // plan.length, min(end, -(-self.job["rows"][1] * stride // plan.length))
+        return [_Runs(first + r, end, tasks) for r in range(max(1, min(tasks, end - first)))]
 
     def read(self, partition):
-        import pyarrow.dataset as ds
-
         space, access, order = self.job["space"], self.job["access"], self.job["order"]
         attrs, shrink = self.job["attrs"], self.job["shrink"]
         strides = space.strides(order)
         back, ahead = space.reach(access.offsets, order)
-        cells = ds.dataset(self.path.removeprefix("file://") + "/cells", format="parquet")
+        files = _Files(self.path)
         names = [*space.dims, *access.outputs]
-        for lo, hi in partition.runs:
+        for q in range(partition.first, partition.end, partition.step):
+            lo, hi = self.job["plan"].run(q)
             a, b = max(0, lo - back), min(space.cells, hi + ahead)
-            table = cells.to_table(columns=["lin", *attrs], filter=(ds.field("lin") >= a) & (ds.field("lin") < b))
+            table = files.read(a, b, ["lin", *attrs])
+            if table is None:
+                continue
+            if self.job["count"]:
+                yield pa.RecordBatch.from_arrays([pa.array([q]), pa.array([hi - lo]), pa.array([table.num_rows])], names=["run", "cells", "rows"])
+                continue
             at = table.column("lin").to_numpy() - a
             here = np.zeros(b - a, bool)
             here[at] = True
@@ -147,13 +191,14 @@ class _Reader(DataSourceReader):
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
 
-def scan(spark: SparkSession, path: str, fn: Callable, *, out: str = "value", mem_cells: int = 1 << 20, tasks: int | None = None, shrink: bool = False, rows: tuple[int, int] | None = None) -> DataFrame:
-    """``fn`` applied to a saved array in place. ``rows`` limits outputs to a range of the slowest axis: other runs are not read."""
+def scan(spark: SparkSession, path: str, fn: Callable, *, out: str = "value", mem_cells: int = 1 << 20, tasks: int | None = None, shrink: bool = False, rows: tuple[int, int] | None = None, plan: RunPlan | None = None, count: bool = False) -> DataFrame:
+    """``fn`` applied to a saved array in place. ``rows`` limits outputs to a range of the slowest axis: other runs are not
+    read. ``plan`` sets the runs. ``count`` gives what each run reads instead: (run, cells, rows with the halo)."""
     space, attrs, order = grid_of(spark, path)
     access = discover(fn, space.rank, attrs, out)
     tasks = tasks or spark.sparkContext.defaultParallelism
     used = tuple(dict.fromkeys(a for _, a in access.cells)) or attrs[:1]
-    job = {"space": space, "access": access, "attrs": used, "order": order, "shrink": shrink, "rows": rows, "tasks": tasks, "plan": run_shape(mem_cells, tasks, space.sizes, order)}
+    job = {"space": space, "access": access, "attrs": used, "order": order, "shrink": shrink, "rows": rows, "tasks": tasks, "plan": plan or run_shape(mem_cells, tasks, space.sizes, order), "count": count}
     spark.dataSource.register(ChunkedArraySource)
-    plan = base64.b64encode(pickle.dumps(job)).decode()
-    return spark.read.format("chunked_array").option("path", path).option("plan", plan).load()
+    encoded = base64.b64encode(pickle.dumps(job)).decode()
+    return spark.read.format("chunked_array").option("path", path).option("plan", encoded).load()

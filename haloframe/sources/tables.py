@@ -36,10 +36,18 @@ def event_seq(spark, d):
     return GridArray.from_cells(df, ("i",), ("v",))
 
 
+def _extent(df: DataFrame, index: str) -> int:
+    """Size of an axis that starts at zero, from the data."""
+    row = df.agg(F.min(index).alias("lo"), F.max(index).alias("hi")).first()
+    if row["lo"] is not None and row["lo"] < 0:
+        raise ValueError(f"{index} {row['lo']} lies before {EPOCH}")
+    return int(row["hi"] or 0) + 1
+
+
 def event_hourly(spark, d):
     hour = F.floor((F.unix_timestamp(F.date_trunc("hour", F.col("ts").cast("timestamp"))) - F.unix_timestamp(F.lit(EPOCH).cast("timestamp"))) / 3600).cast("long")
     df = load(spark, d, "events").groupBy(hour.alias("h")).agg(F.count(F.lit(1)).alias("n"), F.sum(_cents(F.col("value"))).alias("cents"))
-    arr = GridArray(df, GridSpace(("h",), (720,)), ("n", "cents")).densify(0)
+    arr = GridArray(df, GridSpace(("h",), (_extent(df, "h"),)), ("n", "cents")).densify(0)
     return GridArray(arr.df.select("h", F.col("cents").cast("double").alias("v")), arr.space, ("v",))
 
 
@@ -71,11 +79,13 @@ def price_cube(spark, d):
 
 
 def event_cube(spark, d, dense: bool = True):
-    kind = sum((F.when(F.col("event_type") == k, F.lit(n)).otherwise(F.lit(0)) for n, k in enumerate(EVENT_TYPES)), F.lit(0)).cast("long")
+    """Cents by event type, user and day; a type that is unknown or missing is refused."""
+    place = F.array_position(F.array(*map(F.lit, EVENT_TYPES)), F.col("event_type"))
+    unknown = F.raise_error(F.concat(F.lit("unknown event type: "), F.coalesce("event_type", F.lit("none")))).cast("long")
+    kind = F.when(place > 0, place - 1).otherwise(unknown)
     day = F.datediff(F.col("ts").cast("date"), F.lit(EPOCH).cast("date")).cast("long")
     df = load(spark, d, "events").groupBy(kind.alias("e"), F.col("user_id").alias("usr"), day.alias("day")).agg(F.sum(_cents(F.col("value"))).alias("cents"))
-    users = int(load(spark, d, "events").agg(F.max("user_id")).first()[0] or 0) + 1
-    arr = GridArray(df, GridSpace(("e", "usr", "day"), (len(EVENT_TYPES), users, 30)), ("cents",))
+    arr = GridArray(df, GridSpace(("e", "usr", "day"), (len(EVENT_TYPES), _extent(df, "usr"), _extent(df, "day"))), ("cents",))
     arr = arr.densify(0) if dense else arr
     return GridArray(arr.df.select("e", "usr", "day", F.col("cents").cast("double").alias("v")), arr.space, ("v",))
 
@@ -101,7 +111,7 @@ def synthetic(spark, sizes):
 SQL = {
     "event_seq": ("SELECT event_id AS i, value AS v FROM events", ("i",), ("v",)),
     "event_hourly": (
-        "SELECT g.h, coalesce(x.v, 0.0::DOUBLE) AS v FROM (SELECT unnest(range(720)) AS h) g LEFT JOIN (SELECT datediff('hour', TIMESTAMP '2024-01-01', ts) AS h, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) AS v FROM events GROUP BY 1) x USING (h)",
+        "SELECT g.h, coalesce(x.v, 0.0::DOUBLE) AS v FROM (SELECT unnest(range((SELECT max(datediff('hour', TIMESTAMP '2024-01-01', ts)) + 1 FROM events))) AS h) g LEFT JOIN (SELECT datediff('hour', TIMESTAMP '2024-01-01', ts) AS h, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) AS v FROM events GROUP BY 1) x USING (h)",
         ("h",), ("v",),
     ),
     "order_seq": ("SELECT o_orderkey AS i, o_totalprice AS v FROM orders", ("i",), ("v",)),
@@ -116,7 +126,7 @@ SQL = {
         ("q", "d", "t"), ("v",),
     ),
     "event_cube": (
-        "SELECT g.e, g.usr, g.day, coalesce(x.v, 0.0::DOUBLE) AS v FROM (SELECT e.e, u.usr, unnest(range(30)) AS day FROM (SELECT unnest(range(5)) AS e) e, (SELECT unnest(range((SELECT max(user_id) + 1 FROM events))) AS usr) u) g LEFT JOIN (SELECT list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type)::BIGINT - 1 AS e, user_id AS usr, datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS day, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) AS v FROM events GROUP BY 1, 2, 3) x USING (e, usr, day)",
+        "SELECT g.e, g.usr, g.day, coalesce(x.v, 0.0::DOUBLE) AS v FROM (SELECT e.e, u.usr, unnest(range((SELECT max(datediff('day', DATE '2024-01-01', CAST(ts AS DATE))) + 1 FROM events))) AS day FROM (SELECT unnest(range(5)) AS e) e, (SELECT unnest(range((SELECT max(user_id) + 1 FROM events))) AS usr) u) g LEFT JOIN (SELECT list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type)::BIGINT - 1 AS e, user_id AS usr, datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS day, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) AS v FROM events GROUP BY 1, 2, 3) x USING (e, usr, day)",
         ("e", "usr", "day"), ("v",),
     ),
 }

@@ -105,6 +105,17 @@ def _scan(name: str, fn, **kw):
     return query
 
 
+def _stored(name: str, f):
+    """``f`` of the array read back from files whose order is known."""
+
+    def query(spark, d):
+        path = folder(spark, "array")
+        chunk_files.save_row_major(tables.ARRAYS[name](spark, d), path)
+        return f(chunk_files.open_row_major(spark, path))
+
+    return query
+
+
 def _rowarray(spark, d):
     emb = tables.load(spark, d, "embeddings").select(F.col("vec_id").alias("i"), F.transform("embedding", lambda x: x.cast("double")).alias("a"))
     out = rowarray.over_rows(emb, "i", "a", discover(_P2, 2, ("v",)), 64, 4096)
@@ -120,8 +131,14 @@ _same("poisson2d_frames", "poisson2d_emb", _arr("emb2d", lambda a: a.apply(_P2,
 _same("poisson2d_block", "poisson2d_emb", _arr("emb2d", lambda a: a.apply(_P2, engine="block", chunks=(64, 64)).df))
 _same("poisson2d_run_chunks", "poisson2d_emb", _arr("emb2d", lambda a: a.apply(_P2, engine="block", chunks=tiling.run_shape(8192, 8, a.space.sizes)).df))
 _same("poisson2d_scan", "poisson2d_emb", _scan("emb2d", _P2))
+_same("poisson2d_layout_runs", "poisson2d_emb", _stored("emb2d", lambda a: a.apply(_P2, engine="frames").df))
+_same("poisson2d_stored", "poisson2d_emb", _stored("emb2d", lambda a: a.apply(_P2).df))
+_same("laplacian_scan", "laplacian_emb3d", _scan("emb3d", st.laplacian(3)))
+_same("vorticity_scan", "vorticity_ship", _scan("ship_supp", st.vorticity("u", "w")))
+_same("smooth_scan", "smooth_event_cube", _scan("event_cube", st.moving_average(3, 2, 3)))
 _same("poisson2d_rowarray", "poisson2d_emb", _rowarray)
 _same("poisson2d_selfjoin", "poisson2d_emb", _arr("emb2d", baselines.self_join, _P2))
+_same("poisson2d_selfjoin_broadcast", "poisson2d_emb", _arr("emb2d", baselines.self_join, _P2, hint="broadcast"))
 _same("poisson2d_selfjoin_hash", "poisson2d_emb", _arr("emb2d", baselines.self_join, _P2, hint="shuffle_hash"))
 _same("poisson2d_replicate", "poisson2d_emb", _arr("emb2d", baselines.replicate_reduce, _P2))
 _same("poisson2d_replicate_rdd", "poisson2d_emb", _arr("emb2d", baselines.replicate_reduce_rdd, _P2))
@@ -166,9 +183,13 @@ _add("result_where", _arr("emb2d", lambda a: a.apply(_P2, where=F.col("value") >
 _add("stride_sample", _arr("emb2d", lambda a: a.apply(_P2, stride=(5, 4)).df), f"SELECT i // 5 AS i, j // 4 AS j, value FROM ({SQL['poisson2d_emb']}) WHERE i % 5 = 0 AND j % 4 = 0")
 _add("reshape_rowarray", lambda spark, d: tables.load(spark, d, "embeddings").select(F.col("vec_id").alias("i"), F.posexplode(rowarray.inside(F.transform("embedding", lambda x: x.cast("double")), discover(_P2, 2, ("v",)), (8, 8))).alias("p", "value")).select("i", F.col("p").cast("long").alias("p"), "value"),
      f"SELECT i, r * 8 + c AS p, value FROM ({stencil_sql('', _P2, source='SELECT i * 100 + r AS i0, i, r, c, v FROM (' + array_sql('emb3d') + ')', meta=(('i0', 'c'), ('v',))).replace('SELECT a.i0, a.c,', 'SELECT a.i, a.r, a.c,')})")
+_CLAMPED = lambda s: min(0.25, s(0, 0) - s(0, -1))
 _add("opaque_udf", _arr("emb2d", lambda a: a.apply(lambda s: max(s(0, 0), s(0, 1)) if s(0, 0) > 0 else s(0, 1), default_halo=1, engine="block").df),
      f"WITH c AS ({array_sql('emb2d')}) SELECT a.i, a.j, CASE WHEN b.v IS NULL THEN NULL WHEN a.v > 0 THEN greatest(a.v, b.v) ELSE b.v END AS value FROM c a LEFT JOIN c b ON b.i = a.i AND b.j = a.j + 1")
 
+_add("opaque_udf_trial", _arr("emb2d", lambda a: a.apply(_CLAMPED, points="tasks", engine="block").df),
+     f"WITH c AS ({array_sql('emb2d')}) SELECT a.i, a.j, CASE WHEN b.v IS NULL THEN NULL ELSE least(0.25::DOUBLE, a.v - b.v) END AS value FROM c a LEFT JOIN c b ON b.i = a.i AND b.j = a.j - 1")
+
 # --- measures ----------------------------------------------------------------------------------------------------------
 
 
@@ -297,24 +318,37 @@ SELECT c1, c2, chunks, ghosts, c1 * c2 + ghosts / chunks AS extended, (2.0::DOUB
 
 
 def _replication(spark, d):
-    arr = tables.emb2d(spark, d)
-    plan = BoxPlan(arr.space.sizes, (64, 16))
-    base = arr.df.count()
-    parts = {"replicate": baselines.replicated(arr, _P2), "static_halo": extend(arr.df, arr.space, plan, Halo.width(1, 2)), "self_join": None, "scan": arr.df}
+    """Rows that each strategy sends or reads, counted on the frames that it evaluates."""
     out = None
-    for name, df in parts.items():
-        if df is None:
-            df = spark.range(base * 5)
-        n = df.agg(F.count(F.lit(1)).alias("rows")).select(F.lit(name).alias("strategy"), "rows", (F.col("rows") / F.lit(base)).alias("factor"))
-        out = n if out is None else out.unionByName(n)
+    for name, fn, chunks in (("emb2d", _P2, (64, 16)), ("emb3d", _P3, (20, 4, 4))):
+        arr = tables.ARRAYS[name](spark, d)
+        plan = BoxPlan(arr.space.sizes, chunks)
+        base, path = arr.df.count(), folder(spark, "replication")
+        chunk_files.save_row_major(arr, path)
+        length = min(4096, arr.space.cells // 8)
+        run = RunPlan(arr.space.sizes, length, (0,) * arr.space.rank)
+        parts = {
+            "replicate": baselines.replicated(arr, fn).agg(F.count(F.lit(1)).alias("rows")),
+            "static_halo": extend(arr.df, arr.space, plan, Halo.width(1, arr.space.rank)).agg(F.count(F.lit(1)).alias("rows")),
+            "self_join": baselines.self_join_inputs(arr, fn).agg(F.count(F.lit(1)).alias("rows")),
+            "scan": chunk_files.scan(spark, path, fn, plan=run, count=True).agg(F.sum("rows").alias("rows")),
+        }
+        for strategy, n in parts.items():
+            n = n.select(F.lit(name).alias("array"), F.lit(strategy).alias("strategy"), "rows", (F.col("rows") / F.lit(base)).alias("factor"))
+            out = n if out is None else out.unionByName(n)
     return out
 
 
+_RUN = "least(4096, n * 64 // 8)"
 _add("replication_factor", _replication, f"""
-WITH n AS (SELECT {_N1} AS n), x(strategy, rows) AS (
-  SELECT 'replicate', CAST(5 * n * 64 - 2 * n - 2 * 64 AS BIGINT) FROM n UNION ALL
-  SELECT 'static_halo', CAST({_axis_sql('n', '64', '1', '1')} * {_axis_sql('64', '16', '1', '1')} AS BIGINT) FROM n UNION ALL
-  SELECT 'self_join', n * 64 * 5 FROM n UNION ALL SELECT 'scan', n * 64 FROM n)
-SELECT strategy, rows, rows / (n * 64) AS factor FROM x, n""")
+WITH n AS (SELECT {_N1} AS n), x("array", strategy, rows) AS (
+  SELECT 'emb2d', 'replicate', CAST(5 * n * 64 - 2 * n - 2 * 64 AS BIGINT) FROM n UNION ALL
+  SELECT 'emb2d', 'static_halo', CAST({_axis_sql('n', '64', '1', '1')} * {_axis_sql('64', '16', '1', '1')} AS BIGINT) FROM n UNION ALL
+  SELECT 'emb2d', 'self_join', n * 64 * 5 FROM n UNION ALL
+  SELECT 'emb3d', 'replicate', CAST(7 * n * 64 - 2 * 64 - 4 * n * 8 AS BIGINT) FROM n UNION ALL
+  SELECT 'emb3d', 'static_halo', CAST({_axis_sql('n', '20', '1', '1')} * {_axis_sql('8', '4', '1', '1')} * {_axis_sql('8', '4', '1', '1')} AS BIGINT) FROM n UNION ALL
+  SELECT 'emb3d', 'self_join', n * 64 * 7 FROM n UNION ALL
+  SELECT a, 'scan', CAST({_axis_sql('(n * 64)', _RUN, '64', '64')} AS BIGINT) FROM n, (VALUES ('emb2d'), ('emb3d')) v(a))
+SELECT "array", strategy, rows, rows / (n * 64) AS factor FROM x, n""")
 _add("load_balance", lambda spark, d: spark.createDataFrame([(p, *cost.balance(BoxPlan(_sizes(spark, d, "emb2d"), (64, 16)), p)[1:]) for p in (2, 4, 8)], "tasks long, most long, fewest long"),
      f"SELECT t::BIGINT AS tasks, CAST(ceil(c / t) AS BIGINT) AS most, c // t AS fewest FROM (SELECT CAST(ceil({_N1} / 64) * 4 AS BIGINT) AS c), (VALUES (2), (4), (8)) v(t)")

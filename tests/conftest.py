@@ -21,6 +21,7 @@ def spark():
         .config("spark.ui.enabled", "false")
         .config("spark.driver.memory", "4g")
         .config("spark.sql.session.timeZone", "UTC")
+        .config("spark.checkpoint.dir", "/tmp/checkpoints/haloframe-tests")
         .getOrCreate()
     )
     s.sparkContext.setLogLevel("ERROR")
