@@ -42,9 +42,9 @@ def line_hashes(text: Column) -> Column:
     return F.transform(full_lines(text), lambda x: F.xxhash64(x))
 
 
-def line_words(text: Column, most: int) -> Column:
-    """Numbers of words of the non-blank lines, in order; ``most`` stands for more."""
-    return F.transform(full_lines(text), lambda x: F.least(F.size(words(x)), F.lit(most)))
+def counted_lines(text: Column, most: int) -> Column:
+    """Structs (h, c) of the non-blank lines, in order: hash and number of words; ``most`` stands for more."""
+    return F.transform(full_lines(text), lambda x: F.struct(F.xxhash64(x).alias("h"), F.least(F.size(words(x)), F.lit(most)).alias("c")))
 
 
 def windows_of(hashes: Column, counts: Column, window: int, run_words: int) -> Column:
@@ -52,12 +52,12 @@ def windows_of(hashes: Column, counts: Column, window: int, run_words: int) -> C
 
     def each(h: Column, starts: Column, k: int, *mark: Column) -> Column:
         def one(j: Column) -> Column:
-            inside = [F.get(h, j + x) for x in range(k)]
-            least = F.least(*inside) if k > 1 else inside[0]
-            at = j
-            for x in range(k):  # the last of equal lines owns the window
-                at = F.when(F.get(h, j + x) == least, j + x).otherwise(at)
-            return F.struct(j.alias("j"), F.lit(k).alias("k"), least.alias("f"), at.alias("at"), F.xxhash64(*inside, *mark).alias("w"))
+            def owned(x: Column) -> Column:
+                least = F.array_min(x)
+                last = j + k - F.array_position(F.reverse(x), least).cast("int")  # the last of equal lines owns the window
+                return F.struct(j.alias("j"), F.lit(k).alias("k"), least.alias("f"), last.alias("at"), F.xxhash64(F.lit(k), x, *mark).alias("w"))
+
+            return let(F.slice(h, j + 1, k), owned)
 
         return F.transform(starts, one)
 
@@ -81,9 +81,9 @@ def windows_of(hashes: Column, counts: Column, window: int, run_words: int) -> C
 def repeated_lines(docs: DataFrame, window: int = WINDOW, run_words: int = RUN_WORDS) -> DataFrame:
     """(doc_id_, th_, lines): numbers of each document's non-blank lines that lie in a run with an earlier place."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    slim = docs.select("doc_id", F.xxhash64(text).alias("th"), line_hashes(F.col("text")).alias("h"), line_words(F.col("text"), run_words).alias("c"))
-    slim = materialize(slim.where(F.size("h") > 0), "lines").distinct()
-    every = slim.select("doc_id", "th", windows_of(F.col("h"), F.col("c"), window, run_words).alias("ws"))
+    slim = docs.select("doc_id", F.xxhash64(text).alias("th"), counted_lines(F.col("text"), run_words).alias("l"))
+    slim = materialize(slim.where(F.size("l") > 0), "lines").distinct()
+    every = slim.select("doc_id", "th", windows_of(F.col("l.h"), F.col("l.c"), window, run_words).alias("ws"))
     owners = every.select("doc_id", "th", F.explode(F.array_distinct(F.transform("ws", lambda x: F.struct(x["f"].alias("f"), x["at"].alias("at"))))).alias("o"))
     often = owners.groupBy(F.col("o.f").alias("f")).count().where("count > 1").select(F.col("f").alias("f_"))
     found = every.select("doc_id", "th", F.explode("ws").alias("x")).select("doc_id", "th", "x.j", "x.k", "x.f", "x.w")
