@@ -44,7 +44,9 @@ def connected_components(edges: DataFrame, label: str = "cc") -> DataFrame:
         now, before, seen = nxt, seen, _signature(nxt)
         if seen == before:
             break
-    return _with_roots(now)
+    out = _with_roots(now)
+    out._scratch_path = now._scratch_path  # for release
+    return out
 
 
 def _with_roots(stars: DataFrame) -> DataFrame:

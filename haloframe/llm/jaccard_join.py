@@ -182,7 +182,7 @@ def whole_buckets(opened: DataFrame, sets: DataFrame, sim: Similarity) -> DataFr
 
     Linked sets share least_size(larger) members at least, so each may drop all but its n - least_size(n) + 2 rarest.
     """
-    mine = materialize(opened.select(F.col("node").alias("m")).distinct(), "open")
+    mine = materialize(opened.select(F.col("node").alias("m")).distinct(), "open")  # some bytes a node, until the end
     tagged = sets.select("node", F.xxhash64("node").alias("tag"), F.col("n").cast("int").alias("n"), "hashes").join(small_side(mine, "2"), F.col("node") == F.col("m"), "left_semi")
     return _buckets(tagged.select("tag", "n", F.explode("hashes").alias("key")), F.expr(f"(cast(n as bigint) * {sim.percent} + 99) div 100 - 2"), tagged)
 
@@ -222,7 +222,9 @@ def bounded(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
             rows = zip(*(c.to_pylist() for c in batch.columns[2:]))
             yield batch.select(["a", "b"]).take(pa.array([i for i, r in enumerate(rows) if _possible(*r, sim)], pa.int64()))
 
-    return materialize(_both(pairs, sets, "n", "vec", "oct").mapInArrow(bound, "a binary, b binary"), "bounded")
+    out = materialize(_both(pairs, sets, "n", "vec", "oct").mapInArrow(bound, "a binary, b binary"), "bounded")
+    release(pairs)
+    return out
 
 
 def verified(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
@@ -230,7 +232,9 @@ def verified(pairs: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
     shared = F.size(F.array_intersect("hashes_a", "hashes_b"))
     counted = _both(pairs, sets, "n", "hashes").select("a", "b", "n_a", "n_b", shared.cast("long").alias("shared"))
     linked = F.col("shared") * 100 >= (F.col("n_a") + F.col("n_b") - F.col("shared")) * sim.percent
-    return materialize(counted.where(linked).select("a", "b").distinct(), "links")
+    out = materialize(counted.where(linked).select("a", "b").distinct(), "links")
+    release(pairs)
+    return out
 
 
 class Page:
@@ -348,9 +352,12 @@ def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int,
     # the table level of the tree: boxes of pages that share their key, and of them the pairs that may hold a link
     at = F.struct("oct", "page")
     spread = rows.groupBy("key").agg(F.min(at).alias("lo"), F.max(at).alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
-    several = materialize(rows.join(materialize(spread, "spread"), F.col("key") == F.col("key_"), "left_semi"), "several")
+    spread = materialize(spread, "spread")
+    several = materialize(rows.join(spread, F.col("key") == F.col("key_"), "left_semi"), "several")
     if several.isEmpty():
-        return materialize(found, "proposed")
+        out = materialize(found, "proposed")
+        release(rows, spread, several)
+        return out
     boxes = materialize(dealt(several).mapInArrow(_boxes, "key bigint, oct int, page int, least bigint, box binary"), "boxes")
     other = boxes.select(*[F.col(c).alias(f"{c}2") for c in boxes.columns])
     before = (F.col("oct") < F.col("oct2")) | ((F.col("oct") == F.col("oct2")) & (F.col("page") < F.col("page2")))
@@ -380,23 +387,32 @@ def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int,
         return _proposed(pairs(), sim, first, last)
 
     met = side(0, "oct", "page").unionByName(side(1, "oct2", "page2")).repartition(*where).sortWithinPartitions(*where, "side", "node")
-    return materialize(found.unionByName(met.mapInArrow(between, PAIRS)), "proposed")
+    out = materialize(found.unionByName(met.mapInArrow(between, PAIRS)), "proposed")
+    release(rows, spread, several, boxes, near)
+    return out
 
 
 def _opened(buckets: DataFrame, links: DataFrame) -> DataFrame:
     """(key, size, node, label): buckets whose nodes are of several classes under ``links``; each round reads less."""
-    label = connected_components(links).select(F.col("node").alias("m"), "component")
-    seen = buckets.join(label, F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
+    label = connected_components(links)
+    named = label.select(F.col("node").alias("m"), "component")
+    seen = buckets.join(named, F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
     seen = materialize(seen, "labelled")
     mixed = seen.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
-    return materialize(seen.join(materialize(mixed, "mixed"), F.col("key") == F.col("key_"), "left_semi"), "opened")
+    mixed = materialize(mixed, "mixed")
+    out = materialize(seen.join(mixed, F.col("key") == F.col("key_"), "left_semi"), "opened")
+    release(label, seen, mixed)
+    return out
 
 
 def _stars(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
     """Links of nodes to the least node of a bucket."""
     least = buckets.groupBy("key").agg(F.min("node").alias("b")).select(F.col("key").alias("key_"), "b")
-    stars = buckets.join(materialize(least, "least"), F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
-    return verified(bounded(materialize(stars, "stars"), sets, sim), sets, sim)
+    least = materialize(least, "least")
+    stars = buckets.join(least, F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
+    stars = materialize(stars, "stars")
+    release(least)
+    return verified(bounded(stars, sets, sim), sets, sim)
 
 
 def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
@@ -405,18 +421,30 @@ def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame
     opened = _opened(buckets, links)
     if opened.isEmpty():
         return links
+
+    def joined(old: DataFrame, new: DataFrame) -> DataFrame:
+        both = materialize(old.unionByName(new), "links")
+        release(old, new)
+        return both
+
     buckets = whole_buckets(opened, sets, sim)
-    links = materialize(links.unionByName(_stars(buckets, sets, sim)), "links")
+    release(opened)
+    links = joined(links, _stars(buckets, sets, sim))
     first, last = 0, FIRST_PARTNERS
     while True:
         opened = _opened(buckets, links)
+        release(buckets)
         if opened.isEmpty():
             return links
         found = tree_pairs(opened, sets, sim, first, last)
-        links = materialize(links.unionByName(verified(materialize(found.where("not more").select("a", "b").distinct(), "pairs"), sets, sim)), "links")
-        if found.where("more").isEmpty():
+        pairs = materialize(found.where("not more").select("a", "b").distinct(), "pairs")
+        done = found.where("more").isEmpty()
+        release(found)
+        links = joined(links, verified(pairs, sets, sim))
+        if done:
             return links
         buckets, first, last = opened.drop("label"), last, last * MORE_PARTNERS
+        buckets._scratch_path = opened._scratch_path
 
 
 def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataFrame:
@@ -446,12 +474,13 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataF
     wanted = with_keys(keyed(docs), small_side(placed, "3"), "inner").select("node", "body")
     sets = materialize(wanted.mapInArrow(describe, "node binary, n bigint, oct int, vec binary, hashes array<bigint>"), "hashes")
     links = all_links(buckets, sets, sim)
-    label = connected_components(links, "classes").select(F.col("node").alias("m"), F.col("component").alias("label"))
+    components = connected_components(links, "classes")
+    label = components.select(F.col("node").alias("m"), F.col("component").alias("label"))
     labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "least_id", F.coalesce("label", "node").alias("label"))
     names = labelled.groupBy("label").agg(F.min("least_id").alias("component_id")).withColumnRenamed("label", "l")
     named = labelled.join(names, F.col("label") == F.col("l")).select(F.col("node").alias("node_"), "component_id", F.col("label").alias("class_id"))
     named = materialize(named, "named")
-    release(sets, buckets)
+    release(sets, buckets, unique, placed, links, components)
     out = nodes.join(named, F.col("node") == F.col("node_"), "left")
     return out.select("doc_id", "th", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "class_id")
 

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from haloframe.llm.native import BLANK, fresh, let, words
-from haloframe.llm.scratch import materialize
+from haloframe.llm.scratch import materialize, release
 
 #: Lines that must repeat in a row.
 WINDOW = 3
@@ -82,13 +82,14 @@ def repeated_lines(docs: DataFrame, window: int = WINDOW, run_words: int = RUN_W
     """(doc_id_, th_, lines): numbers of each document's non-blank lines that lie in a run with an earlier place."""
     text = F.coalesce(F.col("text"), F.lit(""))
     slim = docs.select("doc_id", F.xxhash64(text).alias("th"), counted_lines(F.col("text"), run_words).alias("l"))
-    slim = materialize(slim.where(F.size("l") > 0), "lines").distinct()
-    every = slim.select("doc_id", "th", windows_of(F.col("l.h"), F.col("l.c"), window, run_words).alias("ws"))
+    lines = materialize(slim.where(F.size("l") > 0), "lines")
+    every = lines.distinct().select("doc_id", "th", windows_of(F.col("l.h"), F.col("l.c"), window, run_words).alias("ws"))
     owners = every.select("doc_id", "th", F.explode(F.array_distinct(F.transform("ws", lambda x: F.struct(x["f"].alias("f"), x["at"].alias("at"))))).alias("o"))
     often = owners.groupBy(F.col("o.f").alias("f")).count().where("count > 1").select(F.col("f").alias("f_"))
     found = every.select("doc_id", "th", F.explode("ws").alias("x")).select("doc_id", "th", "x.j", "x.k", "x.f", "x.w")
     often = materialize(often, "often")  # a side of its own exchange, so that a join on a frequent owner can be split
     found = materialize(found.join(often, F.col("f") == F.col("f_"), "left_semi").select("doc_id", "th", "j", "k", "w"), "windows")
+    release(lines, often)
     place = F.struct("doc_id", "th", "j")
     first = found.groupBy("w").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("w").alias("w_"), "first")
     later = found.join(first, F.col("w") == F.col("w_")).where(~place.eqNullSafe(F.col("first")))

@@ -49,6 +49,7 @@ def release(*frames: DataFrame) -> None:
         path = getattr(df, "_scratch_path", None)
         if path:
             _delete(df.sparkSession, path)
+            _written[:] = [w for w in _written if w[1] != path]
 
 
 def _delete(spark: SparkSession, path: str) -> None:
