@@ -11,7 +11,6 @@ An empty table gives an empty table.
 from __future__ import annotations
 
 from dataclasses import dataclass
-from string import ascii_lowercase, ascii_uppercase
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -90,19 +89,23 @@ def repeated_window_words(tokens: Column, size: int = 3) -> Column:
     return F.when(F.size(tokens) > size, let(let(hashes, windows), counted)).otherwise(F.lit(0).cast("long"))
 
 
+def count_of(body: Column, members: str) -> Column:
+    """Characters of ``body`` in the character class ``members``; runs of all others are cut out in one scan."""
+    return F.length(F.regexp_replace(body, f"[^{members}]+", "")).cast("long")
+
+
 def measures(text: Column, tokens: Column) -> dict[str, Column]:
     """Counts over one text; ``tokens`` is the column of its words."""
     body = F.coalesce(text, F.lit(""))
     lines = F.filter(F.split(body, "\n"), lambda x: x.rlike(f"[^{BLANK}]"))
-    letters = F.translate(body, " \t\n\x0b\f\r", "")
     return {
         "n_words": F.size(tokens).cast("long"),
-        "word_chars": F.length(letters).cast("long"),
-        "n_symbols": (F.length(body) - F.length(F.translate(body, SYMBOLS, ""))).cast("long"),
+        "word_chars": F.length(F.array_join(tokens, "")).cast("long"),
+        "n_symbols": count_of(body, "".join(f"\\{c}" for c in SYMBOLS)),
         "n_dup_lines": let(lines, lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
         "n_lines": F.size(lines).cast("long"),
-        "n_upper": (F.length(body) - F.length(F.translate(body, ascii_uppercase, ""))).cast("long"),
-        "n_lower": (F.length(body) - F.length(F.translate(body, ascii_lowercase, ""))).cast("long"),
+        "n_upper": count_of(body, "A-Z"),
+        "n_lower": count_of(body, "a-z"),
         "stop_words": F.size(F.array_intersect(tokens, F.array(*map(F.lit, STOP_WORDS)))).cast("long"),
     }
 
