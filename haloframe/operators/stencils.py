@@ -133,12 +133,18 @@ def peaks(arr: GridArray, threshold: float | None = None, k: int | None = None)
     return found.orderBy(F.col("value").desc(), *arr.space.dims).limit(k) if k else found
 
 
-def k_point(k: int, rank: int, seed: int = 7, reach: int = 8) -> Callable:
-    """A sum over k cells: the face neighbours first, then random offsets."""
+def k_offsets(k: int, rank: int, seed: int = 7, reach: int = 8) -> list[tuple[int, ...]]:
+    """k offsets: the cell and its face neighbours first, then random ones."""
     rng = random.Random(seed)
     offsets = [_unit(rank, 0, 0)] + [_unit(rank, a, s) for a in range(rank) for s in (-1, 1)]
     while len(offsets) < k:
         o = tuple(rng.randint(-reach, reach) for _ in range(rank))
         if o not in offsets:
             offsets.append(o)
-    return lambda s: s.sum(offsets[:k])
+    return offsets[:k]
+
+
+def k_point(k: int, rank: int, seed: int = 7, reach: int = 8) -> Callable:
+    """A sum over the cells of :func:`k_offsets`."""
+    offsets = k_offsets(k, rank, seed, reach)
+    return lambda s: s.sum(offsets)

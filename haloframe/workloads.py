@@ -14,6 +14,7 @@ from haloframe.plans import cost, tiling
 from haloframe.plans.tiling import BoxPlan, RunPlan
 from haloframe.scratch import folder
 from haloframe.sources import chunk_files, tables
+from haloframe.testing import mismatches
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -273,16 +274,23 @@ _add("halo_static_vs_demand", _static_vs_demand, " UNION ALL ".join(
     f"SELECT '{a}' AS \"array\", '{p}' AS policy, CAST({x} AS BIGINT) AS rows_read" for a, axes in (("emb2d", _E2), ("emb3d", _E3)) for p, x in zip(("static", "on_demand"), _demand_sql(axes))))
 
 
+#: Rank and number of cells of the trial runs.
+PROBES = [(rank, k) for rank in (2, 3) for k in (4, 8, 16, 32, 64, 128, 256)]
+
+
 def _probe_overhead(spark, d):
     rows = []
-    for rank in (2, 3):
-        for k in (4, 8, 16, 32, 64, 128, 256):
-            access = discover(st.k_point(k, rank), rank, ("v",))
-            rows.append((rank, k, len(access.cells), list(access.halo.lo), list(access.halo.hi)))
+    for rank, k in PROBES:
+        access = discover(st.k_point(k, rank), rank, ("v",))
+        rows.append((rank, k, len(access.cells), list(access.halo.lo), list(access.halo.hi)))
     return spark.createDataFrame(rows, "rank long, k long, cells long, halo_lo array<long>, halo_hi array<long>")
 
 
-_add("probe_overhead", _probe_overhead)
+_read = ", ".join(f"({rank}, {k}, {list(o)})" for rank, k in PROBES for o in st.k_offsets(k, rank))
+_add("probe_overhead", _probe_overhead, f"""
+WITH o(rank, k, o) AS (VALUES {_read}), a AS (SELECT rank, k, a, greatest(0, max(-o[a])) AS lo, greatest(0, max(o[a])) AS hi FROM (SELECT *, unnest(range(1, rank + 1)) AS a FROM o) GROUP BY ALL),
+n AS (SELECT rank, k, count(DISTINCT o) AS cells FROM o GROUP BY ALL)
+SELECT rank::BIGINT AS rank, k::BIGINT AS k, any_value(cells) AS cells, list(lo::BIGINT ORDER BY a) AS halo_lo, list(hi::BIGINT ORDER BY a) AS halo_hi FROM a JOIN n USING (rank, k) GROUP BY rank, k""")
 
 
 def _chunk_plans(spark, d):
@@ -298,7 +306,20 @@ def _chunk_plans(spark, d):
     return spark.createDataFrame(rows, "array string, tasks long, cells long, digits array<long>, runs long, cube array<long>, slab_rows long")
 
 
-_add("chunk_plan_table", _chunk_plans)
+# an axis of size 1 in front makes every array three-dimensional; cut() fills the axes from the shortest on
+_add("chunk_plan_table", _chunk_plans, f"""
+WITH a(name, z) AS (SELECT 'emb2d', [1, {_N1}, 64] UNION ALL SELECT 'emb3d', [{_N1}, 8, 8] UNION ALL SELECT 'price_cube', [50, 11, 9]
+  UNION ALL SELECT 'ship_supp', (SELECT [1, max((year(l_shipdate) - 1995) * 12 + month(l_shipdate)), max(l_suppkey) + 1] FROM lineitem)),
+s AS (SELECT *, greatest(1, least(1048576, z[1] * z[2] * z[3] // t)) AS s, list_sort([{{'n': z[1], 'a': 1}}, {{'n': z[2], 'a': 2}}, {{'n': z[3], 'a': 3}}]) AS o
+  FROM (SELECT name, list_transform(z, lambda x: x::BIGINT) AS z, t::BIGINT AS t FROM a, (VALUES (1), (2), (4), (8), (16)) v(t))),
+x AS (SELECT *, least(o[1].n, (SELECT max(w) FROM range(1, 103) r(w) WHERE w * w * w <= s)) AS c1 FROM s),
+y AS (SELECT *, least(o[2].n, (SELECT max(w) FROM range(1, 1026) r(w) WHERE w * w <= greatest(1, s // c1))) AS c2 FROM x),
+c AS (SELECT *, greatest(1, least(o[3].n, greatest(1, s // c1) // c2)) AS c3 FROM y),
+p AS (SELECT *, list_transform(list_sort([{{'a': o[1].a, 'c': c1}}, {{'a': o[2].a, 'c': c2}}, {{'a': o[3].a, 'c': c3}}]), lambda x: x.c::BIGINT) AS cube,
+  [s // (z[2] * z[3]), s % (z[2] * z[3]) // z[3], s % z[3]] AS digits FROM c)
+SELECT name AS "array", t AS tasks, s AS cells, CASE WHEN name IN ('emb2d', 'ship_supp') THEN [s // z[3], s % z[3]] ELSE digits END AS digits, CAST(ceil(z[1] * z[2] * z[3] / s) AS BIGINT) AS runs,
+  CASE WHEN name IN ('emb2d', 'ship_supp') THEN cube[2:] ELSE cube END AS cube,
+  CASE WHEN name IN ('emb2d', 'ship_supp') THEN least(z[2], greatest(1, s // z[3])) ELSE least(z[1], greatest(1, s // (z[2] * z[3]))) END AS slab_rows FROM p""")
 _add("chunk_cells_table", lambda spark, d: _chunk_plans(spark, d).where("array = 'emb2d'").select("tasks", "cells", "runs", F.col("digits")[0].alias("digit1"), F.col("digits")[1].alias("digit2"), "slab_rows"),
      f"SELECT t::BIGINT AS tasks, s AS cells, CAST(ceil(n * 64 / s) AS BIGINT) AS runs, s // 64 AS digit1, s % 64 AS digit2, least(n, greatest(1, s // 64)) AS slab_rows FROM (SELECT t, n, CAST(least(1048576, n * 64 // t) AS BIGINT) AS s FROM (SELECT {_N1} AS n), (VALUES (1), (2), (4), (8), (16)) v(t))")
 
@@ -352,3 +373,20 @@ WITH n AS (SELECT {_N1} AS n), x("array", strategy, rows) AS (
 SELECT "array", strategy, rows, rows / (n * 64) AS factor FROM x, n""")
 _add("load_balance", lambda spark, d: spark.createDataFrame([(p, *cost.balance(BoxPlan(_sizes(spark, d, "emb2d"), (64, 16)), p)[1:]) for p in (2, 4, 8)], "tasks long, most long, fewest long"),
      f"SELECT t::BIGINT AS tasks, CAST(ceil(c / t) AS BIGINT) AS most, c // t AS fewest FROM (SELECT CAST(ceil({_N1} / 64) * 4 AS BIGINT) AS c), (VALUES (2), (4), (8)) v(t)")
+
+
+def _equality(spark, d):
+    """Cells in which another engine or a baseline differs from the packed exchange, by operator."""
+    out = None
+    for name, fn, chunks in (("emb2d", _P2, (64, 16)), ("emb3d", _P3, (20, 4, 4))):
+        arr = tables.ARRAYS[name](spark, d)
+        want = arr.apply(fn, engine="block", chunks=chunks).df
+        others = {"frames": arr.apply(fn, engine="frames", chunks=chunks).df, "replicate_reduce": baselines.replicate_reduce(arr, fn)}
+        for other, got in others.items():
+            part = mismatches(got, want, arr.space.dims, "value", 1e-12).agg(F.count(F.lit(1)).alias("cells"))
+            part = part.select(F.lit(name).alias("array"), F.lit(other).alias("other"), "cells")
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
+_add("cell_equality", _equality, "SELECT * FROM (VALUES ('emb2d', 'frames', 0::BIGINT), ('emb2d', 'replicate_reduce', 0::BIGINT), ('emb3d', 'frames', 0::BIGINT), ('emb3d', 'replicate_reduce', 0::BIGINT)) v(\"array\", other, cells)")

@@ -14,6 +14,7 @@ from haloframe.operators import stencils as st
 from haloframe.plans import cost
 from haloframe.plans.tiling import BoxPlan, run_shape
 from haloframe.sources import chunk_files, tables
+from haloframe.testing import assert_same_cells, mismatches
 
 
 def make(spark, values: np.ndarray, missing=()):
@@ -158,3 +159,18 @@ def test_chain_equals_two_steps(spark):
     arr = make(spark, np.arange(30.0).reshape(6, 5) ** 2)
     f, g = st.cross_mean, st.central_difference(2, 1)
     assert table(arr.apply_chain([f, g]).df, 2) == table(arr.apply(f).apply(g).df, 2)
+
+
+def test_mismatches_finds_values_rows_and_missing_cells(spark):
+    def cells(*rows):
+        return spark.createDataFrame(rows, "i long, value double")
+
+    want = cells((0, 1.0), (1, None), (2, float("nan")), (3, 4.0), (4, 5.0), (4, 6.0))
+    assert_same_cells(want, want, ("i",))
+    got = cells((0, 1.5), (1, None), (2, float("nan")), (3, 4.0 + 1e-13), (4, 5.0), (5, 6.0))
+    assert sorted(r["i"] for r in mismatches(got, want, ("i",), tolerance=1e-12).collect()) == [0, 4, 5]
+    assert sorted(r["i"] for r in mismatches(got, want, ("i",)).collect()) == [0, 3, 4, 5]
+    assert [r["i"] for r in mismatches(cells((7, None)), cells((7, 0.0)), ("i",), tolerance=1.0).collect()] == [7]
+    assert mismatches(want.limit(0), want.limit(0), ("i",)).count() == 0
+    with pytest.raises(AssertionError, match="'i': 0"):
+        assert_same_cells(got, want, ("i",))
