@@ -149,6 +149,12 @@ def test_algebra(spark):
     assert set(table(flat.apply(st.moving_average(1, 0, 2, 2), boundary="shrink").df, 1).values()) == {5.0}
 
 
+def test_particles_and_mesh_are_never_broadcast(spark):
+    d = "/root/testdata/sf0.001"
+    got = st.trilinear_at(tables.emb3d(spark, d), tables.particles(spark, d))
+    assert "Broadcast" not in got._jdf.queryExecution().executedPlan().toString()
+
+
 def test_known_sums(spark):
     emb = tables.emb2d(spark, "/root/testdata/sf0.01")
     row = emb.apply(st.poisson(2)).df.agg(F.count(F.lit(1)), F.count("value"), F.sum("value")).first()
