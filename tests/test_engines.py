@@ -155,6 +155,17 @@ def test_particles_and_mesh_are_never_broadcast(spark):
     assert "Broadcast" not in got._jdf.queryExecution().executedPlan().toString()
 
 
+def test_self_join_broadcasts_no_more_than_its_bound(spark):
+    def joins(rows):
+        path = spark.range(rows * 50_000).selectExpr("id div 50000 AS i", "id % 50000 AS j", "id * 1.0D AS v")
+        arr = GridArray.from_cells(path, ("i", "j"), ("v",), (rows, 50_000))
+        plan = baselines.self_join(arr, st.poisson(2), hint="broadcast")._jdf.queryExecution().executedPlan().toString()
+        return plan.count("BroadcastHashJoin"), plan.count("SortMergeJoin")
+
+    assert joins(1) == (4, 0)
+    assert joins(10) == (0, 4)
+
+
 def test_known_sums(spark):
     emb = tables.emb2d(spark, "/root/testdata/sf0.01")
     row = emb.apply(st.poisson(2)).df.agg(F.count(F.lit(1)), F.count("value"), F.sum("value")).first()
