@@ -39,5 +39,15 @@ def test_sort_agg_collect_returns_whole_rows(spark):
     assert {r["i"]: [float(x) for x in r["line"]] for r in got} == want and {len(x) for x in want.values()} == {64}
 
 
+def _scans(query) -> int:
+    return query._jdf.queryExecution().executedPlan().toString().count("FileScan parquet")
+
+
+def test_trial_runs_are_of_the_cells_of_the_table(spark):
+    got = QUERIES["probe_overhead"](spark, SMALL)
+    cells = spark.read.parquet(f"{SMALL}/embeddings.parquet").count() * 64
+    assert _scans(got) == 2 and {r["points"] for r in got.collect()} == {cells}
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 32000
