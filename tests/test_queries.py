@@ -49,5 +49,11 @@ def test_trial_runs_are_of_the_cells_of_the_table(spark):
     assert _scans(got) == 2 and {r["points"] for r in got.collect()} == {cells}
 
 
+def test_chunk_grids_are_of_the_series_of_the_table(spark):
+    got = QUERIES["udtf_chunk_grid"](spark, SMALL)
+    events = spark.read.parquet(f"{SMALL}/events.parquet").count()
+    assert _scans(got) == 1 and sum(r["hi"] - r["lo"] for r in got.collect()) == events
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 32000
