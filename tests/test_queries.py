@@ -55,5 +55,11 @@ def test_chunk_grids_are_of_the_series_of_the_table(spark):
     assert _scans(got) == 1 and sum(r["hi"] - r["lo"] for r in got.collect()) == events
 
 
+def test_offsets_are_of_the_cells_of_the_table(spark):
+    got = QUERIES["udtf_offsets"](spark, SMALL)
+    quantity = spark.read.parquet(f"{SMALL}/lineitem.parquet").agg({"l_quantity": "sum"}).first()[0]
+    assert _scans(got) == 2 and next(r["quantity"] for r in got.collect() if r["n"] == 0) == quantity
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 32000
