@@ -392,16 +392,25 @@ def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int,
     return out
 
 
-def _opened(buckets: DataFrame, links: DataFrame) -> DataFrame:
-    """(key, size, node, label): buckets whose nodes are of several classes under ``links``; each round reads less."""
-    label = connected_components(links)
-    named = label.select(F.col("node").alias("m"), "component")
+def _merged(classes: DataFrame | None, links: DataFrame) -> DataFrame:
+    """(node, component) of ``classes`` after further links; a class enters as its star, not by the links that made it."""
+    edges = links
+    if classes is not None:
+        edges = classes.where("node <> component").select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(links)
+    out = connected_components(edges, "classes")
+    release(classes, links)
+    return out
+
+
+def _opened(buckets: DataFrame, classes: DataFrame) -> DataFrame:
+    """(key, size, node, label): buckets whose nodes are of several classes; each round reads less."""
+    named = classes.select(F.col("node").alias("m"), "component")
     seen = buckets.join(named, F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
     seen = materialize(seen, "labelled")
     mixed = seen.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
     mixed = materialize(mixed, "mixed")
     out = materialize(seen.join(mixed, F.col("key") == F.col("key_"), "left_semi"), "opened")
-    release(label, seen, mixed)
+    release(seen, mixed)
     return out
 
 
@@ -415,36 +424,35 @@ def _stars(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
     return verified(bounded(stars, sets, sim), sets, sim)
 
 
-def all_links(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
-    """Links (a, b) whose components are those of all links among nodes that share a bucket."""
-    links = _stars(buckets, sets, sim)
-    opened = _opened(buckets, links)
+def all_classes(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
+    """(node, component): classes of all links among nodes that share a bucket; a node without a link has no row."""
+    classes = _merged(None, _stars(buckets, sets, sim))
+    opened = _opened(buckets, classes)
     if opened.isEmpty():
-        return links
-
-    def joined(old: DataFrame, new: DataFrame) -> DataFrame:
-        both = materialize(old.unionByName(new), "links")
-        release(old, new)
-        return both
-
+        return classes
     buckets = whole_buckets(opened, sets, sim)
     release(opened)
-    links = joined(links, _stars(buckets, sets, sim))
-    first, last = 0, FIRST_PARTNERS
-    while True:
-        opened = _opened(buckets, links)
-        release(buckets)
-        if opened.isEmpty():
-            return links
+    classes = _merged(classes, _stars(buckets, sets, sim))
+    opened = _opened(buckets, classes)
+    release(buckets)
+    first, last, done = 0, FIRST_PARTNERS, opened.isEmpty()
+    while not done:
         found = tree_pairs(opened, sets, sim, first, last)
         pairs = materialize(found.where("not more").select("a", "b").distinct(), "pairs")
         done = found.where("more").isEmpty()
         release(found)
-        links = joined(links, verified(pairs, sets, sim))
-        if done:
-            return links
-        buckets, first, last = opened.drop("label"), last, last * MORE_PARTNERS
-        buckets._scratch_path = opened._scratch_path
+        links = verified(pairs, sets, sim)
+        if links.isEmpty():  # classes and open buckets stay as they are
+            release(links)
+        else:
+            classes = _merged(classes, links)
+            if not done:
+                before, opened = opened, _opened(opened.drop("label"), classes)
+                release(before)
+                done = opened.isEmpty()
+        first, last = last, last * MORE_PARTNERS
+    release(opened)
+    return classes
 
 
 def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataFrame:
@@ -473,14 +481,13 @@ def jaccard_components(docs: DataFrame, sim: Similarity = Similarity()) -> DataF
 
     wanted = with_keys(keyed(docs), small_side(placed, "3"), "inner").select("node", "body")
     sets = materialize(wanted.mapInArrow(describe, "node binary, n bigint, oct int, vec binary, hashes array<bigint>"), "hashes")
-    links = all_links(buckets, sets, sim)
-    components = connected_components(links, "classes")
+    components = all_classes(buckets, sets, sim)
     label = components.select(F.col("node").alias("m"), F.col("component").alias("label"))
     labelled = unique.join(label, F.col("node") == F.col("m"), "left").select("node", "least_id", F.coalesce("label", "node").alias("label"))
     names = labelled.groupBy("label").agg(F.min("least_id").alias("component_id")).withColumnRenamed("label", "l")
     named = labelled.join(names, F.col("label") == F.col("l")).select(F.col("node").alias("node_"), "component_id", F.col("label").alias("class_id"))
     named = materialize(named, "named")
-    release(sets, buckets, unique, placed, links, components)
+    release(sets, buckets, unique, placed, components)
     out = nodes.join(named, F.col("node") == F.col("node_"), "left")
     return out.select("doc_id", "th", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "class_id")
 

@@ -295,3 +295,16 @@ def test_a_text_above_a_megabyte(spark):
     classes = {r["doc_id"]: r["component_id"] for r in jj.jaccard_components(df).collect()}
     assert classes == {0: 0, 1: 1, 2: 0, 3: 3}
     assert packing.pack(df).count() > 1000 and qr.quality_rules(df).count() == 4 and ld.dedup_lines(df).count() == 4
+
+
+def test_classes_are_kept_while_rounds_find_no_link(spark, monkeypatch):
+    base = [f"w{i}" for i in range(300)]
+    texts = [" ".join(f"x{d}" if i % 50 == d else w for i, w in enumerate(base)) for d in range(12)]
+    df = spark.createDataFrame([(d, t) for d, t in enumerate(texts)], "doc_id long, text string")
+    calls, rounds = [], []
+    cc, tree = jj.connected_components, jj.tree_pairs
+    monkeypatch.setattr(jj, "connected_components", lambda *a: calls.append(1) or cc(*a))
+    monkeypatch.setattr(jj, "tree_pairs", lambda *a: rounds.append(1) or tree(*a))
+    got = {r["doc_id"]: r["component_id"] for r in jj.jaccard_components(df).collect()}
+    assert got == {d: d for d in range(12)}
+    assert rounds and len(calls) == 2
