@@ -46,6 +46,8 @@ PAGE = 1024
 MEMO_PAIRS = 200_000
 #: Partners that a node proposes in the first round of the tree; each later round takes this many times more.
 FIRST_PARTNERS, MORE_PARTNERS = 2, 8
+#: Links that one task may hold when classes are joined.
+CHUNK_LINKS = 200_000
 
 
 @dataclass(frozen=True)
@@ -150,7 +152,7 @@ def _nodes(docs: DataFrame, sim: Similarity) -> DataFrame:
 
 
 def _buckets(keys: DataFrame, spare: Column, nodes: DataFrame) -> DataFrame:
-    """(key, size, node): the nodes that share a key, once for each distinct set of nodes.
+    """(key, size, least, node): the nodes that share a key and the least of them, once for each distinct set of nodes.
 
     ``keys`` has tag, n and key, ``nodes`` has node, tag and n; each node drops its ``spare`` most frequent keys. A tag
     is 64 bits of a node: of nodes that agree in tag and n each gets the keys of all, which adds candidates and loses
@@ -163,9 +165,9 @@ def _buckets(keys: DataFrame, spare: Column, nodes: DataFrame) -> DataFrame:
     rest = listed.where(F.size("ks") > spare).select("tag", "n", F.slice(F.sort_array("ks", asc=False), spare + 1, F.size("ks")).alias("ks"))
     named = rest.join(nodes.select("node", F.col("tag").alias("t"), F.col("n").alias("m")), (F.col("tag") == F.col("t")) & (F.col("n") == F.col("m")))
     kept = materialize(named.select("node", F.explode("ks.key").alias("key")), "kept")
-    members = kept.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y"))
-    once = materialize(members.where("size > 1").groupBy("size", "x", "y").agg(F.min("key").alias("key_")).select("key_", "size"), "once")
-    out = materialize(kept.join(once, F.col("key") == F.col("key_")).select("key", "size", "node"), "buckets")
+    members = kept.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.bit_xor(F.xxhash64("node")).alias("x"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("y"), F.min("node").alias("least"))
+    once = materialize(members.where("size > 1").groupBy("size", "x", "y").agg(F.min(F.struct("key", "least")).alias("of")).select(F.col("of.key").alias("key_"), "size", "of.least"), "once")
+    out = materialize(kept.join(small_side(once, "4"), F.col("key") == F.col("key_")).select("key", "size", "least", "node"), "buckets")
     release(often, kept, once)
     return out
 
@@ -290,6 +292,8 @@ class Page:
 PAIRS = "a binary, b binary, more boolean"
 #: Where a point lies, and what it is.
 PLACE, POINT = ["key", "oct", "page"], ["node", "label", "n", "vec"]
+#: Two pages of a bucket, or one page twice.
+PAGES = [*PLACE, "oct2", "page2"]
 
 
 def _proposed(pairs: Iterator[tuple[Page, Page]], sim: Similarity, first: int, last: int) -> Iterator[pa.RecordBatch]:
@@ -334,31 +338,31 @@ def _boxes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(values, schema)], schema=schema)
 
 
-def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int, last: int) -> DataFrame:
-    """(a, b, more): surviving pairs of different classes in ``opened`` (key, size, node, label); one row of nulls with
-    ``more`` from each task that has partners beyond number ``last``."""
+def placed_points(opened: DataFrame, sets: DataFrame) -> DataFrame:
+    """(key, oct, page, node, label, n, vec): the points of ``opened`` (key, size, node, label), dealt to pages.
+
+    A bucket stays open as a whole and keeps its size, so its pages hold the same nodes in every round.
+    """
     points = sets.select(F.col("node").alias("m"), F.col("n").cast("int").alias("n"), "oct", "vec")
     page = F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / PAGE)).cast("int").alias("page")
-    rows = materialize(opened.join(points, F.col("node") == F.col("m")).select("key", "oct", page, *POINT), "points")
+    return materialize(points.join(small_side(opened, "5"), F.col("node") == F.col("m")).select("key", "oct", page, *POINT), "points")
 
-    def dealt(df: DataFrame) -> DataFrame:
-        return df.select(*PLACE, *POINT).repartition(*PLACE).sortWithinPartitions(*PLACE, "node")
 
-    def within(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pages = (Page(at[1], held) for at, held in _groups(batches, 3) if len(held) > 1)
-        return _proposed(((p, p) for p in pages), sim, first, last)
+def meeting_pages(rows: DataFrame, sim: Similarity) -> DataFrame | None:
+    """(key, oct, page, oct2, page2): different pages of a bucket that may hold a link; None if no bucket has several.
 
-    found = dealt(rows).mapInArrow(within, PAIRS)
-    # the table level of the tree: boxes of pages that share their key, and of them the pairs that may hold a link
+    The table level of the tree: boxes of pages that share their key, and of them the pairs whose boxes touch.
+    """
     at = F.struct("oct", "page")
     spread = rows.groupBy("key").agg(F.min(at).alias("lo"), F.max(at).alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
     spread = materialize(spread, "spread")
-    several = materialize(rows.join(spread, F.col("key") == F.col("key_"), "left_semi"), "several")
+    several = materialize(rows.join(spread, F.col("key") == F.col("key_"), "left_semi").select(*PLACE, *POINT), "several")
+    release(spread)
     if several.isEmpty():
-        out = materialize(found, "proposed")
-        release(rows, spread, several)
-        return out
-    boxes = materialize(dealt(several).mapInArrow(_boxes, "key bigint, oct int, page int, least bigint, box binary"), "boxes")
+        release(several)
+        return None
+    dealt = several.repartition(*PLACE).sortWithinPartitions(*PLACE, "node")
+    boxes = materialize(dealt.mapInArrow(_boxes, "key bigint, oct int, page int, least bigint, box binary"), "boxes")
     other = boxes.select(*[F.col(c).alias(f"{c}2") for c in boxes.columns])
     before = (F.col("oct") < F.col("oct2")) | ((F.col("oct") == F.col("oct2")) & (F.col("page") < F.col("page2")))
     meet = boxes.join(other, (F.col("key") == F.col("key2")) & before & (F.col("oct2") - F.col("oct") <= sim.reach))
@@ -368,28 +372,38 @@ def tree_pairs(opened: DataFrame, sets: DataFrame, sim: Similarity, first: int,
             rows = zip(*(c.to_pylist() for c in batch.columns[5:]))
             yield batch.select(range(5)).take(pa.array([i for i, r in enumerate(rows) if _possible(*r, sim)], pa.int64()))
 
-    where = [*PLACE, "oct2", "page2"]
-    near = materialize(meet.select(*where, "least", "least2", "box", "box2", F.col("oct").alias("o"), F.col("oct2").alias("p")).mapInArrow(touching, "key bigint, oct int, page int, oct2 int, page2 int"), "near")
+    near = materialize(meet.select(*PAGES, "least", "least2", "box", "box2", F.col("oct").alias("o"), F.col("oct2").alias("p")).mapInArrow(touching, "key bigint, oct int, page int, oct2 int, page2 int"), "near")
+    release(several, boxes)
+    return near
 
-    def side(k: int, o: str, p: str) -> DataFrame:
-        mine = several.select(F.col("key").alias("k_"), F.col("oct").alias("o_"), F.col("page").alias("p_"), *POINT)
-        return near.join(mine, (F.col("key") == F.col("k_")) & (F.col(o) == F.col("o_")) & (F.col(p) == F.col("p_"))).select(*where, F.lit(k).alias("side"), *POINT)
 
-    def between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def tree_pairs(rows: DataFrame, near: DataFrame | None, sim: Similarity, first: int, last: int) -> DataFrame:
+    """(a, b, more): surviving pairs of different classes in ``rows``, inside pages and between those of ``near``; one
+    row of nulls with ``more`` from each task that has partners beyond number ``last``."""
+    met = rows.select(*PLACE, F.col("oct").alias("oct2"), F.col("page").alias("page2"), F.lit(0).alias("side"), *POINT)
+    if near is not None:
+        few = small_side(near, "5")
+        mine = rows.select(F.col("key").alias("k_"), F.col("oct").alias("o_"), F.col("page").alias("p_"), *POINT)
+        for k, (o, p) in enumerate((("oct", "page"), ("oct2", "page2"))):
+            side = few.join(mine, (F.col("key") == F.col("k_")) & (F.col(o) == F.col("o_")) & (F.col(p) == F.col("p_")))
+            met = met.unionByName(side.select(*PAGES, F.lit(k).alias("side"), *POINT))
+
+    def survivors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def pairs() -> Iterator[tuple[Page, Page]]:
             left = None
             for place, held in _groups(batches, 6):
-                if place[5] == 0:
+                if place[1:3] == place[3:5]:
+                    if len(held) > 1:
+                        page = Page(place[1], held)
+                        yield page, page
+                elif place[5] == 0:
                     left = place[:5], Page(place[1], held)
                 elif left and left[0] == place[:5]:
                     yield left[1], Page(place[3], held)
 
         return _proposed(pairs(), sim, first, last)
 
-    met = side(0, "oct", "page").unionByName(side(1, "oct2", "page2")).repartition(*where).sortWithinPartitions(*where, "side", "node")
-    out = materialize(found.unionByName(met.mapInArrow(between, PAIRS)), "proposed")
-    release(rows, spread, several, boxes, near)
-    return out
+    return materialize(met.repartition(*PAGES).sortWithinPartitions(*PAGES, "side", "node").mapInArrow(survivors, PAIRS), "proposed")
 
 
 def _merged(classes: DataFrame | None, links: DataFrame) -> DataFrame:
@@ -397,7 +411,7 @@ def _merged(classes: DataFrame | None, links: DataFrame) -> DataFrame:
     edges = links
     if classes is not None:
         edges = classes.where("node <> component").select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(links)
-    out = connected_components(edges, "classes")
+    out = connected_components(edges, "classes", CHUNK_LINKS)
     release(classes, links)
     return out
 
@@ -405,7 +419,7 @@ def _merged(classes: DataFrame | None, links: DataFrame) -> DataFrame:
 def _opened(buckets: DataFrame, classes: DataFrame) -> DataFrame:
     """(key, size, node, label): buckets whose nodes are of several classes; each round reads less."""
     named = classes.select(F.col("node").alias("m"), "component")
-    seen = buckets.join(named, F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
+    seen = buckets.join(small_side(named, "4"), F.col("node") == F.col("m"), "left").select("key", "size", "node", F.coalesce("component", "node").alias("label"))
     seen = materialize(seen, "labelled")
     mixed = seen.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select(F.col("key").alias("key_"))
     mixed = materialize(mixed, "mixed")
@@ -416,11 +430,7 @@ def _opened(buckets: DataFrame, classes: DataFrame) -> DataFrame:
 
 def _stars(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFrame:
     """Links of nodes to the least node of a bucket."""
-    least = buckets.groupBy("key").agg(F.min("node").alias("b")).select(F.col("key").alias("key_"), "b")
-    least = materialize(least, "least")
-    stars = buckets.join(least, F.col("key") == F.col("key_")).where("node <> b").select(F.col("node").alias("a"), "b").distinct()
-    stars = materialize(stars, "stars")
-    release(least)
+    stars = materialize(buckets.where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "stars")
     return verified(bounded(stars, sets, sim), sets, sim)
 
 
@@ -436,8 +446,10 @@ def all_classes(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFra
     opened = _opened(buckets, classes)
     release(buckets)
     first, last, done = 0, FIRST_PARTNERS, opened.isEmpty()
+    rows = None if done else placed_points(opened, sets)
+    near = None if done else meeting_pages(rows, sim)
     while not done:
-        found = tree_pairs(opened, sets, sim, first, last)
+        found = tree_pairs(rows, near, sim, first, last)
         pairs = materialize(found.where("not more").select("a", "b").distinct(), "pairs")
         done = found.where("more").isEmpty()
         release(found)
@@ -448,10 +460,11 @@ def all_classes(buckets: DataFrame, sets: DataFrame, sim: Similarity) -> DataFra
             classes = _merged(classes, links)
             if not done:
                 before, opened = opened, _opened(opened.drop("label"), classes)
-                release(before)
+                release(before, rows)
                 done = opened.isEmpty()
+                rows = None if done else placed_points(opened, sets)
         first, last = last, last * MORE_PARTNERS
-    release(opened)
+    release(*(df for df in (opened, rows, near) if df is not None))
     return classes
 
 

@@ -52,6 +52,24 @@ def test_components(spark):
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
+@pytest.mark.parametrize("chunk", [1, 7, 40, 1000])
+def test_components_of_contracted_edges(spark, chunk):
+    rng = random.Random(5)
+    name = lambda x: bytes([x * 7 % 256, x, 0])
+    edges = [(name(i), name(i + 1)) for i in range(30)] + [(name(rng.randint(40, 120)), name(rng.randint(40, 120))) for _ in range(60)]
+    edges += [(None, name(3)), (name(4), name(4)), edges[0]]
+    least = {x: x for e in edges if None not in e and e[0] != e[1] for x in e}
+    for _ in least:
+        for a, b in edges:
+            if a in least and b in least:
+                least[a] = least[b] = min(least[a], least[b])
+    rng.shuffle(edges)
+    df = spark.createDataFrame(edges, "a binary, b binary").repartition(3)
+    got = [(bytes(r[0]), bytes(r[1])) for r in connected_components(df, "cc", chunk).collect()]
+    assert sorted(got) == sorted(least.items())
+    assert connected_components(df.where("a is null"), "cc", chunk).count() == 0
+
+
 def test_top_k_on_odd_vectors(spark):
     rng = np.random.default_rng(2)
     rows = [(i, [float(x) for x in rng.normal(size=4) * rng.exponential(2)]) for i in range(90)]

@@ -9,6 +9,7 @@ from collections import Counter
 
 import pytest
 
+from haloframe.llm import components
 from haloframe.llm import jaccard_join as jj
 from haloframe.llm import line_dedup as ld
 from haloframe.llm import mixing, packing, substring_dedup, suffix_dedup
@@ -308,3 +309,27 @@ def test_classes_are_kept_while_rounds_find_no_link(spark, monkeypatch):
     got = {r["doc_id"]: r["component_id"] for r in jj.jaccard_components(df).collect()}
     assert got == {d: d for d in range(12)}
     assert rounds and len(calls) == 2
+
+
+def test_rounds_find_meeting_pages_once_and_join_classes_in_two_tables(spark, monkeypatch):
+    base = [f"w{i}" for i in range(300)]
+    groups = [(0, 150), (150, 300)]  # members change other words of the first or the second half, so most do not link
+    texts = [" ".join(f"x{d}" if a <= i < b and i % 50 == d else w for i, w in enumerate(base)) for a, b in groups for d in range(12)]
+    df = spark.createDataFrame([(d, t) for d, t in enumerate(texts)], "doc_id long, text string")
+    rounds, tables = [], Counter()
+    tree, joined = jj.tree_pairs, jj._merged
+    monkeypatch.setattr(jj, "PAGE", 5)
+    monkeypatch.setattr(jj, "FIRST_PARTNERS", 1)
+    monkeypatch.setattr(jj, "MORE_PARTNERS", 2)
+    monkeypatch.setattr(jj, "tree_pairs", lambda *a: rounds.append(1) or tree(*a))
+    monkeypatch.setattr(jj, "_merged", lambda *a: tables.update(["merged"]) or joined(*a))
+    for module in (jj, components):
+        monkeypatch.setattr(module, "materialize", lambda df, label, f=module.materialize: tables.update([label]) or f(df, label))
+    got = {r["doc_id"]: r["component_id"] for r in jj.jaccard_components(df).collect()}
+    sets = [{tuple(w[i : i + 3]) for i in range(298)} for w in map(str.split, texts)]
+    least = list(range(len(sets)))
+    for _ in sets:
+        least = [min(least[j] for j, t in enumerate(sets) if 100 * len(s & t) >= 90 * len(s | t)) for s in sets]
+    assert got == dict(enumerate(least))
+    assert len(rounds) > 1 and tables["boxes"] == tables["near"] == 1
+    assert tables["classes"] == 2 * tables["merged"]
